@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from linrec.llm import langid, urlfilter
+from linrec.llm import langid, neardup, urlfilter
 from linrec.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -35,9 +36,30 @@ SELECT page_id, host, path, rule, coalesce(v, 'allow') AS verdict FROM fits WHER
 """
 
 
+def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    groups = neardup.near_duplicate_groups(table(spark, sf_dir, "documents"), percent=85)
+    return groups.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
+
+
+OP7_SQL = r"""
+WITH RECURSIVE split AS (
+    SELECT doc_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+runs AS (
+    SELECT doc_id, list_distinct(CASE WHEN w IS NULL OR len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+        ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) END) AS s FROM split),
+items AS (SELECT doc_id, len(s) AS n, unnest(s) AS x FROM runs),
+common AS (SELECT a.doc_id AS a, b.doc_id AS b, a.n AS na, b.n AS nb, count(*) AS k
+    FROM items a JOIN items b ON a.x = b.x AND a.doc_id <> b.doc_id GROUP BY ALL),
+links AS (SELECT a, b FROM common WHERE 100 * k >= 85 * (na + nb - k)),
+reach(node, other) AS (SELECT doc_id, doc_id FROM documents UNION SELECT r.node, l.b FROM reach r JOIN links l ON r.other = l.a),
+least AS (SELECT node, min(other) AS component_id FROM reach GROUP BY node)
+SELECT doc_id, CAST(len(s) AS BIGINT) AS n_shingles, component_id, doc_id = component_id AS kept FROM runs JOIN least ON doc_id = node
+"""
+
+
 def queries() -> dict[str, Query]:
-    return {"op1_language_id": op1_language_id, "op2_url_filter": op2_url_filter}
+    return {"op1_language_id": op1_language_id, "op2_url_filter": op2_url_filter, "op7_minhash_near_dedup": op7_minhash_near_dedup}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_url_filter": OP2_SQL}
+    return {"op2_url_filter": OP2_SQL, "op7_minhash_near_dedup": OP7_SQL}
