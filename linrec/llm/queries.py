@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from linrec import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from linrec.llm import langid, neardup, urlfilter
-from linrec.llm.common import table
+from linrec.llm import langid, neardup, packing, tokenfile, urlfilter
+from linrec.llm.common import materialize, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -36,6 +37,16 @@ SELECT page_id, host, path, rule, coalesce(v, 'allow') AS verdict FROM fits WHER
 """
 
 
+def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokenfile.token_digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), end_id=2)
+
+
+def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pieces = packing.cut_pieces(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), end_id=1)
+    digests = pieces.mapInArrow(tokenfile.crc32_of, pieces.drop("ids").withColumn("ids_crc32", F.lit(0).cast("long")).schema)
+    return packing.pack(materialize(digests, "pieces"))
+
+
 def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     groups = neardup.near_duplicate_groups(table(spark, sf_dir, "documents"), percent=85)
     return groups.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
@@ -58,7 +69,7 @@ SELECT doc_id, CAST(len(s) AS BIGINT) AS n_shingles, component_id, doc_id = comp
 
 
 def queries() -> dict[str, Query]:
-    return {"op1_language_id": op1_language_id, "op2_url_filter": op2_url_filter, "op7_minhash_near_dedup": op7_minhash_near_dedup}
+    return {"op1_language_id": op1_language_id, "op2_url_filter": op2_url_filter, "op6_token_files": op6_token_files, "op7_minhash_near_dedup": op7_minhash_near_dedup, "op8_best_fit_packing": op8_best_fit_packing}
 
 
 def oracle_sql() -> dict[str, str]:
