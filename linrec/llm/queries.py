@@ -8,7 +8,7 @@ from linrec import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from linrec.llm import langid, neardup, packing, tokenfile, urlfilter
+from linrec.llm import langid, licenses, neardup, packing, sharding, tokenfile, topk, urlfilter
 from linrec.llm.common import materialize, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -37,6 +37,50 @@ SELECT page_id, host, path, rule, coalesce(v, 'allow') AS verdict FROM fits WHER
 """
 
 
+def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(table(spark, sf_dir, "documents")).drop("matches")
+
+
+def _op4_sql() -> str:
+    fold = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+    word = r"'[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'"
+    texts = ", ".join(f"({k}, '{label}', '{text}')" for k, (label, text) in enumerate(licenses.TEMPLATES))
+    phrases = ", ".join(f"('{p}', '{label}')" for p, label in licenses.PHRASES)
+    return f"""
+WITH templates AS (SELECT k, label, list_distinct(regexp_extract_all({fold.format("t")}, {word})) AS tokens FROM (VALUES {texts}) AS v(k, label, t)),
+phrases AS (SELECT string_split(p, ' ') AS p, label FROM (VALUES {phrases}) AS v(p, label)),
+low AS (SELECT doc_id, {fold.format("coalesce(text, '')")} AS t FROM documents),
+docs AS (SELECT doc_id, t, regexp_extract_all(t, {word}) AS w FROM low),
+spots AS (SELECT doc_id, label, unnest(list_filter(range(0, len(w)), lambda i: w[i + 1:i + len(p)] = p)) AS i FROM docs, phrases),
+base AS (SELECT doc_id, count(*) AS n_base, min(i) AS first_word, max(i) AS last_word, list_distinct(list(label)) AS labels FROM spots GROUP BY doc_id),
+lines AS (SELECT doc_id, list_distinct(regexp_extract_all(unnest(string_split(t, chr(10))), {word})) AS b FROM docs),
+met AS (SELECT doc_id, label, len(list_intersect(tokens, b)) / len(tokens) AS c FROM lines, templates
+    WHERE 100 * len(list_intersect(tokens, b)) >= {licenses.THRESHOLD_PERCENT} * len(tokens)),
+best AS (SELECT doc_id, max(c) AS score, list_distinct(list(label)) AS labels FROM met GROUP BY doc_id)
+SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_base, 0) AS BIGINT) AS n_base, CAST(first_word AS BIGINT) AS first_word,
+    CAST(last_word AS BIGINT) AS last_word, coalesce(array_to_string(list_sort(b.labels), ','), '') AS base_labels,
+    array_to_string(list_sort(list_distinct(list_concat(coalesce(b.labels, []), coalesce(m.labels, [])))), ',') AS labels,
+    CAST(coalesce(score, 0) AS DOUBLE) AS score
+FROM docs d LEFT JOIN base b USING (doc_id) LEFT JOIN best m USING (doc_id)
+"""
+
+
+def op5_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0, k=5)
+
+
+OP5_SQL = """
+WITH v AS (
+    SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS e FROM embeddings
+    WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+scored AS (
+    SELECT q.vec_id AS query_id, c.vec_id, CAST(coalesce(list_sum(list_transform(range(1, len(q.e) + 1), lambda i: q.e[i] * c.e[i])), 0) AS BIGINT) AS score
+    FROM v q JOIN v c ON q.vec_id <> c.vec_id AND len(q.e) = len(c.e) WHERE q.vec_id % 50 = 0)
+SELECT query_id, CAST(k AS INTEGER) AS rank, vec_id, score
+FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS k FROM scored) WHERE k <= 5
+"""
+
+
 def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenfile.token_digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), end_id=2)
 
@@ -52,6 +96,11 @@ def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
+def op10_external_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
+    dealt = sharding.shard_documents(table(spark, sf_dir, "documents"))
+    return dealt.select("doc_id", "size", sharding.text_crc32().alias("text_crc32"), "law", "shard", "slot", "grown_shard")
+
+
 OP7_SQL = r"""
 WITH RECURSIVE split AS (
     SELECT doc_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
@@ -69,8 +118,8 @@ SELECT doc_id, CAST(len(s) AS BIGINT) AS n_shingles, component_id, doc_id = comp
 
 
 def queries() -> dict[str, Query]:
-    return {"op1_language_id": op1_language_id, "op2_url_filter": op2_url_filter, "op6_token_files": op6_token_files, "op7_minhash_near_dedup": op7_minhash_near_dedup, "op8_best_fit_packing": op8_best_fit_packing}
+    return {"op1_language_id": op1_language_id, "op2_url_filter": op2_url_filter, "op4_license_scan": op4_license_scan, "op5_exact_top_k": op5_exact_top_k, "op6_token_files": op6_token_files, "op7_minhash_near_dedup": op7_minhash_near_dedup, "op8_best_fit_packing": op8_best_fit_packing, "op10_external_shuffle": op10_external_shuffle}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_url_filter": OP2_SQL, "op7_minhash_near_dedup": OP7_SQL}
+    return {"op2_url_filter": OP2_SQL, "op4_license_scan": _op4_sql(), "op5_exact_top_k": OP5_SQL, "op7_minhash_near_dedup": OP7_SQL}
