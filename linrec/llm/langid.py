@@ -174,20 +174,20 @@ def score_texts(texts: list[str | None], model: LanguageModel) -> tuple[list[str
     return list(names), np.where(lettered, score, 0.0)
 
 
-def predict(docs: DataFrame, model: LanguageModel, keep: list[str]) -> DataFrame:
-    """The columns ``keep`` of ``docs`` with ``lang_pred`` and ``lang_score`` of ``text``; the text is read by the scorer alone unless kept.
+def predict(docs: DataFrame, model: LanguageModel, keep: list[str], names: tuple[str, str] = ("lang_pred", "lang_score")) -> DataFrame:
+    """The columns ``keep`` of ``docs`` with the language and its probability, named ``names``; the text is read by the scorer alone unless kept.
 
     Ties go to the first language in ascending order.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
     picked = docs.select(*keep, *([] if "text" in keep else ["text"]))
-    schema = picked.select(*keep).withColumns({"lang_pred": F.lit(""), "lang_score": F.lit(0.0)}).schema
+    schema = picked.select(*keep).withColumns({names[0]: F.lit(""), names[1]: F.lit(0.0)}).schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole, "text"):
-                names, score = score_texts(batch.column("text").to_pylist(), shared.value)
-                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(names, pa.string()), pa.array(score, pa.float64())], [*keep, "lang_pred", "lang_score"])
+                langs, score = score_texts(batch.column("text").to_pylist(), shared.value)
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(langs, pa.string()), pa.array(score, pa.float64())], [*keep, *names])
 
     return picked.mapInArrow(run, schema)
 

@@ -8,7 +8,7 @@ from linrec import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from linrec.llm import langid, licenses, neardup, packing, sharding, tokenfile, topk, urlfilter
+from linrec.llm import decontam, langid, licenses, neardup, packing, quality, sharding, tokenfile, topk, urlfilter
 from linrec.llm.common import materialize, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -37,6 +37,10 @@ SELECT page_id, host, path, rule, coalesce(v, 'allow') AS verdict FROM fits WHER
 """
 
 
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.find_copies(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("text_hash")
+
+
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents")).drop("matches")
 
@@ -87,8 +91,7 @@ def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     pieces = packing.cut_pieces(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), end_id=1)
-    digests = pieces.mapInArrow(tokenfile.crc32_of, pieces.drop("ids").withColumn("ids_crc32", F.lit(0).cast("long")).schema)
-    return packing.pack(materialize(digests, "pieces"))
+    return packing.pack(materialize(tokenfile.with_crc32(pieces), "pieces"))
 
 
 def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -96,6 +99,11 @@ def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
+def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    good = table(spark, sf_dir, "labels").where("quality = 1").select("doc_id")
+    return quality.resample(table(spark, sf_dir, "documents"), good)
+
+
 def op10_external_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
     dealt = sharding.shard_documents(table(spark, sf_dir, "documents"))
     return dealt.select("doc_id", "size", sharding.text_crc32().alias("text_crc32"), "law", "shard", "slot", "grown_shard")
@@ -118,7 +126,19 @@ SELECT doc_id, CAST(len(s) AS BIGINT) AS n_shingles, component_id, doc_id = comp
 
 
 def queries() -> dict[str, Query]:
-    return {"op1_language_id": op1_language_id, "op2_url_filter": op2_url_filter, "op4_license_scan": op4_license_scan, "op5_exact_top_k": op5_exact_top_k, "op6_token_files": op6_token_files, "op7_minhash_near_dedup": op7_minhash_near_dedup, "op8_best_fit_packing": op8_best_fit_packing, "op10_external_shuffle": op10_external_shuffle}
+    named = [
+        op1_language_id,
+        op2_url_filter,
+        op3_decontamination,
+        op4_license_scan,
+        op5_exact_top_k,
+        op6_token_files,
+        op7_minhash_near_dedup,
+        op8_best_fit_packing,
+        op9_quality_classifier,
+        op10_external_shuffle,
+    ]
+    return {q.__name__: q for q in named}
 
 
 def oracle_sql() -> dict[str, str]:

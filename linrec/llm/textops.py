@@ -49,6 +49,9 @@ NOT_SPACE = byte_class(lambda b: b != 0x20 and not 0x09 <= b <= 0x0D)
 #: Digits, ASCII letters and every byte of a non-ASCII character.
 WORD = byte_class(lambda b: 0x30 <= b <= 0x39 or 0x41 <= b <= 0x5A or 0x61 <= b <= 0x7A or b >= 0x80)
 
+#: 1 for bytes of words, 2 for other visible bytes, 0 for blanks and control characters.
+TOKEN = np.where(WORD, 1, np.where(byte_class(lambda b: b > 0x20 and b != 0x7F), 2, 0)).astype(np.uint8)
+
 
 def mix(h: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser (xor-shift and multiply) on an unsigned array."""
@@ -92,8 +95,9 @@ def buffer_of(text: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 def words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Words of each text: (offset of each text's words, hash of each word, first byte of each word).
 
-    A word is a maximal run of bytes in the class ``inside`` of one text; with
-    ``fold`` A-Z count as a-z.  The hash is a polynomial over the bytes modulo
+    A word is a maximal run of bytes of one text in the class ``inside``, or, where
+    that numbers several classes from 1, in one of them; with ``fold`` A-Z count
+    as a-z.  The hash is a polynomial over the bytes modulo
     2**64, finalised, and depends on the bytes alone.
     """
     hashes, firsts = [], []
@@ -103,7 +107,7 @@ def words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: bool
         stop = min(at + _BLOCK, n)
         if stop < n:
             # back to the last place where no word is cut
-            seps = np.flatnonzero(~inside[data[at:stop]])
+            seps = np.flatnonzero(inside[data[at:stop]] == 0)
             lo, hi = np.searchsorted(cuts, [at + 1, stop], "left")
             best = max(int(seps[-1]) + at + 1 if len(seps) else at, int(cuts[hi - 1]) if hi > lo else at)
             if best > at:
@@ -112,18 +116,16 @@ def words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: bool
                 stop = _long_word_end(data, at, cuts, inside)
         block = data[at:stop]
         on = inside[block]
-        before = np.empty(len(on), bool)
-        before[0] = False
+        before = np.zeros_like(on)
         before[1:] = on[:-1]
         lo, hi = np.searchsorted(cuts, [at, stop], "left")
         inner = cuts[lo:hi] - at
-        before[inner] = False
-        start = np.flatnonzero(on & ~before)
-        after = np.empty(len(on), bool)
-        after[-1] = False
+        before[inner] = 0
+        start = np.flatnonzero((on != 0) & (on != before))
+        after = np.zeros_like(on)
         after[:-1] = on[1:]
-        after[inner[inner > 0] - 1] = False
-        end = np.flatnonzero(on & ~after) + 1
+        after[inner[inner > 0] - 1] = 0
+        end = np.flatnonzero((on != 0) & (on != after)) + 1
         if len(start):
             low = LOWER[block] if fold else block
             if len(block) <= _BLOCK:
@@ -145,7 +147,7 @@ def _long_word_end(data: np.ndarray, at: int, cuts: np.ndarray, inside: np.ndarr
     stop, n = at + _BLOCK, len(data)
     cut = int(cuts[i]) if (i := np.searchsorted(cuts, stop, "left")) < len(cuts) else n
     while stop < cut:
-        part = ~inside[data[stop : min(stop + _BLOCK, cut)]]
+        part = inside[data[stop : min(stop + _BLOCK, cut)]] == 0
         if part.any():
             return stop + int(np.argmax(part))
         stop += len(part)

@@ -83,9 +83,14 @@ def crc32_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([*batch.columns[:-1], crc], [*batch.schema.names[:-1], "ids_crc32"])
 
 
+def with_crc32(rows: DataFrame) -> DataFrame:
+    """``rows`` whose last column ``ids`` is replaced by ``ids_crc32``."""
+    return rows.mapInArrow(crc32_of, rows.drop("ids").withColumn("ids_crc32", F.lit(0).cast("long")).schema)
+
+
 def token_digests(docs: DataFrame, tokenizer_path: str, end_id: int) -> DataFrame:
     """Writes the files to the shared folder, reads them back and returns ``doc_id, start, n_tokens, ids_crc32``."""
     spark = docs.sparkSession
     path = scratch_path(spark, "token-files")
     write_token_files(docs, tokenizer_path, end_id, path)
-    return read_token_files(spark, path).mapInArrow(crc32_of, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return with_crc32(read_token_files(spark, path))
