@@ -77,7 +77,7 @@ def band_keys(sketches: np.ndarray) -> np.ndarray:
 def shingle_sets(text: pa.Array) -> list[np.ndarray]:
     """Sorted distinct shingle hashes of every text, empty for a text without words."""
     data, offsets = buffer_of(text)
-    at, h, _ = words(data, offsets, NOT_SPACE)
+    at, h, *_ = words(data, offsets, NOT_SPACE)
     return [np.unique(shingles(h[at[i] : at[i + 1]], SHINGLE)) for i in range(len(text))]
 
 

@@ -199,7 +199,7 @@ def _cutting(path: str, end_id: int, capacity: int):
         for whole in batches:
             for batch in slices(whole, "text"):
                 rows, ids = [], []
-                for doc, b in zip(batch.column("doc_id").to_pylist(), enc.encode(batch.column("text").to_pylist())):
+                for doc, b in zip(batch.column("doc_id").to_pylist(), enc.encode(batch.column("text"))):
                     b += end
                     for k, at in enumerate(range(0, len(b), 4 * capacity)):
                         one = b[at : at + 4 * capacity]

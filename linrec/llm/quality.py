@@ -34,7 +34,7 @@ _PAIR = seed_of(977)
 def features(text: pa.Array, buckets: int) -> tuple[np.ndarray, np.ndarray]:
     """(offset of each text's buckets, buckets of all its words and then of all its word pairs)."""
     data, offsets = buffer_of(text)
-    at, h, _ = words(data, offsets, TOKEN)
+    at, h, *_ = words(data, offsets, TOKEN)
     size = np.diff(at)
     pairs = np.maximum(size - 1, 0)
     ends = np.cumsum(size + pairs)

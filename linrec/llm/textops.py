@@ -92,15 +92,15 @@ def buffer_of(text: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(text.buffers()[2], np.uint8, int(off[-1] - off[0]), int(off[0])), off - off[0]
 
 
-def words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Words of each text: (offset of each text's words, hash of each word, first byte of each word).
+def words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Words of each text: (offset of each text's words, hash of each word, first byte of each word, byte after each).
 
     A word is a maximal run of bytes of one text in the class ``inside``, or, where
     that numbers several classes from 1, in one of them; with ``fold`` A-Z count
     as a-z.  The hash is a polynomial over the bytes modulo
     2**64, finalised, and depends on the bytes alone.
     """
-    hashes, firsts = [], []
+    hashes, firsts, lasts = [], [], []
     cuts = offsets[1:-1]
     at, n = 0, len(data)
     while at < n:
@@ -136,10 +136,12 @@ def words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: bool
                 h = np.array([_long_hash(low[s:e]) for s, e in zip(start, end)], np.uint64)
             hashes.append(mix(h + (end - start).astype(np.uint64)))
             firsts.append(start + at)
+            lasts.append(end + at)
         at = stop
     h = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
     first = np.concatenate(firsts) if firsts else np.zeros(0, np.int64)
-    return np.searchsorted(first, offsets, "left"), h, first
+    last = np.concatenate(lasts) if lasts else np.zeros(0, np.int64)
+    return np.searchsorted(first, offsets, "left"), h, first, last
 
 
 def _long_word_end(data: np.ndarray, at: int, cuts: np.ndarray, inside: np.ndarray) -> int:

@@ -42,7 +42,7 @@ def _encoding(path: str, end_id: int):
         enc, file_no, before = encoder(path), TaskContext.get().partitionId(), 0
         for whole in batches:
             for batch in slices(whole, "text"):
-                ids = [b + end for b in enc.encode(batch.column("text").to_pylist())]
+                ids = [b + end for b in enc.encode(batch.column("text"))]
                 n = np.array([len(b) >> 2 for b in ids], np.int64)
                 starts = before + np.cumsum(n) - n
                 before += int(n.sum())

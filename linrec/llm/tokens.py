@@ -1,94 +1,135 @@
 """Token ids of whole texts by the ``tokenizers`` library, with a bounded cache.
 
-The tokenizer used here first drops white space, and no token spans it, so a text's
-ids are those of its blank-separated chunks in order.  Chunks of plain Latin
-characters are folded and cut by the tokenizer file's own split pattern, and the
-pieces' ids, once computed by the library, are kept; any other chunk, and any text
-in which that could go wrong (added tokens, information separators), is encoded by
-the library as it stands.  Ids are handled as little-endian 32-bit integers.
+The tokenizer used here drops white space, and no token spans it, so a text's ids
+are those of its blank-separated chunks in order.  Chunks are found and told apart
+by 64-bit hashes of their bytes (A-Z as a-z, as the tokenizer lower-cases) for a
+whole batch at once; each different chunk is encoded by the library once, and its
+ids are kept in flat arrays, some 30 bytes a chunk.  A text that holds the string
+of an added token, and any text of a tokenizer with other steps, is encoded by the
+library as it stands.  Ids are handled as little-endian 32-bit integers.
 """
 
 from __future__ import annotations
 
 import json
-from collections.abc import Iterable
+import os
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 import regex
 from tokenizers import Tokenizer
 
-#: Chunks and pieces that a worker keeps; a full cache is emptied.
-CACHED = 400_000
-_open: dict[str, Encoder] = {}
-_ODD = regex.compile("[\x1c-\x1f]")
+from linrec.llm.textops import NOT_SPACE, buffer_of, words
+
+#: Chunks that a worker keeps; a full cache is emptied.
+CHUNKS = 3_000_000
+_open: dict[str, "Encoder"] = {}
 
 
 class Encoder:
     """Encodes texts as bytes of little-endian unsigned 32-bit ids."""
 
     def __init__(self, path: str):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         self.library = Tokenizer.from_file(path)
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
-        self.added = [t["content"] for t in spec["added_tokens"]]
+        self.added = [t["content"].encode() for t in spec["added_tokens"]]
         self.pattern = self._split_pattern(spec)
-        self.chunks: dict[str, bytes] = {}
-        self.pieces: dict[str, bytes] = {}
+        self.ends = np.zeros(self.library.get_vocab_size() + 1, bool)
+        if suffix := spec["model"].get("end_of_word_suffix"):
+            for token, i in spec["model"]["vocab"].items():
+                self.ends[i] = token.endswith(suffix)
+        self._empty()
+
+    def _empty(self) -> None:
+        self.keys, self.at, self.n = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int32)
+        self.flat, self.filled = np.zeros(1 << 20, np.uint32), 0
 
     @staticmethod
     def _split_pattern(spec: dict):
-        """The split pattern of a file whose steps allow chunks, else None: Unicode composition, blanks, lower case; then split."""
+        """The split pattern of a file whose steps allow chunks, else None: Unicode composition, blanks, lower case; then split; then word ends."""
         steps = [n["type"] for n in (spec["normalizer"] or {}).get("normalizers", [])]
         first = ((spec["pre_tokenizer"] or {}).get("pretokenizers") or [{}])[0]
         plain = spec["post_processor"] is None or spec["post_processor"].get("type") in ("RobertaProcessing", "TemplateProcessing", "ByteLevel")
-        if steps == ["NFC", "Replace", "Lowercase"] and first.get("behavior") == "Removed" and first.get("invert") and plain:
+        if steps == ["NFC", "Replace", "Lowercase"] and first.get("behavior") == "Removed" and first.get("invert") and plain and spec["model"].get("end_of_word_suffix"):
             return regex.compile(first["pattern"]["Regex"])
         return None
 
-    def _library(self, texts: list[str]) -> list[bytes]:
-        return [np.asarray(e.ids, "<u4").tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def _learn(self, fresh: list[str]) -> None:
-        if len(self.chunks) + len(fresh) > CACHED:
-            self.chunks.clear()
-        if len(self.pieces) > CACHED:
-            self.pieces.clear()
-        plain = [c for c in fresh if max(c) < "İ"]
-        cut = [self.pattern.findall(c.lower()) for c in plain]
-        new = list({p for ps in cut for p in ps}.difference(self.pieces))
-        self.pieces.update(zip(new, self._library(new)))
-        get = self.pieces.__getitem__
-        self.chunks.update((c, b"".join(map(get, ps))) for c, ps in zip(plain, cut))
-        other = [c for c in fresh if max(c) >= "İ"]
-        self.chunks.update(zip(other, self._library(other)))
-
-    def encode(self, texts: Iterable[str | None]) -> list[bytes]:
+    def library_ids(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.asarray(e.ids, np.uint32) for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _chunk_ids(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(number of ids of each chunk, all ids): pieces of chunks of plain Latin characters go to the library many in one call.
+
+        A piece's last id, and no other, ends a word.
+        """
+        plain = [i for i, c in enumerate(chunks) if max(c) < "\u0130"]
+        pieces = [[c.lower()] if (c := chunks[i]).isalpha() else self.pattern.findall(c.lower()) for i in plain]
+        ids: list[np.ndarray] = [np.zeros(0, np.uint32)] * len(chunks)
+        for k in range(0, len(plain), 4096):
+            group = pieces[k : k + 4096]
+            joined = self.library_ids([" ".join(chain.from_iterable(group))])[0]
+            cut = np.append(0, np.flatnonzero(self.ends[joined]) + 1)
+            ends = np.cumsum([len(p) for p in group])
+            if len(cut) != ends[-1] + 1:  # no library does this; the plain way is right in any case
+                parts = self.library_ids([chunks[i] for i in plain[k : k + 4096]])
+            else:
+                parts = np.split(joined, cut[ends[:-1]])
+            for i, p in zip(plain[k : k + 4096], parts):
+                ids[i] = p
+        if len(plain) < len(chunks):
+            other = [i for i, c in enumerate(chunks) if max(c) >= "\u0130"]
+            for i, p in zip(other, self.library_ids([chunks[i] for i in other])):
+                ids[i] = p
+        return np.fromiter(map(len, ids), np.int32, len(ids)), np.concatenate([np.zeros(0, np.uint32), *ids])
+
+    def _learn(self, hashes: np.ndarray, chunks: list[str]) -> None:
+        """Adds chunks with ascending hashes, none of which is known."""
+        n, ids = self._chunk_ids(chunks)
+        if self.filled + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat[: self.filled], np.zeros(self.filled + 2 * len(ids), np.uint32)])
+        self.flat[self.filled : self.filled + len(ids)] = ids
+        place = np.searchsorted(self.keys, hashes)
+        self.keys = np.insert(self.keys, place, hashes)
+        self.at = np.insert(self.at, place, self.filled + np.cumsum(n) - n)
+        self.n = np.insert(self.n, place, n)
+        self.filled += len(ids)
+
+    def encode(self, text: pa.Array) -> list[bytes]:
         """Ids of each text; a null counts as empty."""
-        texts = [t or "" for t in texts]
         if self.pattern is None:
-            return self._library(texts)
-        whole = {i for i, t in enumerate(texts) if any(a in t for a in self.added) or _ODD.search(t)}
-        out: list[bytes] = []
-        for i, t in enumerate(texts):
-            if i in whole:
-                out.append(self._library([t])[0])
-                continue
-            parts = t.split()
-            if len(parts) > CACHED // 4:
-                out.append(b"".join(self._some(parts[k : k + CACHED // 4]) for k in range(0, len(parts), CACHED // 4)))
-            else:
-                out.append(self._some(parts))
+            return [i.astype("<u4").tobytes() for i in self.library_ids([t or "" for t in text.to_pylist()])]
+        data, offsets = buffer_of(text)
+        at, h, first, last = words(data, offsets, NOT_SPACE)
+        unique, where, back = np.unique(h, return_index=True, return_inverse=True)
+
+        def unknown() -> np.ndarray:
+            k = np.minimum(np.searchsorted(self.keys, unique), max(0, len(self.keys) - 1))
+            return np.flatnonzero(self.keys[k] != unique) if len(self.keys) else np.arange(len(unique))
+
+        new = unknown()
+        if len(self.keys) + len(new) > CHUNKS and len(self.keys):
+            self._empty()
+            new = unknown()
+        if len(new):
+            raw = data.tobytes()
+            self._learn(unique[new], [raw[a:b].decode() for a, b in zip(first[where[new]].tolist(), last[where[new]].tolist())])
+        k = np.searchsorted(self.keys, unique)[back]
+        n = self.n[k].astype(np.int64)
+        ends = np.cumsum(n)
+        total = int(ends[-1]) if len(ends) else 0
+        ids = self.flat[np.arange(total) + np.repeat(self.at[k] - (ends - n), n)].astype("<u4", copy=False).tobytes()
+        cuts = (4 * np.append(0, ends)[at]).tolist()
+        out = [ids[a:b] for a, b in zip(cuts[:-1], cuts[1:])]
+        raw = data.tobytes()
+        if any(a in raw for a in self.added):
+            for i in range(len(text)):
+                if any(a in raw[offsets[i] : offsets[i + 1]] for a in self.added):
+                    out[i] = self.library_ids([text[i].as_py()])[0].astype("<u4").tobytes()
         return out
 
-    def _some(self, parts: list[str]) -> bytes:
-        fresh = set(parts).difference(self.chunks)
-        if fresh:
-            self._learn(list(fresh))
-            if len(fresh) and not self.chunks.keys() >= set(parts):  # the cache was emptied meanwhile
-                self._learn(list(set(parts).difference(self.chunks)))
-        return b"".join(map(self.chunks.__getitem__, parts))
-
 
 def encoder(path: str) -> Encoder:
     """The worker's encoder for a tokenizer file."""
