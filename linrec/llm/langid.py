@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from linrec.llm.textops import mix, slices
+from linrec.llm.textops import mix, slices, trimmed
 
 UNDETERMINED = "und"
 BUCKETS = 1 << 15
@@ -87,6 +87,7 @@ def _buckets(cp: np.ndarray, starts: np.ndarray, buckets: int) -> list[np.ndarra
 
 
 def _counting(buckets: int):
+    @trimmed
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[str, np.ndarray] = {}
         docs: dict[str, int] = {}
@@ -183,6 +184,7 @@ def predict(docs: DataFrame, model: LanguageModel, keep: list[str], names: tuple
     picked = docs.select(*keep, *([] if "text" in keep else ["text"]))
     schema = picked.select(*keep).withColumns({names[0]: F.lit(""), names[1]: F.lit(0.0)}).schema
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole, "text"):

@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from linrec.llm.common import forget, materialize, maybe_broadcast, small_enough
 from linrec.llm.components import components
-from linrec.llm.textops import NOT_SPACE, buffer_of, mix, seed_of, shingles, slices, words
+from linrec.llm.textops import NOT_SPACE, buffer_of, mix, seed_of, shingles, slices, trimmed, words
 
 COORDS, BANDS, SHINGLE = 128, 32, 5
 _ROWS = COORDS // BANDS
@@ -85,6 +85,7 @@ def _digest(one: np.ndarray) -> bytes:
     return hashlib.blake2b(one.tobytes(), digest_size=16).digest()
 
 
+@trimmed
 def _sketched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for whole in batches:
         for batch in slices(whole, "text"):
@@ -103,6 +104,7 @@ def _sketched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
+@trimmed
 def _full_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     seen: set[bytes] = set()
     for whole in batches:
@@ -121,6 +123,7 @@ def _full_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
+@trimmed
 def _with_digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for whole in batches:
         for batch in slices(whole, "text"):
@@ -169,6 +172,7 @@ def linked_forest(nodes: np.ndarray, sets: list[np.ndarray], small: np.ndarray,
 
 
 def _task_links(percent: int):
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
         task = None
@@ -180,7 +184,7 @@ def _task_links(percent: int):
             pairs = linked_forest(nodes, sets, small, np.array([h[1] for h in held]), percent)
             return pa.record_batch({"a": pa.array([p[0] for p in pairs], pa.int64()), "b": pa.array([p[1] for p in pairs], pa.int64())})
 
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "elements")):
             columns = [batch.column(c).to_pylist() for c in ("task", "node", "side", "elements", "bytes")]
             for t, *rest in zip(*columns):
                 if t != task and held:

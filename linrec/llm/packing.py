@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from linrec.llm.common import materialize, small_enough
-from linrec.llm.textops import slices
+from linrec.llm.textops import slices, trimmed
 from linrec.llm.tokens import encoder, id_lists
 
 CAPACITY = 4096
@@ -193,6 +193,7 @@ def places(patterns: list[tuple[dict[int, int], int]]) -> dict[str, np.ndarray]:
 def _cutting(path: str, end_id: int, capacity: int):
     end = np.array([end_id], "<u4").tobytes()
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, part = encoder(path), TaskContext.get().partitionId()
         seen = np.zeros(capacity + 1, np.int64)
@@ -244,6 +245,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     named = pieces.drop("part", "rank").columns
     schema = pieces.drop("part", "rank").withColumns({"sequence_id": F.lit(0).cast("long"), "offset": F.lit(0).cast("long")}).schema
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = shared.value
         for b in batches:

@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from linrec.llm.common import forget, materialize
-from linrec.llm.textops import TOKEN, buffer_of, mix, seed_of, slices, words
+from linrec.llm.textops import TOKEN, buffer_of, mix, seed_of, slices, trimmed, words
 
 BUCKETS, SEED = 1 << 14, 23
 #: A document whose average n-gram has this log ratio or more is accepted; weights are averages to the power ``SHARPNESS``.
@@ -51,6 +51,7 @@ def features(text: pa.Array, buckets: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _counting(buckets: int):
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         raw, target = np.zeros(buckets, np.int64), np.zeros(buckets, np.int64)
         for whole in batches:
@@ -88,6 +89,7 @@ def fit(docs: DataFrame, good_ids: DataFrame, buckets: int = BUCKETS, sample: in
 
 
 def _weighing(shared, keep: list[str]):
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ratio = shared.value
         for whole in batches:

@@ -8,12 +8,16 @@ loop works on bounded blocks, so memory follows the block, not the text.
 
 from __future__ import annotations
 
+import ctypes
+import ctypes.util
+import gc
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
+_libc = ctypes.CDLL(name) if (name := ctypes.util.find_library("c")) and "libc.so.6" in name else None
 _MASK = (1 << 64) - 1
 _BASE = 0x9E3779B97F4A7C15 | 1
 _BLOCK = 1 << 18
@@ -67,7 +71,27 @@ def seed_of(n: int) -> np.uint64:
     return mix(np.array([(0xA0761D6478BD642F * (n + 1)) & _MASK], np.uint64))[0]
 
 
-def slices(batch: pa.RecordBatch, column: str, max_bytes: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def release() -> None:
+    """Hands freed memory back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    if _libc is not None:
+        _libc.malloc_trim(0)
+
+
+def trimmed(f):
+    """A batch function that hands freed memory back when its partition ends, as workers live on between tasks."""
+
+    def run(batches):
+        try:
+            yield from f(batches)
+        finally:
+            release()
+
+    return run
+
+
+def slices(batch: pa.RecordBatch, column: str, max_bytes: int = 2 << 20) -> Iterator[pa.RecordBatch]:
     """Cuts a batch by rows so that the texts of each part hold ``max_bytes`` or are one row."""
     text = batch.column(batch.schema.get_field_index(column))
     size = np.asarray(pc.fill_null(pc.binary_length(text), 0)).astype(np.int64)

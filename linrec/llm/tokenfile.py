@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from linrec.llm.common import scratch_path
-from linrec.llm.textops import slices
+from linrec.llm.textops import slices, trimmed
 from linrec.llm.tokens import encoder, id_bytes, id_lists
 
 ORC_OPTIONS = {
@@ -38,6 +38,7 @@ _SCHEMA = "doc_id long, file_no int, before long, n_tokens long, ids array<int>"
 def _encoding(path: str, end_id: int):
     end = np.array([end_id], "<u4").tobytes()
 
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, file_no, before = encoder(path), TaskContext.get().partitionId(), 0
         for whole in batches:
@@ -76,6 +77,7 @@ def read_token_files(spark: SparkSession, path: str) -> DataFrame:
     return rows.join(F.broadcast(offsets), "file_no").select("doc_id", (F.col("offset") + F.col("before")).alias("start"), "n_tokens", "ids")
 
 
+@trimmed
 def crc32_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Replaces the last column ``ids`` by ``ids_crc32``, the unsigned CRC-32 of the ids' little-endian bytes."""
     for batch in batches:

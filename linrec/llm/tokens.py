@@ -23,7 +23,7 @@ from tokenizers import Tokenizer
 from linrec.llm.textops import NOT_SPACE, buffer_of, words
 
 #: Chunks that a worker keeps; a full cache is emptied.
-CHUNKS = 3_000_000
+CHUNKS = 1_500_000
 _open: dict[str, "Encoder"] = {}
 
 
@@ -115,7 +115,9 @@ class Encoder:
             new = unknown()
         if len(new):
             raw = data.tobytes()
-            self._learn(unique[new], [raw[a:b].decode() for a, b in zip(first[where[new]].tolist(), last[where[new]].tolist())])
+            for at_ in range(0, len(new), 1 << 14):
+                some = new[at_ : at_ + (1 << 14)]
+                self._learn(unique[some], [raw[a:b].decode() for a, b in zip(first[where[some]].tolist(), last[where[some]].tolist())])
         k = np.searchsorted(self.keys, unique)[back]
         n = self.n[k].astype(np.int64)
         ends = np.cumsum(n)
