@@ -2,12 +2,10 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from linrec.plans.iterate import Engine, Grown
+from linrec.plans.iterate import Engine, Grown, new_path
 from linrec.plans.query import LinearQuery, Split
 
 #: Levels of the descent that one job does.
@@ -32,7 +30,7 @@ def descend(engine: Engine, q: LinearQuery, seeds: DataFrame, max_level: int) ->
     if max_level < 0:
         return q.right.select("y").limit(0)
     if max_level >= 4:
-        path = f"{engine.spark.sparkContext._jsc.sc().getCheckpointDir().get()}/seeds-{uuid.uuid4().hex}"
+        path = new_path(engine.spark, "seeds")
         seeds, _ = engine.cut(seeds.distinct())
         engine.rounds -= 1
         seeds.repartition("level").write.partitionBy("level").parquet(path)

@@ -1,15 +1,20 @@
 """Rounds: cutting lineage, counting what is retrieved, joining a frontier.
 
-A round is one small Catalyst query.  Its result is checkpointed to the shared
-folder, which cuts lineage and survives lost executors, and its row count is
-observed on the way, so the loop test costs no job of its own.
+A round is one small Catalyst query.  Its result is written to the shared folder and
+read back, which cuts lineage, survives lost executors and gives the next round's
+planner exact sizes; its row count is observed on the way, so the loop test costs no
+job of its own.
 """
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import tempfile
+import uuid
 from dataclasses import dataclass, field
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,13 +24,36 @@ BROADCAST_ROWS = 500_000
 SEGMENTS = 8
 
 
-def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Takes the session's ``spark.checkpoint.dir``; a temporary folder only where none is set."""
-    jsc = spark.sparkContext._jsc.sc()
-    if jsc.getCheckpointDir().isDefined():
-        return
+_WRITTEN: dict[str, SparkSession] = {}
+
+
+def shared_dir(spark: SparkSession) -> str:
+    """The session's ``spark.checkpoint.dir``; a temporary folder only where none is set."""
     found = spark.conf.get("spark.checkpoint.dir", None)
-    spark.sparkContext.setCheckpointDir(found or tempfile.mkdtemp(prefix="linrec-rounds-"))
+    if not found:
+        jsc = spark.sparkContext._jsc.sc()
+        if not jsc.getCheckpointDir().isDefined():
+            spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="linrec-rounds-"))
+        found = jsc.getCheckpointDir().get()
+    return found.rstrip("/")
+
+
+def new_path(spark: SparkSession, tag: str) -> str:
+    if not _WRITTEN:
+        atexit.register(lambda: delete(list(_WRITTEN)))
+    path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    _WRITTEN[path] = spark
+    return path
+
+
+def delete(paths: list[str]) -> None:
+    for path in paths:
+        spark = _WRITTEN.pop(path, None)
+        if spark is None or spark.sparkContext._jsc is None:
+            continue
+        with contextlib.suppress(Exception):  # the session may be gone at exit
+            target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
 @dataclass
@@ -52,31 +80,33 @@ class CostReport:
         return spark.createDataFrame(rows, "phase string, relation string, retrieved long")
 
 
+def _observed(seen: Observation) -> int:
+    """The observed count; 0 where the optimizer found that part of the plan empty and dropped it."""
+    try:
+        return seen.get.get("n", 0)
+    except Py4JJavaError:
+        return 0
+
+
 class Engine:
     """State of one evaluation: rounds run and, where ``measure`` is set, tuples retrieved."""
 
     def __init__(self, spark: SparkSession, measure: bool = False, broadcast_rows: int = BROADCAST_ROWS):
-        ensure_checkpoint_dir(spark)
         self.spark, self.measure, self.broadcast_rows = spark, measure, broadcast_rows
         self.rounds, self.cost = 0, CostReport()
-        self._pending: list[tuple[str, str, Observation]] = []
 
     def retrieved(self, df: DataFrame, phase: str, relation: str) -> DataFrame:
-        """Marks a join's output: each of its rows retrieves a tuple of the relation."""
-        if not self.measure:
-            return df
-        seen = Observation()
-        self._pending.append((phase, relation, seen))
-        return df.observe(seen, F.count(F.lit(1)).alias("n"))
+        """A join's output, each row of which retrieves a tuple of the relation; counted by a job of its own where costs are measured."""
+        if self.measure:
+            self.cost.add(phase, relation, df.count())
+        return df
 
     def cut(self, df: DataFrame) -> tuple[DataFrame, int]:
-        """``df`` computed and checkpointed, and its number of rows."""
-        seen = Observation()
-        out = df.observe(seen, F.count(F.lit(1)).alias("n")).checkpoint(True)
-        n = seen.get.get("n", 0)
-        for phase, relation, o in self._pending:
-            self.cost.add(phase, relation, o.get.get("n", 0))
-        self._pending.clear()
+        """``df`` computed, written and read back, and its number of rows."""
+        seen, path = Observation(), new_path(self.spark, "round")
+        df.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
+        out = self.spark.read.schema(df.schema).parquet(path)
+        n = _observed(seen)
         self.rounds += 1
         return out, n
 
@@ -86,7 +116,7 @@ class Engine:
 
 
 class Grown:
-    """A relation that grows by rounds, held as a few checkpointed pieces."""
+    """A relation that grows by rounds, held as a few written pieces."""
 
     def __init__(self, engine: Engine, first: DataFrame, n: int):
         self.engine, self.pieces, self.rows = engine, [first], n
