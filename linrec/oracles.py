@@ -67,7 +67,7 @@ PARTS: dict[str, tuple[str, str | None, str, str]] = {
     FROM (SELECT page_id, unnest(list_distinct(regexp_extract_all(html, 'href="([^"]*)"', 1))) AS href FROM pages)) WHERE x1 IS NOT NULL""",
         None,
         _FLIP,
-        "0",
+        "CAST(0 AS BIGINT)",
     ),
 }
 

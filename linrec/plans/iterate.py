@@ -80,7 +80,7 @@ class CostReport:
         return spark.createDataFrame(rows, "phase string, relation string, retrieved long")
 
 
-def _observed(seen: Observation) -> int:
+def observed(seen: Observation) -> int:
     """The observed count; 0 where the optimizer found that part of the plan empty and dropped it."""
     try:
         return seen.get.get("n", 0)
@@ -94,6 +94,7 @@ class Engine:
     def __init__(self, spark: SparkSession, measure: bool = False, broadcast_rows: int = BROADCAST_ROWS):
         self.spark, self.measure, self.broadcast_rows = spark, measure, broadcast_rows
         self.rounds, self.cost = 0, CostReport()
+        self.arcs: dict[str, int] = {}  # rows of the prepared relations
 
     def retrieved(self, df: DataFrame, phase: str, relation: str) -> DataFrame:
         """A join's output, each row of which retrieves a tuple of the relation; counted by a job of its own where costs are measured."""
@@ -106,7 +107,7 @@ class Engine:
         seen, path = Observation(), new_path(self.spark, "round")
         df.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
-        n = _observed(seen)
+        n = observed(seen)
         self.rounds += 1
         return out, n
 

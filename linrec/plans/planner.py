@@ -28,7 +28,7 @@ def solve_auto(q: LinearQuery, measure: bool = False) -> Result:
         split = _pieces(engine, _leveled(m.reach), m.reach.select("node").limit(0), reach=m.reach, strategy="auto-regular", regular=True)
         return _named(solve_split(q, split, "integrated", engine=engine), "auto:counting")
     single = _pieces(engine, _leveled(m.reach).join(m.again, "node", "left_anti").select("level", "node"), m.again.distinct(), reach=m.reach, strategy="multiple", regular=False)
-    m_left, m_right = q.left.count(), q.right.count()
+    m_left, m_right = engine.arcs["left"], engine.arcs["right"]
     extra = m.n - single.level_rows  # nodes that are multiple or recurring
     if extra * m_left <= (m_left - single.level_rows) * m_right:
         peeled = split_recurring(engine, q)

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from linrec.plans.iterate import Engine
+from linrec.plans.iterate import Engine, observed
 from linrec.plans.query import LinearQuery
 
 
@@ -20,7 +20,7 @@ def pack(df: DataFrame, columns: list[str], name: str) -> DataFrame:
 
 
 def prepare(q: LinearQuery, engine: Engine) -> LinearQuery:
-    """Deduplicated, checkpointed relations; ``dropped`` counts rows that had a null end."""
+    """Deduplicated relations, written once; ``dropped`` counts rows that had a null end, observed on the way."""
     q.validate()
     out, dropped = {}, {}
     for name in ("left", "exit", "right"):
@@ -29,8 +29,10 @@ def prepare(q: LinearQuery, engine: Engine) -> LinearQuery:
             continue
         a, b = df.columns
         null = F.col(a).isNull() | F.col(b).isNull()
-        dropped[name] = df.where(null).count()
-        out[name], _ = engine.cut(df.where(~null).distinct())
+        seen = Observation()
+        out[name], n = engine.cut(df.observe(seen, F.count_if(null).alias("n")).where(~null).distinct())
+        dropped[name] = observed(seen)
+        engine.arcs[name] = n
     engine.rounds = 0
     return q.with_(**out, dropped=dropped)
 

@@ -25,3 +25,10 @@ def read_arcs(spark: SparkSession, path: str, fmt: str = "parquet", schema: str
 
 def literal_arcs(spark: SparkSession, rows: list[tuple], a: str, b: str, key_type: str = "string") -> DataFrame:
     return spark.createDataFrame(rows, f"{a} {key_type}, {b} {key_type}")
+
+
+def micros_of(df: DataFrame, column: str = "ts"):
+    """Microseconds since 1970 of a timestamp column, read as UTC where it has no zone; the session's zone does not matter."""
+    if df.schema[column].dataType.typeName() == "timestamp_ntz":
+        return F.expr(f"timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', {column})")
+    return F.unix_micros(column)
