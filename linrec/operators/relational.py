@@ -192,7 +192,8 @@ def agg_collect(spark, d):
     return load_table(spark, d, "lineitem").groupBy("l_orderkey").agg(F.array_join(F.array_sort(F.collect_set("l_linenumber")), ",").alias("lines"))
 
 
-_USER = Window.partitionBy("user_id").orderBy("ts", "event_id")
+def _user():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
 
 
 def _events(spark, d):
@@ -201,12 +202,12 @@ def _events(spark, d):
 
 @_query("SELECT event_id, lead(event_id) OVER w AS next, lag(event_id) OVER w AS prior FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def win_lead_lag(spark, d):
-    return _events(spark, d).select("event_id", F.lead("event_id").over(_USER).alias("next"), F.lag("event_id").over(_USER).alias("prior"))
+    return _events(spark, d).select("event_id", F.lead("event_id").over(_user()).alias("next"), F.lag("event_id").over(_user()).alias("prior"))
 
 
 @_query("SELECT event_id, CAST(row_number() OVER w AS INTEGER) AS k, CAST(ntile(4) OVER w AS INTEGER) AS quarter FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def win_row_number(spark, d):
-    return _events(spark, d).select("event_id", F.row_number().over(_USER).alias("k"), F.ntile(4).over(_USER).alias("quarter"))
+    return _events(spark, d).select("event_id", F.row_number().over(_user()).alias("k"), F.ntile(4).over(_user()).alias("quarter"))
 
 
 @_query("SELECT event_id, CAST(rank() OVER w AS INTEGER) AS r, CAST(dense_rank() OVER w AS INTEGER) AS dr FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_type)")
@@ -217,12 +218,12 @@ def win_rank(spark, d):
 
 @_query("SELECT event_id, CAST(sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running, CAST(sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS last_three FROM events")
 def win_running_sum(spark, d):
-    return _events(spark, d).select("event_id", F.sum("event_id").over(_USER.rowsBetween(Window.unboundedPreceding, 0)).alias("running"), F.sum("event_id").over(_USER.rowsBetween(-2, 0)).alias("last_three"))
+    return _events(spark, d).select("event_id", F.sum("event_id").over(_user().rowsBetween(Window.unboundedPreceding, 0)).alias("running"), F.sum("event_id").over(_user().rowsBetween(-2, 0)).alias("last_three"))
 
 
 @_query("SELECT event_id, first_value(event_id) OVER w AS first, last_value(event_id) OVER w AS last, nth_value(event_id, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 def win_first_last(spark, d):
-    w = _USER.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    w = _user().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     return _events(spark, d).select("event_id", F.first("event_id").over(w).alias("first"), F.last("event_id").over(w).alias("last"), F.nth_value("event_id", 2).over(w).alias("second"))
 
 

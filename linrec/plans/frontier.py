@@ -11,9 +11,17 @@ from linrec.plans.iterate import Engine, Grown
 from linrec.plans.query import LinearQuery, UnsafeRecursion
 
 
-def _hop(engine: Engine, frontier: DataFrame, n: int, left: DataFrame, phase: str) -> DataFrame:
-    """Heads of the arcs that leave the frontier, not yet deduplicated."""
-    step = left.join(engine.small(frontier.select(F.col("node").alias("x")), n), "x").select(F.col("x1").alias("node"))
+def _hop(engine: Engine, frontier: DataFrame, n: int, left: DataFrame, phase: str, whole: DataFrame | None = None) -> DataFrame:
+    """Heads of the arcs that leave the frontier, not yet deduplicated.
+
+    Where ``left`` is a part of ``whole`` without the arcs that lead out of a set of
+    nodes, the cost model still has all that leave the frontier retrieved.
+    """
+    small = engine.small(frontier.select(F.col("node").alias("x")), n)
+    step = left.join(small, "x").select(F.col("x1").alias("node"))
+    if whole is not None and engine.measure:
+        engine.retrieved(whole.join(small, "x"), phase, "left")
+        return step
     return engine.retrieved(step, phase, "left")
 
 
@@ -28,7 +36,7 @@ class Levels:
     last: int  # the highest level that has a row
 
 
-def level_set(engine: Engine, q: LinearQuery, left: DataFrame | None = None, max_level: int | None = None, on_cycle: str = "error", start: DataFrame | None = None) -> Levels:
+def level_set(engine: Engine, q: LinearQuery, left: DataFrame | None = None, max_level: int | None = None, on_cycle: str = "error", start: DataFrame | None = None, whole: DataFrame | None = None) -> Levels:
     """Every (distance, node) pair from the source; ends with the first empty level or after ``max_level``.
 
     Without ``max_level`` a level as high as the number of nodes seen proves a
@@ -41,7 +49,7 @@ def level_set(engine: Engine, q: LinearQuery, left: DataFrame | None = None, max
     frontier, level = first, 0
     while n and (max_level is None or level < max_level):
         level += 1
-        frontier, n = engine.cut(_level(_hop(engine, frontier, n, left, "up").distinct(), level).select("level", "node"))
+        frontier, n = engine.cut(_level(_hop(engine, frontier, n, left, "up", whole).distinct(), level).select("level", "node"))
         if not n:
             level -= 1
             break
@@ -139,7 +147,7 @@ def peel(engine: Engine, active: DataFrame, reach: DataFrame) -> tuple[DataFrame
     Nodes without in-arcs are taken away round by round with their arcs; what no
     round takes lies on a cycle or behind one.
     """
-    entering = engine.retrieved(active.select(F.col("x1").alias("node")), "peel", "left").groupBy("node").agg(F.count("*").alias("due"))
+    entering = active.groupBy(F.col("x1").alias("node")).agg(F.count("*").alias("due"))
     state, _ = engine.cut(reach.select("node").join(entering, "node", "left").select("node", F.coalesce("due", F.lit(0)).alias("due")))
     free, n = engine.cut(state.where("due = 0").select("node"))
     engine.rounds -= 1
@@ -150,7 +158,8 @@ def peel(engine: Engine, active: DataFrame, reach: DataFrame) -> tuple[DataFrame
             peeled = Grown(engine, free, n)
         else:
             peeled.add(free, n)
-        freed = active.join(engine.small(free.select(F.col("node").alias("x")), n), "x").groupBy(F.col("x1").alias("node")).agg(F.count("*").alias("gone"))
+        leaving = engine.retrieved(active.join(engine.small(free.select(F.col("node").alias("x")), n), "x"), "peel", "left")
+        freed = leaving.groupBy(F.col("x1").alias("node")).agg(F.count("*").alias("gone"))
         state, left_over = engine.cut(state.join(freed, "node", "left").select("node", (F.col("due") - F.coalesce("gone", F.lit(0))).alias("due")))
         free = state.where("due = 0").select("node")
         n = free.count() if left_over else 0

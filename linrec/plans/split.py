@@ -74,7 +74,7 @@ def split_recurring(engine: Engine, q: LinearQuery, impl: str = "peel") -> Split
     start = q.source_row().join(free, "node", "left_semi")
     if n:
         inner, _ = engine.cut(inner)
-        counted = level_set(engine, q, left=inner, max_level=n, start=start)
+        counted = level_set(engine, q, left=inner, max_level=n, start=start, whole=active)
     else:
         counted = Levels(_leveled(m.reach).limit(0), 0, -1)
     return _pieces(engine, counted.rows, m.reach.select("node").join(free, "node", "left_anti"), reach=m.reach, strategy="recurring")
