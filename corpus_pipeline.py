@@ -8,7 +8,7 @@ from linrec import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from linrec.llm import decontam, langid, neardup, packing, quality, tokenfile
+from linrec.llm import decontam, langid, neardup, packing, quality
 from linrec.llm.common import materialize, table
 
 #: A document whose language is less probable than this is rejected, as is one without letters.
@@ -41,8 +41,8 @@ def drop_benchmark_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Packs all remaining documents into sequences of 4096 tokens; a row a piece, as ``op8_best_fit_packing``."""
-    pieces = packing.cut_pieces(docs, _tokenizer_assets.path("word_bpe_49k.json"), end_id=1)
-    return packing.pack(materialize(tokenfile.with_crc32(pieces), "pieces"))
+    pieces = packing.cut_pieces(docs, _tokenizer_assets.path("word_bpe_49k.json"), end_id=1, digests=True)
+    return packing.pack(materialize(pieces, "pieces"))
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [

@@ -31,6 +31,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from linrec.llm.common import forget, materialize, maybe_broadcast, small_enough
 from linrec.llm.components import components
@@ -46,6 +47,11 @@ BLOCK_NODES, BLOCK_SHINGLES = 1024, 1 << 19
 MARGIN = 6.0
 
 
+def _with(df: DataFrame, **more: T.DataType) -> T.StructType:
+    """The schema of ``df`` with nullable columns added."""
+    return T.StructType([*df.schema.fields, *(T.StructField(n, t) for n, t in more.items())])
+
+
 def sketch(sets: list[np.ndarray]) -> np.ndarray:
     """Sketches of non-empty sets of 64-bit elements, one row of ``COORDS`` values each."""
     out = np.full(len(sets) * COORDS, _NONE, np.uint64)
@@ -252,7 +258,7 @@ def near_duplicate_groups(docs: DataFrame, percent: int = 80) -> DataFrame:
         raise ValueError("percent must be from 80 to 100")
     docs = docs.select("doc_id", "text")
     sketched = materialize(
-        docs.mapInArrow(_sketched, docs.select("doc_id").withColumns({"n_shingles": F.lit(0).cast("long"), "digest": F.lit(b""), "bands": F.array(F.lit(0).cast("long"))}).schema),
+        docs.mapInArrow(_sketched, _with(docs.select("doc_id"), n_shingles=T.LongType(), digest=T.BinaryType(), bands=T.ArrayType(T.LongType()))),
         "sketches",
     )
     classes = materialize(
@@ -300,7 +306,7 @@ def deduplicate(docs: DataFrame, percent: int = 80) -> DataFrame:
     repeated = groups.where("doc_id = component_id").groupBy("doc_id").count().where("count > 1").select("doc_id")
     if groups.where("doc_id is null and component_id is not null").limit(1).count():
         copies = groups.where("doc_id is null and component_id is not null").select("digest").distinct()
-        schema = kept.withColumn("__digest", F.lit(b"")).schema
+        schema = _with(kept, __digest=T.BinaryType())
         loose = kept.where("doc_id is null").mapInArrow(_with_digest, schema).join(copies, F.col("__digest") == F.col("digest"), "left_anti").drop("__digest")
         kept = kept.where("doc_id is not null").unionByName(loose)
     if not repeated.limit(1).count():

@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 
 from linrec.llm.common import materialize, small_enough
 from linrec.llm.textops import slices, trimmed
+from linrec.llm.tokenfile import crc32_of
 from linrec.llm.tokens import encoder, id_lists
 
 CAPACITY = 4096
@@ -215,16 +216,19 @@ def _cutting(path: str, end_id: int, capacity: int):
     return run
 
 
-def cut_pieces(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: int = CAPACITY) -> DataFrame:
+def cut_pieces(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: int = CAPACITY, digests: bool = False) -> DataFrame:
     """``doc_id, piece, start, length, part, rank, ids`` of every row of ``docs`` (columns ``doc_id`` and ``text``).
 
     A document is its ids and the end id; a null text is empty.  Only documents of
     more than ``capacity`` ids are cut, into pieces of ``capacity``.  ``part`` and
     ``rank`` (among the part's pieces of that length) tell pieces apart, so
-    repeated rows stay apart.
+    repeated rows stay apart.  With ``digests`` the worker that has the ids turns
+    them into ``ids_crc32``, so they need not travel.
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return rows.mapInArrow(_cutting(tokenizer_path, end_id, capacity), "doc_id long, piece int, start long, length long, part int, rank long, ids array<int>")
+    cut = _cutting(tokenizer_path, end_id, capacity)
+    last, batches = ("ids_crc32 long", lambda b: crc32_of(cut(b))) if digests else ("ids array<int>", cut)
+    return rows.mapInArrow(batches, "doc_id long, piece int, start long, length long, part int, rank long, " + last)
 
 
 def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:

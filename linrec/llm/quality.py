@@ -66,11 +66,13 @@ def _counting(buckets: int):
     return run
 
 
-def fit(docs: DataFrame, good_ids: DataFrame, buckets: int = BUCKETS, sample: int = SAMPLE, smoothing: float = 1.0) -> np.ndarray:
+def fit(docs: DataFrame, good_ids: DataFrame, buckets: int = BUCKETS, sample: int = SAMPLE, smoothing: float = 5.0) -> np.ndarray:
     """The log ratio of target and raw model for each bucket.
 
     ``docs`` (``doc_id, text``) all count as raw; those whose id is in
     ``good_ids`` (``doc_id``), of at most ``sample`` ids, count as target too.
+    ``smoothing`` is added to a bucket's count in the target and to the count that
+    the raw model gives it there.
     Without target documents every ratio is zero.
     """
     chosen = good_ids.where("doc_id is not null").select("doc_id").distinct().orderBy(F.xxhash64(F.lit(SEED), "doc_id"), "doc_id").limit(sample)
@@ -82,10 +84,9 @@ def fit(docs: DataFrame, good_ids: DataFrame, buckets: int = BUCKETS, sample: in
     raw[at], target[at] = np.asarray(found.column("raw")), np.asarray(found.column("target"))
     if not target.sum():
         return np.zeros(buckets)
-    # the raw model is the prior of the target's: a bucket that no target document has says little if it is rare
-    prior = (raw + 0.1) / (raw.sum() + 0.1 * buckets)
-    model = (target + smoothing * prior * buckets) / (target.sum() + smoothing * buckets)
-    return np.log(model) - np.log(prior)
+    # both models are of equal totals before smoothing, so an n-gram that neither had reason to show says nothing
+    expected = raw * (target.sum() / raw.sum())
+    return np.log(target + smoothing) - np.log(expected + smoothing)
 
 
 def _weighing(shared, keep: list[str]):

@@ -58,37 +58,24 @@ def judge(pages: DataFrame, rules: DataFrame, key: str = "page_id", default: str
     target = clean.select(_digest(F.col("host"), F.col("path")).alias("rule_digest"), F.concat("host", "path").alias("rule"), "verdict").withColumn(
         "short", F.substring("rule_digest", 1, 8)
     )
-    base = pages.select(F.col(key).alias("__key"), host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
+    base = pages.select(F.monotonically_increasing_id().alias("__row"), F.col(key).alias("__key"), host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
     if not shape["n"]:
         return base.select(F.col("__key").alias(key), "host", "path", F.lit(None).cast("string").alias("rule"), F.lit(default).alias("verdict"))
-    # distinct (host, path prefix) pairs first: a host with a third of all pages is judged once for each different prefix
     lengths = F.array(*(F.lit(n) for n in sorted(shape["paths"])))
     labels = F.array(*(F.lit(n) for n in sorted(shape["labels"])))
+    split = F.split("host", r"\.", -1)
     heads = F.transform(F.filter(lengths, lambda n: n <= F.length("path")), lambda n: F.substring(F.col("path"), F.lit(1), n))
-    base = base.withColumn("__heads", heads)
-    places = base.select("host", "__heads").distinct()
-    tails = F.transform(
-        F.filter(labels, lambda n: n <= F.size(F.split("host", r"\.", -1))),
-        lambda n: F.array_join(F.slice(F.split("host", r"\.", -1), -n, n), "."),
-    )
-    expressions = (
-        places.select("host", "__heads", F.explode(tails).alias("tail"))
-        .select("host", "__heads", "tail", F.explode("__heads").alias("head"))
-        .withColumn("digest", _digest(F.col("tail"), F.col("head")))
-        .withColumn("short", F.substring("digest", 1, 8))
-    )
+    tails = F.transform(F.filter(labels, lambda n: n <= F.size(split)), lambda n: F.array_join(F.slice(split, -n, n), "."))
+    both = F.flatten(F.transform(tails, lambda t: F.transform(heads, lambda h: F.struct(t.alias("tail"), h.alias("head")))))
+    # a row's expressions stay in its partition and are folded there, so no host or path is a shuffle key of the pages
+    keys = ["__row", "__key", "host", "path"]
+    expressions = base.select(*keys, F.explode_outer(both).alias("e")).select(*keys, "e.tail", _digest(F.col("e.tail"), F.col("e.head")).alias("digest"))
     if shape["n"] <= BROADCAST_RULES:
         target = F.broadcast(target)
-    best = (
-        expressions.join(target, "short")
-        .where("digest = rule_digest")
-        .groupBy("host", "__heads")
-        .agg(F.max(F.struct(F.length("rule").alias("n"), F.length("tail").alias("h"), F.col("rule"), F.col("verdict"))).alias("best"))
-    )
-    joined = base.join(best, ["host", "__heads"], "left")
-    return joined.select(
-        F.col("__key").alias(key), "host", "path", F.col("best.rule").alias("rule"), F.coalesce(F.col("best.verdict"), F.lit(default)).alias("verdict")
-    )
+    met = expressions.withColumn("short", F.substring("digest", 1, 8)).join(target, "short", "left")
+    fit = F.when(F.col("digest") == F.col("rule_digest"), F.struct(F.length("rule").alias("n"), F.length("tail").alias("h"), F.col("rule"), F.col("verdict")))
+    best = met.groupBy(*keys).agg(F.max(fit).alias("best"))
+    return best.select(F.col("__key").alias(key), "host", "path", F.col("best.rule").alias("rule"), F.coalesce(F.col("best.verdict"), F.lit(default)).alias("verdict"))
 
 
 def default_rules(spark) -> DataFrame:
