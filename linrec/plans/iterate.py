@@ -126,7 +126,7 @@ class Grown:
         self.pieces.append(piece)
         self.rows += n
         if len(self.pieces) > SEGMENTS:
-            merged, _ = self.engine.cut(self.all().coalesce(max(1, self.engine.spark.sparkContext.defaultParallelism)) if self.rows < 100_000 else self.all())
+            merged, _ = self.engine.cut(self.all())
             self.engine.rounds -= 1
             self.pieces = [merged]
 
