@@ -1,4 +1,4 @@
-"""The SQL surface: solving over temporary views, and counting as one recursive common table expression."""
+"""The SQL surface: solving over temporary views, and counting as recursive common table expressions."""
 
 from __future__ import annotations
 
@@ -6,6 +6,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+from linrec.plans.iterate import Engine
 from linrec.plans.methods import solve
 from linrec.plans.query import LinearQuery
 
@@ -20,7 +21,7 @@ def solve_views(spark: SparkSession, left: str, exit_: str | None, right: str, s
 
 
 def solve_counting_sql(q: LinearQuery, max_level: int = 100) -> DataFrame:
-    """``y``: counting in one plan, for acyclic left arcs no deeper than ``max_level``.
+    """``y``: counting in one plan a phase, for acyclic left arcs no deeper than ``max_level``.
 
     The recursion sees the last level alone, so it can deduplicate within a level but
     not against history: it expresses counting, not the methods that filter by what
@@ -43,7 +44,8 @@ def solve_counting_sql(q: LinearQuery, max_level: int = 100) -> DataFrame:
             SELECT DISTINCT u.level + 1, l.x1 FROM up u JOIN l_{tag} l ON l.x = u.node)
         SELECT level, node FROM up""")
     up.createOrReplaceTempView(f"up_{tag}")
-    spark.sql(cross).distinct().createOrReplaceTempView(f"c_{tag}")
+    seeds, _ = Engine(spark).cut(spark.sql(cross))  # a recursion cannot stand in another's anchor
+    seeds.distinct().createOrReplaceTempView(f"c_{tag}")
     return spark.sql(f"""
         WITH RECURSIVE down(level, y) MAX RECURSION LEVEL {max_level} AS (
             SELECT level, y FROM c_{tag}
