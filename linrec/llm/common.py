@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import tempfile
 import uuid
 
@@ -11,6 +12,8 @@ from pyspark.sql import functions as F
 
 #: Most rows of a narrow table (a key or two longs a row) that is broadcast; more rows are joined by a shuffle.
 BROADCAST_ROWS = 1_000_000
+#: Most bytes of an Arrow batch on its way to a Python worker.
+BATCH_BYTES = 4 << 20
 
 _WRITTEN: dict[str, SparkSession] = {}
 
@@ -42,11 +45,26 @@ def scratch_path(spark: SparkSession, tag: str) -> str:
     return path
 
 
+@contextlib.contextmanager
+def bounded_batches(spark: SparkSession):
+    """While it lasts, Arrow batches to Python workers hold ``BATCH_BYTES`` at most (or one row), so long texts do not add up; the session's own settings come back after it."""
+    ours = {"spark.sql.execution.arrow.maxBytesPerBatch": str(BATCH_BYTES), "spark.sql.execution.arrow.maxRecordsPerBatch": "4000"}
+    before = {k: spark.conf.get(k) for k in ours}
+    try:
+        for k, v in ours.items():
+            spark.conf.set(k, v)
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+
+
 def materialize(df: DataFrame, tag: str) -> DataFrame:
     """Writes ``df`` to the shared folder and returns the table read back: lineage ends there, and a lost executor loses nothing."""
     spark = df.sparkSession
     path = scratch_path(spark, tag)
-    df.write.parquet(path)
+    with bounded_batches(spark):
+        df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._linrec_path = path
     return out

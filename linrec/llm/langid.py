@@ -20,6 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from linrec.llm.common import bounded_batches
 from linrec.llm.textops import mix, slices, trimmed
 
 UNDETERMINED = "und"
@@ -133,7 +134,8 @@ def fit(labelled: DataFrame, buckets: int = BUCKETS, smoothing: float = 0.5) ->
     """
     rows = labelled.select("text", "lang").where(F.col("text").isNotNull() & F.col("lang").isNotNull())
     counts = rows.mapInArrow(_counting(buckets), "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
-    found = counts.toArrow().to_pandas()
+    with bounded_batches(labelled.sparkSession):
+        found = counts.toArrow().to_pandas()
     langs = sorted(found["lang"].unique())
     if len(langs) * (buckets + 1) * 8 > MODEL_BYTES:
         raise ValueError(f"{len(langs)} languages of {buckets} buckets do not fit the bound of {MODEL_BYTES} bytes")

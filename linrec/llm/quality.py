@@ -20,12 +20,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from linrec.llm.common import forget, materialize
+from linrec.llm.common import bounded_batches, forget, materialize
 from linrec.llm.textops import TOKEN, buffer_of, mix, seed_of, slices, trimmed, words
 
 BUCKETS, SEED = 1 << 14, 23
 #: A document whose average n-gram has this log ratio or more is accepted; weights are averages to the power ``SHARPNESS``.
-ACCEPT, SHARPNESS = -0.1, 200.0
+ACCEPT, SHARPNESS = -0.2, 200.0
 #: Most labelled documents that the target model is fitted on: the first in the order of a hash of the id.
 SAMPLE = 200_000
 _PAIR = seed_of(977)
@@ -78,7 +78,8 @@ def fit(docs: DataFrame, good_ids: DataFrame, buckets: int = BUCKETS, sample: in
     chosen = good_ids.where("doc_id is not null").select("doc_id").distinct().orderBy(F.xxhash64(F.lit(SEED), "doc_id"), "doc_id").limit(sample)
     flagged = docs.select("doc_id", "text").join(F.broadcast(chosen.withColumn("__good", F.lit(True))), "doc_id", "left")
     rows = flagged.select("text", F.coalesce("__good", F.lit(False)).alias("good")).mapInArrow(_counting(buckets), "bucket int, raw long, target long")
-    found = rows.groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).toArrow()  # at most one row a bucket
+    with bounded_batches(docs.sparkSession):
+        found = rows.groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).toArrow()  # at most one row a bucket
     raw, target = np.zeros(buckets), np.zeros(buckets)
     at = np.asarray(found.column("bucket"))
     raw[at], target[at] = np.asarray(found.column("raw")), np.asarray(found.column("target"))

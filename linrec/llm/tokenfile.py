@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from linrec.llm.common import scratch_path
+from linrec.llm.common import bounded_batches, scratch_path
 from linrec.llm.textops import slices, trimmed
 from linrec.llm.tokens import encoder, id_bytes, id_lists
 
@@ -65,7 +65,8 @@ def write_token_files(docs: DataFrame, tokenizer_path: str, end_id: int, path: s
     """
     rows = docs.select("doc_id", "text", F.xxhash64("text").alias("tie"))
     ordered = rows.repartitionByRange("doc_id", "tie").sortWithinPartitions("doc_id", "tie", "text").select("doc_id", "text")
-    ordered.mapInArrow(_encoding(tokenizer_path, end_id), _SCHEMA).write.options(**ORC_OPTIONS).orc(path)
+    with bounded_batches(docs.sparkSession):
+        ordered.mapInArrow(_encoding(tokenizer_path, end_id), _SCHEMA).write.options(**ORC_OPTIONS).orc(path)
 
 
 def read_token_files(spark: SparkSession, path: str) -> DataFrame:
