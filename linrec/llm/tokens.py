@@ -23,7 +23,7 @@ from tokenizers import Tokenizer
 from linrec.llm.textops import NOT_SPACE, buffer_of, words
 
 #: Chunks that a worker keeps; a full cache is emptied.
-CHUNKS = 1_000_000
+CHUNKS = 1_500_000
 _open: dict[str, "Encoder"] = {}
 
 
