@@ -1,13 +1,16 @@
 """License scans: base phrases, and an exact set-similarity join of text blocks with license templates.
 
-Only DataFrame expressions are used.  A block is a line; its tokens and a
-template's are ordered by how many documents hold them, rare ones first.  A
+Only DataFrame expressions are used.  A block is a line, or a window over a line
+break of as many words as the template has, for notices that are wrapped; its
+tokens and a template's are ordered by how many documents hold them, rare ones first.  A
 template of ``m`` distinct tokens is met by a block that holds at least
 ``a = ceil(threshold * m)`` of them.  Then one of the template's first ``m - a + 1``
 tokens and one of the block's first ``b - a + 1`` template tokens (of ``b``) are the
 same (prefix filter), ``b`` is at least ``a`` (length filter), and what stands
 behind the first common token in both orders leaves room for ``a`` (positional
-filter).  What passes is verified by the full intersection.
+filter).  What passes is verified by the full intersection.  A window that meets a
+template holds one of the template's first ``m - a + 1`` tokens too, so the windows
+around every such word of a text are all that need be looked at.
 """
 
 from __future__ import annotations
@@ -59,8 +62,12 @@ def _standing(phrase: list[str]):
     return lambda k: reduce(lambda x, y: x & y, (F.get("words", k + d) == F.lit(w) for d, w in enumerate(phrase)))
 
 
+def every_word(text: str) -> list[str]:
+    return [w for w in re.split(_SEPARATORS, text.lower()) if w]
+
+
 def template_words(text: str) -> list[str]:
-    return list(dict.fromkeys(w for w in re.split(_SEPARATORS, text.lower()) if w))
+    return list(dict.fromkeys(every_word(text)))
 
 
 def token_order(docs: DataFrame, vocabulary: list[str]) -> dict[str, int]:
@@ -81,8 +88,9 @@ def scan(
 ) -> DataFrame:
     """``doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score, matches`` for every row of ``docs`` (``doc_id``, ``text``).
 
-    ``matches`` lists every met pair of block and template: line number from 0,
-    label, number of the template, shared tokens, tokens of the template.
+    ``matches`` lists every met pair of block and template: line number from 0 (of
+    a window that of its first word), label, number of the template, shared tokens,
+    tokens of the template.  A window is listed where no line of the text shares as many.
     ``score`` is the highest containment of a met template, else 0.  A null text
     counts as empty; repeated rows stay apart; labels without any are empty
     strings, the places null.  Lines of any length count whole.
@@ -94,8 +102,10 @@ def scan(
     need = [-(-percent * len(words) // 100) for _, words in sets]
     ordered = [sorted(words, key=rank.__getitem__) for _, words in sets]
     prefixes = [o[: len(o) - a + 1] for o, a in zip(ordered, need)]
-    rows = [(w, t, i, len(o), a) for t, (o, a, p) in enumerate(zip(ordered, need, prefixes)) for i, w in enumerate(p)]
-    heads = spark.createDataFrame(rows, "token string, template int, i int, m int, a int")
+    spread = [len(every_word(text)) for _, text in templates if template_words(text)]
+    reach = max(spread, default=1)
+    rows = [(w, t, i, len(o), a, n) for t, (o, a, p, n) in enumerate(zip(ordered, need, prefixes, spread)) for i, w in enumerate(p)]
+    heads = spark.createDataFrame(rows, "token string, template int, i int, m int, a int, spread int")
     leads = sorted({w for p in prefixes for w in p})
 
     base = docs.select("doc_id", lowered(F.col("text")).alias("low")).withColumn("words", words_of(F.col("low")))
@@ -112,7 +122,20 @@ def scan(
     base = base.withColumns({f"__p{k}": F.when(anchored, x).otherwise(none) for k, x in enumerate(places)})
     every = F.concat(*(F.col(f"__p{k}") for k in range(len(phrases))))
     found = F.filter(F.array(*(F.when(F.size(f"__p{k}") > 0, F.lit(label)) for k, (_, label) in enumerate(phrases))), lambda x: x.isNotNull())
-    lines = F.when(F.arrays_overlap("words", _texts(leads)), F.split("low", "\n")).otherwise(F.array().cast("array<string>")) if leads else F.array().cast("array<string>")
+    # blocks: every line, and the surroundings of every lead word (at its place ``at`` in them)
+    blank = F.array().cast("array<struct<lines:array<int>,words:array<string>,at:int>>")
+    lines = F.transform("parts", lambda x, n: F.struct(F.array(n).alias("lines"), x.alias("words"), F.lit(None).cast("int").alias("at")))
+    spots = F.filter(F.sequence(F.lit(0), F.size("words") - 1), lambda p: F.get("words", p).isin(leads))
+
+    def around(p: Column) -> Column:
+        start = F.greatest(p - (reach - 1), F.lit(0))
+        cut = lambda c: F.slice(c, start + 1, p - start + reach)
+        return F.struct(cut("line_of").alias("lines"), cut("words").alias("words"), (p - start).alias("at"))
+
+    led = F.arrays_overlap("words", _texts(leads)) if leads else F.lit(False)
+    base = base.withColumn("parts", F.when(led, F.transform(F.split("low", "\n"), words_of)))
+    base = base.withColumn("line_of", F.when(F.size("parts") > 1, F.flatten(F.transform("parts", lambda x, n: F.array_repeat(n, F.size(x))))))
+    blocks = F.when(F.size("parts") > 1, F.concat(lines, F.transform(spots, around))).when(F.size("parts") == 1, lines).otherwise(blank) if leads else blank
     base = base.select(
         F.monotonically_increasing_id().alias("row"),
         "doc_id",
@@ -121,24 +144,35 @@ def scan(
         F.array_min(every).cast("long").alias("first_word"),
         F.array_max(every).cast("long").alias("last_word"),
         F.array_sort(F.array_distinct(found)).alias("base"),
-        lines.alias("lines"),
+        blocks.alias("blocks"),
     )
     keys = ["row", "doc_id", "n_words", "n_base", "first_word", "last_word", "base"]
     # the rank of each template token, as a lookup inside expressions
     by_rank = sorted(rank, key=rank.__getitem__)
-    ranked = F.array_sort(F.transform(F.array_intersect(words_of(F.col("line")), _texts(by_rank)), lambda w: F.array_position(_texts(by_rank), w).cast("int"))) if by_rank else none
-    blocks = base.select(*keys, F.posexplode_outer("lines").alias("line_no", "line")).select(*keys, "line_no", F.coalesce(ranked, none).alias("held"))
+    ranks = F.transform("block.words", lambda w: F.array_position(_texts(by_rank), w).cast("int")) if by_rank else none
+    blocks = base.select(*keys, F.explode_outer("blocks").alias("block")).select(*keys, "block.lines", "block.at", ranks.alias("ranks"))
+    blocks = blocks.withColumn("held", F.coalesce(F.array_sort(F.array_distinct(F.filter("ranks", lambda r: r > 0))), none))
     least = min(need, default=1)
-    front = F.when(F.size("held") >= least, F.slice("held", 1, F.size("held") - least + 1)).otherwise(none)
-    probes = blocks.select(*keys, "line_no", "held", F.posexplode_outer(front).alias("j", "r"))
+    front = F.when(F.size("held") < least, none).when(F.col("at").isNull(), F.slice("held", 1, F.size("held") - least + 1)).otherwise(F.array(F.get("ranks", F.col("at"))))
+    probes = blocks.select(*keys, "lines", "at", "ranks", "held", F.posexplode_outer(front).alias("j", "r"))
     heads = heads.withColumn("r", F.array_position(_texts(by_rank), F.col("token")).cast("int")).drop("token") if by_rank else heads.withColumn("r", F.lit(0)).drop("token")
     full = spark.createDataFrame([(t, label, [rank[w] + 1 for w in o]) for t, ((label, _), o) in enumerate(zip(sets, ordered))], "template int, label string, tokens array<int>")
     heads = F.broadcast(heads.join(full, "template"))
     size = F.size("held")
     room = (size >= F.col("a")) & (F.col("j") <= size - F.col("a")) & (F.least(F.col("m") - F.col("i"), size - F.col("j")) >= F.col("a") - F.least("i", "j"))
-    met = probes.join(heads, "r", "left").withColumn("shared", F.when(room, F.size(F.array_intersect("held", "tokens"))))
-    hit = F.when(F.col("shared") >= F.col("a"), F.struct("line_no", "label", "template", "shared", F.col("m").alias("of")))
-    grouped = met.groupBy(*keys).agg(F.array_sort(F.collect_set(hit)).alias("matches"))
+    met = probes.join(heads, "r", "left")
+    # of the windows that hold the lead word the fullest, then the first
+    window = lambda c, s: F.slice(c, s + 1, F.col("spread"))
+    starts = F.filter(F.sequence(F.greatest(F.lit(0), F.col("at") - F.col("spread") + 1), F.col("at")), lambda s: F.get("lines", s) < F.element_at(window("lines", s), -1))
+    fullest = F.array_max(F.transform(starts, lambda s: F.struct(F.size(F.array_intersect(window("ranks", s), F.col("tokens"))).alias("shared"), (-s).alias("less"))))
+    in_line = F.when(F.col("at").isNull() & room, F.struct(F.size(F.array_intersect("held", "tokens")).alias("shared"), F.lit(0).alias("less")))
+    met = met.withColumn("found", F.when(F.col("at").isNotNull() & (size >= F.col("a")), fullest).otherwise(in_line))
+    line_no = F.get("lines", -F.col("found.less")).alias("line_no")
+    hit = F.when(F.col("found.shared") >= F.col("a"), F.struct(line_no, "label", "template", F.col("found.shared").alias("shared"), F.col("m").alias("of")))
+    whole, wide = F.when(F.col("at").isNull(), hit), F.when(F.col("at").isNotNull(), hit)
+    grouped = met.groupBy(*keys).agg(F.collect_set(whole).alias("whole"), F.collect_set(wide).alias("wide"))
+    wider = F.filter("wide", lambda x: ~F.exists("whole", lambda y: (y["template"] == x["template"]) & (y["shared"] >= x["shared"])))
+    grouped = grouped.select(*keys, F.array_sort(F.array_union("whole", wider)).alias("matches"))
     labels = F.array_sort(F.array_union("base", F.transform("matches", lambda x: x["label"])))
     score = F.coalesce(F.array_max(F.transform("matches", lambda x: x["shared"] / x["of"])), F.lit(0.0))
     return grouped.select(

@@ -128,6 +128,19 @@ def test_license_scan(spark, odd, empty):
     assert licenses.scan(empty).count() == 0
 
 
+def test_wrapped_license_notices(spark):
+    """Public notices over several lines, with comment signs and blank lines; words scattered over many lines are none."""
+    mit = "Permission is hereby granted, free of charge, to any person obtaining a copy\nof this software and associated documentation files"
+    bsd = "# Redistribution and use in source and binary forms, with or without\n# modification, are permitted provided that\n#\n# the following conditions are met:"
+    lgpl = "x\n * This library is free software; you can redistribute it and/or\n * modify it under the terms of the GNU\n * Lesser General Public License"
+    far = "\n".join(w + " and other words stand here now and here and there" for w in mit.split())
+    docs = spark.createDataFrame(list(enumerate([mit, bsd, lgpl, far, mit.replace("\n", " "), "Released under\nthe MIT\nLicense."])), "doc_id long, text string")
+    got = {r["doc_id"]: r for r in licenses.scan(docs).collect()}
+    assert [got[i]["labels"] for i in (0, 1, 3, 4, 5)] == ["mit", "bsd", "", "mit", "mit"] and "lgpl" in got[2]["labels"]
+    assert [[(m["line_no"], m["label"]) for m in got[i]["matches"]] for i in (0, 1, 4)] == [[(0, "mit")], [(0, "bsd")], [(0, "mit")]]
+    assert got[1]["score"] == 1 and got[3]["score"] == 0
+
+
 def test_top_k_is_exact(spark):
     rng = np.random.default_rng(11)
     x = rng.normal(size=(600, 8)).astype(np.float32)
