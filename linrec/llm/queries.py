@@ -42,7 +42,8 @@ def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return licenses.scan(table(spark, sf_dir, "documents")).drop("matches")
+    # as its SQL has it: any 80 % of a template, lines of any length
+    return licenses.scan(table(spark, sf_dir, "documents"), strict=False).drop("matches")
 
 
 def _op4_sql() -> str:

@@ -141,6 +141,25 @@ def test_wrapped_license_notices(spark):
     assert got[1]["score"] == 1 and got[3]["score"] == 0
 
 
+def test_licenses_are_told_apart(spark):
+    """Kin licenses share most words of a short template; a long text without line breaks holds all of them somewhere."""
+    long = " ".join(f"released {sentence(np.random.default_rng(i), 30)} under the mit of {w} license" for i, w in enumerate(WORDS[:20]))
+    mit = "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files"
+    texts = {
+        "Licensed under CC BY-NC 4.0.": "cc-by,cc-by-nc",
+        "Licensed under CC BY-SA 4.0.": "cc-by,cc-by-sa",
+        "Licensed under CC BY 4.0.": "cc-by",
+        "Released under the Apache License": "apache",
+        "Released under the BSD License": "",
+        "Released under the terms of the MIT License": "mit",
+        "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation": "lgpl",
+        long: "",
+        f"{long} {mit} {long}": "mit",
+    }
+    got = {r["doc_id"]: r["labels"] for r in licenses.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert [got[i] for i in range(len(texts))] == list(texts.values())
+
+
 def test_top_k_is_exact(spark):
     rng = np.random.default_rng(11)
     x = rng.normal(size=(600, 8)).astype(np.float32)
