@@ -2,10 +2,10 @@
 
 Only DataFrame expressions are used.  Texts are lower-cased words (runs of digits,
 letters and non-ASCII characters).  For each benchmark item of ``n`` words the
-windows of ``n`` words of a document are its possible copies.  A window that
-reaches the threshold shares a shingle of five words with the item, so windows are
-fingerprinted only where a document shares a shingle with any item; no such
-window is left out.
+windows of ``n`` words of a document are its possible copies.  A window of ``m'``
+shingles of five words that reaches the threshold shares ``0.8 (m + m') / 1.8`` of them
+with the item's ``m``, so windows with as many places of shared shingles, in
+whatever order, are fingerprinted; no window at the threshold is left out.
 
 Fingerprints have 64 bits, cut into four blocks of 16.  Two fingerprints within a
 distance of 15 differ in one of the blocks by at most 3 bits; items are indexed
@@ -112,8 +112,8 @@ def find_copies(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     rows = materialize(rows, "suspects")
 
     # places where a document and an item share a shingle, for shingles as long as the items allow
-    probes = items.select("n", F.posexplode("shingles").alias("j", "shingle")).withColumn("size", F.least("n", F.lit(SHINGLE))).distinct()
-    probes = materialize(probes.withColumn("slack", _slack(F.col("n"))), "probes")
+    probes = items.select("item_id", "n", F.size("shingles").alias("m"), F.least("n", F.lit(SHINGLE)).alias("size"), F.explode(F.array_distinct("shingles")).alias("shingle"))
+    probes = materialize(probes, "probes")
     sizes = sorted(r["size"] for r in probes.select("size").distinct().collect())  # 1 to 5
     length = F.size("hashes")
     places = None
@@ -125,9 +125,18 @@ def find_copies(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     if places is None:
         return rows.join(items, F.lit(False)).select(*_result_columns())
     hits = places.join(maybe_broadcast(probes), ["size", "shingle"])
-    first = F.greatest(F.lit(0), F.least(F.col("p") - F.col("j") - F.col("slack"), F.col("words") - F.col("n")))
-    last = F.greatest(F.lit(0), F.least(F.col("p") - F.col("j") + F.col("slack"), F.col("words") - F.col("n")))
-    windows = hits.select("row", "n", first.alias("first"), last.alias("last")).distinct()
+    shared = hits.groupBy("row", "words", "item_id", "n", "m", "size").agg(F.array_sort(F.collect_set("p")).alias("at"))
+    span = F.greatest(F.least("n", "words") - F.col("size") + 1, F.lit(1))  # shingles of a window
+    need = F.ceil((F.col("m") + span) * PERCENT / (100 + PERCENT)).cast("int")
+    shared = shared.withColumn("span", span).withColumn("need", need).where(F.size("at") >= F.col("need"))
+
+    def holding(k: Column) -> Column:
+        """Starts of the windows that hold ``need`` places from the k-th on."""
+        first = F.greatest(F.get("at", k + F.col("need") - 1) - F.col("span") + 1, F.lit(0))
+        return F.struct(first.alias("first"), F.least(F.get("at", k), F.greatest(F.col("words") - F.col("n"), F.lit(0))).alias("last"))
+
+    ranges = F.filter(F.transform(F.sequence(F.lit(0), F.size("at") - F.col("need")), holding), lambda x: x["first"] <= x["last"])
+    windows = shared.select("row", "n", F.explode(ranges).alias("x")).select("row", "n", "x.first", "x.last").distinct()
     windows = windows.select("row", "n", F.explode(F.sequence("first", "last")).alias("start")).distinct()
     cut = windows.join(rows, "row").select("row", "doc_id", "text_hash", "n", "start", F.slice("hashes", F.col("start") + 1, F.col("n")).alias("window"))
     marked = cut.withColumn("print", simhash(F.col("window")))

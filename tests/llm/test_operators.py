@@ -113,6 +113,21 @@ def test_decontamination(spark):
     assert decontam.find_copies(d.limit(0), b).count() == 0
 
 
+def test_decontamination_of_swapped_parts(spark):
+    """Copies whose two parts are swapped share all but a few shingles, none of them at its own place."""
+    rng = np.random.default_rng(17)
+    items = [(i, sentence(rng, n)) for i, n in enumerate((30, 40, 45, 50, 59, 80))]
+    docs = []
+    for i, t in items:
+        w = t.split()
+        for k in (8, 20, len(w) // 2):
+            turned = " ".join(w[k:] + w[:k])
+            docs += [(100 * i + k, f"{sentence(rng, 25)} {turned} {sentence(rng, 25)}"), (1000 + 100 * i + k, turned), (2000 + 100 * i + k, f"{turned} {sentence(rng, 9)} {turned}")]
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    got = {(r["doc_id"], r["item_id"]) for r in decontam.find_copies(d, spark.createDataFrame(items, "item_id long, text string")).collect()}
+    assert got == brute_copies(docs, items) and len(got) > 20
+
+
 def test_license_scan(spark, odd, empty):
     docs = spark.createDataFrame(
         [(0, "Released under the MIT License."), (1, "mit\nlicense! GNU general, public license"), (2, None), (3, "licensed under cc by nc 4"), (3, "nothing"), (4, "Apache License Apache License")], "doc_id long, text string"
