@@ -65,9 +65,9 @@ def _block(print_: Column, k: int) -> Column:
 
 
 def _slack(n: Column) -> Column:
-    """How many shingles of an item of ``n`` words a window at the threshold may miss."""
+    """How many shingles of an item of ``n`` words a copy may miss; a document shorter than the item the most."""
     m = F.greatest(n - (SHINGLE - 1), F.lit(1))
-    return m - F.ceil(m * 2 * PERCENT / (100 + PERCENT)).cast("int")
+    return F.floor(m * (100 - PERCENT) / 100).cast("int")
 
 
 def overlap(a: Column, b: Column) -> Column:

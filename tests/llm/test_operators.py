@@ -128,6 +128,20 @@ def test_decontamination_of_swapped_parts(spark):
     assert got == brute_copies(docs, items) and len(got) > 20
 
 
+def test_decontamination_of_truncated_items(spark, monkeypatch):
+    """A document that is an item without its longest words is a copy up to a fifth of the shingles, whether or not leads are literals."""
+    for n, cut in ((14, 2), (24, 4), (59, 11), (14, 3)):
+        rest = [f"w{i}" for i in range(n - cut)]
+        item = " ".join(rest + [f"verylongword{i}" for i in range(cut)])
+        docs, items = [(1, " ".join(rest)), (2, "nothing of it")], [(1, item)]
+        d, b = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+        want = brute_copies(docs, items)
+        assert len(want) == (cut != 3)
+        for most in (20_000, 0):
+            monkeypatch.setattr(decontam, "LITERALS", most)
+            assert {(r["doc_id"], r["item_id"]) for r in decontam.find_copies(d, b).collect()} == want
+
+
 def test_license_scan(spark, odd, empty):
     docs = spark.createDataFrame(
         [(0, "Released under the MIT License."), (1, "mit\nlicense! GNU general, public license"), (2, None), (3, "licensed under cc by nc 4"), (3, "nothing"), (4, "Apache License Apache License")], "doc_id long, text string"
