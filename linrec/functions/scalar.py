@@ -137,6 +137,20 @@ def udtf_walk(spark, d):
     return spark.sql("SELECT level, node FROM __walk, LATERAL walk_levels(arcs, source)")
 
 
+@_query("SELECT user_id, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS level, event_id AS node FROM events")
+def udtf_walk_whole(spark, d):
+    """Every user's chain of events from its first one, each user's rows gathered as one array and walked by a table function."""
+    from pyspark.sql import Window
+
+    order = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    e = load_table(spark, d, "events").select("event_id", "user_id", "ts")
+    arcs = e.select("user_id", F.col("event_id").alias("x"), F.lead("event_id").over(order).alias("x1"), F.row_number().over(order).alias("k"))
+    rows = arcs.groupBy("user_id").agg(F.collect_list(F.when(F.col("x1").isNotNull(), F.struct("x", "x1"))).alias("arcs"), F.min_by("x", "k").alias("source"))
+    spark.udtf.register("walk_levels", WalkLevels)
+    rows.createOrReplaceTempView("__walks")
+    return spark.sql("SELECT user_id, level, node FROM __walks, LATERAL walk_levels(arcs, source)")
+
+
 @_query("SELECT o_custkey, count(*) - 1 AS steps FROM orders GROUP BY o_custkey")
 def apply_local(spark, d):
     """An in-memory walk for each customer's own order chain: groups small enough for one task each."""

@@ -79,6 +79,24 @@ def join_full(spark, d):
     return s.join(c, s.s_suppkey == c.c_custkey, "full").select("s_suppkey", "c_custkey")
 
 
+@_query("SELECT c_custkey, o_orderkey FROM customer LEFT JOIN orders ON c_custkey = o_custkey")
+def join_left_whole(spark, d):
+    c, o = load_table(spark, d, "customer"), load_table(spark, d, "orders")
+    return c.join(o, c.c_custkey == o.o_custkey, "left").select("c_custkey", "o_orderkey")
+
+
+@_query("SELECT c_custkey, o_orderkey FROM customer RIGHT JOIN orders ON c_custkey = o_custkey")
+def join_right_whole(spark, d):
+    c, o = load_table(spark, d, "customer"), load_table(spark, d, "orders")
+    return c.join(o, c.c_custkey == o.o_custkey, "right").select("c_custkey", "o_orderkey")
+
+
+@_query("SELECT s_suppkey, c_custkey FROM supplier FULL JOIN customer ON s_suppkey = c_custkey")
+def join_full_whole(spark, d):
+    s, c = load_table(spark, d, "supplier"), load_table(spark, d, "customer")
+    return s.join(c, s.s_suppkey == c.c_custkey, "full").select("s_suppkey", "c_custkey")
+
+
 @_query("SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
 def join_semi(spark, d):
     c, o = load_table(spark, d, "customer"), load_table(spark, d, "orders")
