@@ -16,28 +16,16 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 
 _libc = ctypes.CDLL(name) if (name := ctypes.util.find_library("c")) and "libc.so.6" in name else None
 _MASK = (1 << 64) - 1
-_BASE = 0x9E3779B97F4A7C15 | 1
+_ODD = 0x9E3779B97F4A7C15
 _BLOCK = 1 << 18
+#: Words of more bytes are hashed one by one.
+LONG_WORD = 1 << 10
 
 
-def _powers(base: int, n: int) -> np.ndarray:
-    out = np.empty(n, np.uint64)
-    out[0] = 1
-    filled = 1
-    while filled < n:
-        step = np.uint64(pow(base, filled, 1 << 64))
-        take = min(filled, n - filled)
-        out[filled : filled + take] = out[:take] * step
-        filled += take
-    return out
-
-
-_POW = _powers(_BASE, _BLOCK)
-_INV = _powers(pow(_BASE, -1, 1 << 64), _BLOCK)
-
 #: A-Z to a-z, every other byte to itself.
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
@@ -116,13 +104,45 @@ def buffer_of(text: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(text.buffers()[2], np.uint8, int(off[-1] - off[0]), int(off[0])), off - off[0]
 
 
+def lanes(low: np.ndarray, first: np.ndarray, size: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """The bytes of words, eight at a time: (words that have a j-th lane, that lane of each as an integer), j from 0.
+
+    ``low`` ends with eight bytes more than the words need; a last lane is filled up
+    with zeros.
+    """
+    wide = np.ndarray((len(low) - 7,), "<u8", low, strides=(1,))
+    on, j = np.arange(len(first)), 0
+    while len(on):
+        rest = np.minimum(size[on] - 8 * j, 8)
+        keep = np.uint64(_MASK) >> (np.uint64(64) - np.uint64(8) * rest.astype(np.uint64))
+        yield on, wide[first[on] + 8 * j] & keep
+        on, j = on[rest == 8], j + 1
+        on = on[size[on] > 8 * j]
+
+
+def padded(low: np.ndarray) -> np.ndarray:
+    """Bytes with the eight more that ``lanes`` may look at."""
+    return np.concatenate([low, np.zeros(8, np.uint8)])
+
+
+def word_hashes(low: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
+    """A 64-bit hash of each word's bytes: its length and its lanes, each followed by a mixer (a bijection, so words of one length up to eight bytes never collide)."""
+    size = last - first
+    h = mix(size.astype(np.uint64) * np.uint64(_ODD))
+    short = np.where(size <= LONG_WORD, size, 0)
+    for on, lane in lanes(padded(low), first, short):
+        h[on] = mix(h[on] ^ lane)
+    for i in np.flatnonzero(size > LONG_WORD):
+        h[i] = xxhash.xxh3_64_intdigest(low[first[i] : last[i]], seed=_ODD)
+    return h
+
+
 def words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Words of each text: (offset of each text's words, hash of each word, first byte of each word, byte after each).
 
     A word is a maximal run of bytes of one text in the class ``inside``, or, where
     that numbers several classes from 1, in one of them; with ``fold`` A-Z count
-    as a-z.  The hash is a polynomial over the bytes modulo
-    2**64, finalised, and depends on the bytes alone.
+    as a-z.  The hash depends on the bytes alone.
     """
     hashes, firsts, lasts = [], [], []
     cuts = offsets[1:-1]
@@ -134,10 +154,7 @@ def words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: bool
             seps = np.flatnonzero(inside[data[at:stop]] == 0)
             lo, hi = np.searchsorted(cuts, [at + 1, stop], "left")
             best = max(int(seps[-1]) + at + 1 if len(seps) else at, int(cuts[hi - 1]) if hi > lo else at)
-            if best > at:
-                stop = best
-            else:
-                stop = _long_word_end(data, at, cuts, inside)
+            stop = best if best > at else _long_word_end(data, at, cuts, inside)
         block = data[at:stop]
         on = inside[block]
         before = np.zeros_like(on)
@@ -151,14 +168,7 @@ def words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: bool
         after[inner[inner > 0] - 1] = 0
         end = np.flatnonzero((on != 0) & (on != after)) + 1
         if len(start):
-            low = LOWER[block] if fold else block
-            if len(block) <= _BLOCK:
-                total = np.zeros(len(block) + 1, np.uint64)
-                np.cumsum((low.astype(np.uint64) + np.uint64(1)) * _POW[: len(block)], out=total[1:])
-                h = (total[end] - total[start]) * _INV[start]
-            else:
-                h = np.array([_long_hash(low[s:e]) for s, e in zip(start, end)], np.uint64)
-            hashes.append(mix(h + (end - start).astype(np.uint64)))
+            hashes.append(word_hashes(LOWER[block] if fold else block, start, end))
             firsts.append(start + at)
             lasts.append(end + at)
         at = stop
@@ -180,14 +190,6 @@ def _long_word_end(data: np.ndarray, at: int, cuts: np.ndarray, inside: np.ndarr
     return cut
 
 
-def _long_hash(word: np.ndarray) -> int:
-    h = 0
-    for k in range(0, len(word), _BLOCK):
-        part = (word[k : k + _BLOCK].astype(np.uint64) + np.uint64(1)) * _POW[: len(word[k : k + _BLOCK])]
-        h = (h + int(part.sum(dtype=np.uint64)) * pow(_BASE, k, 1 << 64)) & _MASK
-    return h
-
-
 def shingles(word: np.ndarray, size: int) -> np.ndarray:
     """Hashes of all runs of ``size`` words of one text; fewer words make one run; none make none."""
     if not len(word):
@@ -195,5 +197,5 @@ def shingles(word: np.ndarray, size: int) -> np.ndarray:
     size = min(size, len(word))
     out = np.full(len(word) - size + 1, np.uint64(size), np.uint64)
     for j in range(size):
-        out = out * np.uint64(_BASE) + word[j : len(word) - size + 1 + j]
+        out = out * np.uint64(_ODD) + word[j : len(word) - size + 1 + j]
     return mix(out)

@@ -1,12 +1,14 @@
 """Token ids of whole texts by the ``tokenizers`` library, with a bounded cache.
 
 The tokenizer used here drops white space, and no token spans it, so a text's ids
-are those of its blank-separated chunks in order.  Chunks are found and told apart
-by 64-bit hashes of their bytes (A-Z as a-z, as the tokenizer lower-cases) for a
-whole batch at once; each different chunk is encoded by the library once, and its
-ids are kept in flat arrays, some 30 bytes a chunk.  A text that holds the string
-of an added token, and any text of a tokenizer with other steps, is encoded by the
-library as it stands.  Ids are handled as little-endian 32-bit integers.
+are those of its blank-separated chunks in order.  Chunks are found by 64-bit hashes
+of their bytes (A-Z as a-z, as the tokenizer lower-cases) for a whole batch at once;
+each different chunk is encoded by the library once, and its bytes and ids are kept
+in flat arrays, some 50 bytes a chunk.  Every occurrence is compared with the kept
+bytes; a text with a chunk that differs from the one kept under its hash, a text that
+holds the string of an added token, and any text of a tokenizer with other steps is
+encoded by the library as it stands.  Chunks of more than ``LONG_WORD`` bytes are
+encoded anew in each batch.  Ids are handled as little-endian 32-bit integers.
 """
 
 from __future__ import annotations
@@ -20,10 +22,10 @@ import pyarrow as pa
 import regex
 from tokenizers import Tokenizer
 
-from linrec.llm.textops import NOT_SPACE, buffer_of, words
+from linrec.llm.textops import LONG_WORD, LOWER, NOT_SPACE, buffer_of, lanes, padded, words
 
-#: Chunks that a worker keeps; a full cache is emptied.
-CHUNKS = 1_500_000
+#: Chunks and bytes of chunks that a worker keeps; a full cache is emptied.
+CHUNKS, CHUNK_BYTES = 1_500_000, 48 << 20
 _open: dict[str, "Encoder"] = {}
 
 
@@ -44,8 +46,11 @@ class Encoder:
         self._empty()
 
     def _empty(self) -> None:
-        self.keys, self.at, self.n = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int32)
+        self.keys, self.at, self.n = np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, np.int16)
         self.flat, self.filled = np.zeros(1 << 20, np.uint32), 0
+        # the bytes of each chunk: their number, and where their lanes are
+        self.size, self.lane_at = np.zeros(0, np.int16), np.zeros(0, np.int32)
+        self.lanes, self.lanes_filled = np.zeros(1 << 18, np.uint64), 0
 
     @staticmethod
     def _split_pattern(spec: dict):
@@ -85,17 +90,32 @@ class Encoder:
                 ids[i] = p
         return np.fromiter(map(len, ids), np.int32, len(ids)), np.concatenate([np.zeros(0, np.uint32), *ids])
 
-    def _learn(self, hashes: np.ndarray, chunks: list[str]) -> None:
-        """Adds chunks with ascending hashes, none of which is known."""
+    def _learn(self, hashes: np.ndarray, chunks: list[str], low: np.ndarray, first: np.ndarray, size: np.ndarray) -> None:
+        """Adds chunks with ascending hashes, none of which is known; ``low``, ``first`` and ``size`` say where their lower-cased bytes are."""
         n, ids = self._chunk_ids(chunks)
-        if self.filled + len(ids) > len(self.flat):
-            self.flat = np.concatenate([self.flat[: self.filled], np.zeros(self.filled + 2 * len(ids), np.uint32)])
+        self.flat = _room(self.flat, self.filled, len(ids))
         self.flat[self.filled : self.filled + len(ids)] = ids
         place = np.searchsorted(self.keys, hashes)
         self.keys = np.insert(self.keys, place, hashes)
         self.at = np.insert(self.at, place, self.filled + np.cumsum(n) - n)
         self.n = np.insert(self.n, place, n)
         self.filled += len(ids)
+        count = (size + 7) // 8
+        start = self.lanes_filled + np.cumsum(count) - count
+        self.lanes = _room(self.lanes, self.lanes_filled, int(count.sum()))
+        for j, (on, lane) in enumerate(lanes(low, first, size)):
+            self.lanes[start[on] + j] = lane
+        self.size = np.insert(self.size, place, size)
+        self.lane_at = np.insert(self.lane_at, place, start)
+        self.lanes_filled += int(count.sum())
+
+    def _same(self, k: np.ndarray, low: np.ndarray, first: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """Whether occurrences have the bytes of the chunks ``k`` that are kept under their hashes."""
+        same = self.size[k] == size
+        at = self.lane_at[k]
+        for j, (on, lane) in enumerate(lanes(low, first, np.where(same, size, 0))):
+            same[on] &= self.lanes[at[on] + j] == lane
+        return same
 
     def encode(self, text: pa.Array) -> list[bytes]:
         """Ids of each text; a null counts as empty."""
@@ -103,36 +123,58 @@ class Encoder:
             return [i.astype("<u4").tobytes() for i in self.library_ids([t or "" for t in text.to_pylist()])]
         data, offsets = buffer_of(text)
         at, h, first, last = words(data, offsets, NOT_SPACE)
+        size = last - first
+        brief = size <= LONG_WORD
+        low = padded(LOWER[data])
+        raw = data.tobytes()
         unique, where, back = np.unique(h, return_index=True, return_inverse=True)
+        cached = brief[where]
 
         def unknown() -> np.ndarray:
             k = np.minimum(np.searchsorted(self.keys, unique), max(0, len(self.keys) - 1))
-            return np.flatnonzero(self.keys[k] != unique) if len(self.keys) else np.arange(len(unique))
+            return np.flatnonzero(cached & (self.keys[k] != unique)) if len(self.keys) else np.flatnonzero(cached)
 
         new = unknown()
-        if len(self.keys) + len(new) > CHUNKS and len(self.keys):
+        if len(self.keys) and (len(self.keys) + len(new) > CHUNKS or 8 * self.lanes_filled > CHUNK_BYTES):
             self._empty()
             new = unknown()
-        if len(new):
-            raw = data.tobytes()
-            for at_ in range(0, len(new), 1 << 14):
-                some = new[at_ : at_ + (1 << 14)]
-                self._learn(unique[some], [raw[a:b].decode() for a, b in zip(first[where[some]].tolist(), last[where[some]].tolist())])
-        k = np.searchsorted(self.keys, unique)[back]
-        n = self.n[k].astype(np.int64)
+        for at_ in range(0, len(new), 1 << 14):
+            some = new[at_ : at_ + (1 << 14)]
+            a, b = first[where[some]], last[where[some]]
+            self._learn(unique[some], [raw[x:y].decode() for x, y in zip(a.tolist(), b.tolist())], low, a, b - a)
+        k = np.minimum(np.searchsorted(self.keys, unique), max(0, len(self.keys) - 1))[back]
+        n, source, flat = np.zeros(len(h), np.int64), np.zeros(len(h), np.int64), self.flat
+        if len(self.keys):
+            n, source = np.where(brief, self.n[k], 0).astype(np.int64), self.at[k].astype(np.int64)
+        long = np.flatnonzero(~brief)
+        if len(long):
+            ids = self.library_ids([raw[first[i] : last[i]].decode() for i in long])
+            n[long] = [len(x) for x in ids]
+            source[long] = len(flat) + np.cumsum(n[long]) - n[long]
+            flat = np.concatenate([flat, *ids])
+        wrong = brief & ~self._same(k, low, first, np.where(brief, size, 0)) if len(self.keys) else np.zeros(len(h), bool)
         ends = np.cumsum(n)
         total = int(ends[-1]) if len(ends) else 0
-        ids = self.flat[np.arange(total) + np.repeat(self.at[k] - (ends - n), n)].astype("<u4", copy=False).tobytes()
+        ids = flat[np.arange(total) + np.repeat(source - (ends - n), n)].astype("<u4", copy=False).tobytes()
         cuts = (4 * np.append(0, ends)[at]).tolist()
         out = [ids[a:b] for a, b in zip(cuts[:-1], cuts[1:])]
-        raw = data.tobytes()
+        whole = set((np.searchsorted(at, np.flatnonzero(wrong), "right") - 1).tolist())
         if any(a in raw for a in self.added):
-            for i in range(len(text)):
-                if any(a in raw[offsets[i] : offsets[i + 1]] for a in self.added):
-                    out[i] = self.library_ids([text[i].as_py()])[0].astype("<u4").tobytes()
+            whole |= {i for i in range(len(text)) if any(a in raw[offsets[i] : offsets[i + 1]] for a in self.added)}
+        for i in whole:
+            out[i] = self.library_ids([text[i].as_py()])[0].astype("<u4").tobytes()
         return out
 
 
+def _room(flat: np.ndarray, filled: int, more: int) -> np.ndarray:
+    """``flat``, or a longer copy of it, with room for ``more`` values."""
+    if filled + more <= len(flat):
+        return flat
+    out = np.zeros(filled + more + max(more, len(flat) // 4), flat.dtype)
+    out[:filled] = flat[:filled]
+    return out
+
+
 def encoder(path: str) -> Encoder:
     """The worker's encoder for a tokenizer file."""
     if path not in _open:
