@@ -25,13 +25,15 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: ``spark.checkpoint.dir`` of the session.
 
-    Only where neither that setting nor a checkpoint folder exists (as in a local
-    test) a new temporary folder is taken.
+    Only in local mode, where neither that setting nor a checkpoint folder exists
+    (as in a test), a new temporary folder is taken; on a cluster that is an error.
     """
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found and (made := spark.sparkContext._jsc.sc().getCheckpointDir()).isDefined():
         found = made.get()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         found = "file://" + tempfile.mkdtemp(prefix="linrec-checkpoint-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -88,11 +90,45 @@ def _forget_all() -> None:
             _WRITTEN.pop(path, None)
 
 
+def unused(columns: list[str], *names: str) -> list[str]:
+    """``names`` with underscores added until none is among ``columns`` (in whatever case)."""
+    taken, out = {c.lower() for c in columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
+def quoted(columns: list[str]) -> list[str]:
+    """Column names that may hold dots, quoted for ``select``."""
+    return ["`" + c.replace("`", "``") + "`" for c in columns]
+
+
 def small_enough(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
     """Whether a written table has at most ``rows`` rows (a count on Parquet metadata)."""
     return df.count() <= rows
 
 
+def join_spread(left: DataFrame, right: DataFrame, key: str, heavy: str) -> DataFrame:
+    """The inner join of ``left`` with ``right``, which has one row a ``key`` and marks the keys with many rows in ``left`` by its boolean column ``heavy``.
+
+    Rows of heavy keys meet a broadcast and never gather in one task; all others are
+    joined by a shuffle.  The caller sees to it that few keys are heavy.
+    """
+    big = right.where(F.col(heavy)).drop(heavy)
+    rest = right.where(~F.col(heavy)).drop(heavy)
+    spread = left.join(F.broadcast(big), key)
+    return spread.unionByName(left.join(F.broadcast(big.select(key)), key, "left_anti").join(rest, key).select(spread.columns))
+
+
+def heavy_from(spark: SparkSession, rows: int) -> int:
+    """From how many rows on a key of a table of ``rows`` rows is heavy: an eighth of a partition's share, so at most eight keys a partition are."""
+    partitions = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    return max(16, rows // (8 * partitions))
+
+
 def maybe_broadcast(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     """``df`` with a broadcast hint if its counted size allows; else as it is, for a shuffle join."""
     return F.broadcast(df) if small_enough(df, rows) else df

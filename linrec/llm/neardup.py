@@ -11,15 +11,17 @@ Candidates.  Coordinates are cut into ``BANDS`` bands; documents that agree in a
 whole band share a bucket.  At the thresholds used here a linked pair misses every
 bucket with probability below 1e-7 (0.8) or 1e-10 (0.85).
 
-Exactness without all pairs.  Equal sets are one class and one node.  Each bucket
-ties its members to its least node, and the connected components of these ties are
-the only places where links can be.  A component that fits one task is compared
-there; a larger one is cut into blocks by set size and hash, and the pairs of
-blocks whose sizes can reach the threshold are compared in tasks of two blocks
-each.  In a task the sketches of all pairs are compared as bytes, pairs below the
-threshold by more than six standard deviations are left out, and the rest are
-verified on their full sets unless already connected.  Tasks return a forest, so
-what leaves them is linear in the nodes; nothing is capped.
+Verification without all pairs.  Equal sets are one class and one node.  First every
+node is compared with the least node of all its buckets; links join most of what
+belongs together.  Then buckets that hold nodes of several components are left,
+those of the same members once; in these the pairs of different components are
+compared.  A bucket that fits one task is compared there; a larger one is cut into
+blocks by set size, component and hash, and the pairs of blocks that may hold links
+are compared in tasks of two blocks each.  In a task the sketches of all pairs are
+compared as bytes, pairs below the threshold by more than six standard deviations
+(less than one linked pair in 1e7) are left out, and the rest are verified on their
+full sets unless already connected.  Tasks return a forest, so what leaves them is
+linear in the nodes; nothing is capped.
 """
 
 from __future__ import annotations
@@ -33,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from linrec.llm.common import forget, materialize, maybe_broadcast, small_enough
+from linrec.llm.common import forget, heavy_from, join_spread, materialize, maybe_broadcast, quoted, small_enough, unused
 from linrec.llm.components import components
 from linrec.llm.textops import NOT_SPACE, buffer_of, mix, seed_of, shingles, slices, trimmed, words
 
@@ -41,8 +43,10 @@ COORDS, BANDS, SHINGLE = 128, 32, 5
 _ROWS = COORDS // BANDS
 _NONE = np.uint64(0xFFFFFFFFFFFFFFFF)
 _SEEDS = np.array([seed_of(i) for i in range(2 * COORDS + BANDS)], np.uint64)
-#: A component is one task up to so many nodes and shingles; larger ones are cut into blocks of these sizes.
+#: A bucket is one task up to so many nodes and shingles; larger ones are cut into blocks of these sizes.
 BLOCK_NODES, BLOCK_SHINGLES = 1024, 1 << 19
+#: Nodes that one task compares with their least bucket mate.
+STAR_NODES = 256
 #: Standard deviations of a sketch estimate below the threshold from which a pair is left out.
 MARGIN = 6.0
 
@@ -129,23 +133,26 @@ def _full_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
-@trimmed
-def _with_digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for whole in batches:
-        for batch in slices(whole, "text"):
-            digests = pa.array([_digest(s) if len(s) else None for s in shingle_sets(batch.column("text"))], pa.binary())
-            yield pa.RecordBatch.from_arrays([*batch.columns, digests], [*batch.schema.names, "__digest"])
+def _with_digest(name: str):
+    @trimmed
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in slices(whole, "text"):
+                digests = pa.array([_digest(s) if len(s) else None for s in shingle_sets(batch.column("text"))], pa.binary())
+                yield pa.RecordBatch.from_arrays([*batch.columns, digests], [*batch.schema.names, name])
+
+    return run
 
 
-def linked_forest(nodes: np.ndarray, sets: list[np.ndarray], small: np.ndarray, side: np.ndarray, percent: int) -> list[tuple[int, int]]:
+def linked_forest(nodes: np.ndarray, sets: list[np.ndarray], small: np.ndarray, side: np.ndarray, percent: int, group: np.ndarray | None = None) -> list[tuple[int, int]]:
     """Links that join all linked nodes of a task: pairs with ``100 * intersection >= percent * union``.
 
     ``side`` is 0 everywhere for a task of one block; else pairs are of a node
-    of side 0 and one of side 1.
+    of side 0 and one of side 1.  Nodes of one ``group`` are connected already.
     """
     n = len(nodes)
     sizes = np.fromiter((len(s) for s in sets), np.int64, n)
-    root = np.arange(n)
+    root = np.arange(n) if group is None else np.unique(group, return_inverse=True)[1]
     two = side.any()
     wanted = percent / 100
     least = (wanted - MARGIN * np.sqrt(wanted * (1 - wanted) / COORDS)) * COORDS
@@ -185,13 +192,13 @@ def _task_links(percent: int):
 
         def links():
             nodes = np.array([h[0] for h in held], np.int64)
-            sets = [np.frombuffer(h[2], np.uint64) for h in held]
-            small = np.frombuffer(b"".join(h[3] for h in held), np.uint8).reshape(-1, COORDS)
-            pairs = linked_forest(nodes, sets, small, np.array([h[1] for h in held]), percent)
+            sets = [np.frombuffer(h[3], np.uint64) for h in held]
+            small = np.frombuffer(b"".join(h[4] for h in held), np.uint8).reshape(-1, COORDS)
+            pairs = linked_forest(nodes, sets, small, np.array([h[1] for h in held]), percent, np.array([h[2] for h in held], np.int64))
             return pa.record_batch({"a": pa.array([p[0] for p in pairs], pa.int64()), "b": pa.array([p[1] for p in pairs], pa.int64())})
 
         for batch in (part for whole in batches for part in slices(whole, "elements")):
-            columns = [batch.column(c).to_pylist() for c in ("task", "node", "side", "elements", "bytes")]
+            columns = [batch.column(c).to_pylist() for c in ("task", "node", "side", "group", "elements", "bytes")]
             for t, *rest in zip(*columns):
                 if t != task and held:
                     if len(held) > 1:
@@ -205,40 +212,62 @@ def _task_links(percent: int):
     return run
 
 
+def _stars(mates: DataFrame) -> DataFrame:
+    """``node, task, side, group``: tasks of a node and at most about ``STAR_NODES`` of those whose least bucket mate it is (``mates``: node, hub)."""
+    sizes = mates.groupBy("hub").agg(F.ceil(F.count("*") / STAR_NODES).cast("int").alias("k"))
+    many = F.broadcast(sizes.where("k > 1"))  # one row for each STAR_NODES nodes at most, and only hubs with more
+    if not small_enough(sizes.where("k > 1")):
+        many = sizes.where("k > 1")
+    chunk = F.pmod(F.xxhash64("node", F.lit(5)), F.coalesce("k", F.lit(1))).cast("int")
+    placed = mates.join(many, "hub", "left").select("node", "hub", F.xxhash64("hub", chunk).alias("task"))
+    heads = placed.select(F.col("hub").alias("node"), "task", F.lit(0).alias("side"), F.col("hub").alias("group")).distinct()
+    return heads.union(placed.select("node", "task", F.lit(1).alias("side"), F.col("node").alias("group")))
+
+
 def _tasks(members: DataFrame) -> DataFrame:
-    """``digest, node, task, side``: the tasks that need a node (``members``: digest, node, n_shingles, component)."""
-    total = members.groupBy("component").agg(F.count("*").alias("n_all"), F.sum("n_shingles").alias("sum_all"))
-    known = members.join(total, "component")
-    fits = (F.col("n_all") <= BLOCK_NODES) & (F.col("sum_all") <= BLOCK_SHINGLES)
-    one = known.where(fits).select("digest", "node", F.xxhash64("component").alias("task"), F.lit(0).alias("side"))
+    """``node, task, side, group``: the tasks that compare the pairs of different components of each bucket (``members``: key, node, n_shingles, component)."""
+    total = members.groupBy("key").agg(F.count("*").alias("n_all"), F.sum("n_shingles").alias("sum_all"))
+    total = total.withColumn("fits", (F.col("n_all") <= BLOCK_NODES) & (F.col("sum_all") <= BLOCK_SHINGLES)).select("key", "fits")
+    large = maybe_broadcast(materialize(total.where(~F.col("fits")).select("key"), "large-buckets"))
+    one = members.join(large, "key", "left_anti").select("node", F.xxhash64("key").alias("task"), F.lit(0).alias("side"), F.col("component").alias("group"))
     # a size class spans a factor of 1.25 at most, so linked sets (0.8 or more) are at most one class apart
-    large = known.where(~fits).withColumn("c", F.floor(F.log("n_shingles") / F.log(F.lit(1.25))).cast("int"))
-    blocks = large.groupBy("component", "c").agg(
-        F.ceil(F.greatest(F.count("*") / BLOCK_NODES, F.sum("n_shingles") / BLOCK_SHINGLES)).cast("int").alias("k")
-    )
-    beside = blocks.select("component", (F.col("c") - 1).alias("c"), F.col("k").alias("k_up"))
-    below = blocks.select("component", (F.col("c") + 1).alias("c"), F.col("k").alias("k_down"))
-    blocks = blocks.join(beside, ["component", "c"], "left").join(below, ["component", "c"], "left").na.fill(0)
-    placed = large.join(blocks, ["component", "c"]).withColumn("i", F.pmod(F.xxhash64("digest", F.lit(7)), F.col("k")).cast("int"))
-
-    def pair(c1, i1, c2, i2, side):
-        return F.struct(F.xxhash64("component", c1, i1, c2, i2).alias("task"), F.lit(side).alias("side"))
-
-    def each(n, f):
-        return F.transform(F.when(n > 0, F.sequence(F.lit(0), n - 1)).otherwise(F.array().cast("array<int>")), f)
-
-    c, i = F.col("c"), F.col("i")
-    own = F.array(pair(c, i, c, i, 0))
-    same_first = F.filter(each(F.col("k"), lambda j: j), lambda j: j > i)
-    same_second = F.filter(each(F.col("k"), lambda j: j), lambda j: j < i)
-    many = F.concat(
-        own,
-        F.transform(same_first, lambda j: pair(c, i, c, j, 0)),
-        F.transform(same_second, lambda j: pair(c, j, c, i, 1)),
-        each(F.col("k_up"), lambda j: pair(c, i, c + 1, j, 0)),
-        each(F.col("k_down"), lambda j: pair(c - 1, j, c, i, 1)),
-    )
-    return one.union(placed.select("digest", "node", F.explode(many).alias("t")).select("digest", "node", "t.task", "t.side"))
+    cut = members.join(large, "key", "left_semi").withColumn("c", F.floor(F.log("n_shingles") / F.log(F.lit(1.25))).cast("int"))
+    weight = F.greatest(F.count("*") / BLOCK_NODES, F.sum("n_shingles") / BLOCK_SHINGLES)
+    # a component that fills half a block has blocks of its own, none of which is compared with another of it
+    own = cut.groupBy("key", "c", "component").agg(weight.alias("w")).where("w >= 0.5").select("key", "c", "component", F.col("component").alias("pure"), F.ceil("w").cast("int").alias("k_own"))
+    parted = cut.join(maybe_broadcast(materialize(own, "pure-blocks")), ["key", "c", "component"], "left")
+    mixed = parted.where("pure is null").groupBy("key", "c").agg(F.ceil(weight).cast("int").alias("k_mixed"))
+    parted = parted.join(maybe_broadcast(materialize(mixed, "mixed-blocks")), ["key", "c"], "left")
+    k = F.coalesce("k_own", "k_mixed")
+    parted = parted.withColumn("block", F.xxhash64("key", "c", "pure", F.pmod(F.xxhash64("node", F.lit(7)), k)))
+    parted = materialize(parted.select("key", "node", "component", "c", "pure", "block"), "parted")
+    blocks = materialize(parted.select("key", "c", "pure", "block").distinct(), "blocks")
+    other = blocks.select("key", F.col("c").alias("c2"), F.col("pure").alias("pure2"), F.col("block").alias("block2"))
+    beside = blocks.join(other, "key").where("c2 = c + 1 or (c2 = c and block < block2)").where("pure is null or pure2 is null or pure <> pure2")
+    pairs = beside.select(F.xxhash64("block", "block2").alias("task"), "block", "block2")
+    sides = pairs.select("task", "block", F.lit(0).alias("side")).union(pairs.select("task", F.col("block2"), F.lit(1)))
+    sides = sides.union(blocks.where("pure is null").select(F.xxhash64("block").alias("task"), "block", F.lit(0).alias("side")))
+    dealt = parted.select("block", "node", "component").join(maybe_broadcast(materialize(sides, "block-pairs")), "block")
+    return one.union(dealt.select("node", "task", "side", F.col("component").alias("group")))
+
+
+def _linked(docs: DataFrame, classes: DataFrame, tasks: DataFrame, percent: int, tag: str) -> DataFrame:
+    """``a, b``: the links that tasks (``node, task, side, group``) find between classes, on sets made anew from the texts."""
+    tasks = materialize(tasks, f"{tag}-tasks")
+    named = materialize(classes.select("node", "digest", "least").join(tasks.select("node").distinct(), "node"), f"{tag}-nodes")
+    ids = maybe_broadcast(named).select(F.col("least").alias("doc_id")).where("doc_id is not null").distinct()
+    if small_enough(named):
+        ids = F.broadcast(ids)
+    wanted = docs.join(ids, "doc_id", "left_semi")
+    if named.where("least is null").limit(1).count():
+        wanted = wanted.unionByName(docs.where("doc_id is null"))
+    sets = wanted.mapInArrow(_full_sets, "digest binary, elements binary, bytes binary").dropDuplicates(["digest"])
+    held = sets.join(named.select("node", "digest"), "digest").select("node", "elements", "bytes")
+    held = materialize(held, f"{tag}-sets")
+    dealt = tasks.join(held, "node")
+    links = materialize(dealt.repartition("task").sortWithinPartitions("task", "side").mapInArrow(_task_links(percent), "a long, b long"), tag)
+    forget(tasks, named, held)
+    return links
 
 
 def near_duplicate_groups(docs: DataFrame, percent: int = 80) -> DataFrame:
@@ -252,10 +281,11 @@ def near_duplicate_groups(docs: DataFrame, percent: int = 80) -> DataFrame:
     blanks has the size 0 and its own id.  Rows that share an id are one document
     and one component; a row without id may link others, and its component's id is
     null only if no row of the component has one.  Shingles are told apart by
-    64-bit hashes, equal sets by 128-bit digests of all of these.
+    64-bit hashes, equal sets by 128-bit digests of all of these.  No rows give no rows.
     """
     if not 80 <= percent <= 100:
         raise ValueError("percent must be from 80 to 100")
+    spark = docs.sparkSession
     docs = docs.select("doc_id", "text")
     sketched = materialize(
         docs.mapInArrow(_sketched, _with(docs.select("doc_id"), n_shingles=T.LongType(), digest=T.BinaryType(), bands=T.ArrayType(T.LongType()))),
@@ -264,52 +294,61 @@ def near_duplicate_groups(docs: DataFrame, percent: int = 80) -> DataFrame:
     classes = materialize(
         sketched.where("digest is not null")
         .groupBy("digest")
-        .agg(F.min("doc_id").cast("long").alias("least"), F.max("n_shingles").alias("n_shingles"), F.first("bands").alias("bands"))
+        .agg(F.min("doc_id").cast("long").alias("least"), F.max("n_shingles").alias("n_shingles"), F.first("bands").alias("bands"), F.count("*").alias("n_rows"))
         .withColumn("node", F.coalesce("least", F.xxhash64("digest"))),
         "classes",
     )
-    keyed = classes.select("node", F.explode("bands").alias("key"))
-    hubs = keyed.groupBy("key").agg(F.min("node").alias("hub"), F.max("node").alias("top")).where("hub <> top").select("key", "hub")
-    ties = keyed.join(hubs, "key").where("node <> hub").select(F.col("node").alias("a"), F.col("hub").alias("b"))
-    near = components(ties, "ties")
-    narrow = classes.select("digest", "least", "n_shingles", "node")
-    members = materialize(narrow.join(near, "node"), "members")
-    forget(near)
-    ids = members.select(F.col("least").alias("doc_id")).distinct()
-    if small_enough(members):
-        ids = F.broadcast(ids)
-    wanted = docs.join(ids.where("doc_id is not null"), "doc_id", "left_semi")
-    if members.where("least is null").limit(1).count():
-        wanted = wanted.unionByName(docs.where("doc_id is null"))
-    sets = wanted.mapInArrow(_full_sets, "digest binary, elements binary, bytes binary")
-    tasks = sets.join(_tasks(members.select("digest", "node", "n_shingles", F.col("component"))), "digest")
-    links = tasks.repartition("task").sortWithinPartitions("task", "side").mapInArrow(_task_links(percent), "a long, b long")
-    found = components(links, "links")
+    n_classes = classes.count()
+    keyed = classes.select("node", "n_shingles", F.explode("bands").alias("key"))
+    hubs = keyed.groupBy("key").agg(F.min("node").alias("hub"), F.count("*").alias("n"), F.sum(F.xxhash64("node", F.lit(3)).cast("decimal(38,0)")).alias("who"))
+    hubs = materialize(hubs.where("n > 1").withColumn("heavy", F.col("n") > heavy_from(spark, n_classes * BANDS)), "buckets")
+    mates = materialize(join_spread(keyed.select("node", "key"), hubs.select("key", "hub", "heavy"), "key", "heavy").where("node <> hub").groupBy("node").agg(F.min("hub").alias("hub")), "mates")
+    links = _linked(docs, classes, _stars(mates), percent, "star-links")
+    near = components(links, "near")
+    # of the buckets with the same members one is looked at
+    once = hubs.join(hubs.groupBy("n", "who").agg(F.min("key").alias("key")).select("key"), "key", "left_semi").select("key", "heavy")
+    inside = join_spread(keyed, once, "key", "heavy").join(near, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    inside = materialize(inside.select("key", "node", "n_shingles", "component"), "bucket-members")
+    most = heavy_from(spark, inside.count())
+    open_ = inside.groupBy("key").agg(F.min("component").alias("a"), F.max("component").alias("b"), F.count("*").alias("n")).where("a <> b")
+    open_ = materialize(open_.select("key", "n", (F.col("n") > most).alias("heavy")), "open-buckets")
+    # a bucket of two whose nodes were compared is settled
+    two = open_.where("n = 2").select("key").join(inside, "key").join(mates, "node").groupBy("key").agg(F.max_by("hub", "node").alias("hub")).select("key", "hub")
+    settled = two.join(inside.select("key", F.col("node").alias("hub")), ["key", "hub"]).select("key").distinct()
+    members = join_spread(inside, open_.join(settled, "key", "left_anti").select("key", "heavy"), "key", "heavy")
+    more = _linked(docs, classes, _tasks(materialize(members, "members")), percent, "bucket-links")
+    forget(mates, hubs, inside, open_, near)
+    found = components(links.union(more), "links")
+    narrow = classes.select("digest", "least", "node", "n_rows")
     joined = narrow.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    least = joined.groupBy("component").agg(F.min("least").alias("component_id"))
-    by_class = materialize(joined.join(least, "component").select("digest", "component_id"), "groups")
-    forget(found, members, classes)
-    out = sketched.select("doc_id", "n_shingles", "digest").join(by_class, "digest", "left")
-    own = F.col("doc_id").cast("long")
-    return out.select("doc_id", "n_shingles", "digest", F.when(F.col("digest").isNull(), own).otherwise(F.col("component_id")).alias("component_id"))
+    least = joined.groupBy("component").agg(F.min("least").alias("component_id"), F.count("*").alias("n"))
+    least = least.withColumn("heavy", F.col("n") > heavy_from(spark, n_classes)).drop("n")
+    heavy = F.col("n_rows") > heavy_from(spark, sketched.count())
+    by_class = materialize(join_spread(joined, least, "component", "heavy").select("digest", "component_id", heavy.alias("heavy")), "groups")
+    forget(found, links, more, classes)
+    rows = sketched.select("doc_id", "n_shingles", "digest")
+    grouped = join_spread(rows.where("digest is not null"), by_class, "digest", "heavy").select("doc_id", "n_shingles", "component_id", "digest")
+    alone = rows.where("digest is null").select("doc_id", "n_shingles", F.col("doc_id").cast("long").alias("component_id"), "digest")
+    return grouped.union(alone)
 
 
 def deduplicate(docs: DataFrame, percent: int = 80) -> DataFrame:
     """The rows of ``docs``, all columns, of which one document of each group stays: the least id.
 
-    Of repeated rows of one id one stays.  Rows without id stay if their group has
-    no row with one.
+    Of repeated rows of one id any one stays.  Rows without id stay if their group has
+    no row with one, all of them.
     """
     groups = materialize(near_duplicate_groups(docs, percent), "dedup")
-    gone = groups.where("doc_id <> component_id").select("doc_id").distinct()
-    kept = docs.join(maybe_broadcast(gone), "doc_id", "left_anti")
+    gone = materialize(groups.where("doc_id <> component_id").select("doc_id").distinct(), "dropped")
+    kept = docs.join(maybe_broadcast(gone), "doc_id", "left_anti").select(*quoted(docs.columns))
     repeated = groups.where("doc_id = component_id").groupBy("doc_id").count().where("count > 1").select("doc_id")
     if groups.where("doc_id is null and component_id is not null").limit(1).count():
-        copies = groups.where("doc_id is null and component_id is not null").select("digest").distinct()
-        schema = _with(kept, __digest=T.BinaryType())
-        loose = kept.where("doc_id is null").mapInArrow(_with_digest, schema).join(copies, F.col("__digest") == F.col("digest"), "left_anti").drop("__digest")
+        name, other = unused(docs.columns, "__digest", "__copy")
+        copies = groups.where("doc_id is null and component_id is not null").select(F.col("digest").alias(other)).distinct()
+        loose = kept.where("doc_id is null").mapInArrow(_with_digest(name), _with(kept, **{name: T.BinaryType()}))
+        loose = loose.join(copies, F.col(name) == F.col(other), "left_anti").select(*quoted(docs.columns))
         kept = kept.where("doc_id is not null").unionByName(loose)
     if not repeated.limit(1).count():
         return kept
-    once = kept.join(repeated, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return kept.join(repeated, "doc_id", "left_anti").unionByName(once)
+    once = kept.join(repeated, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*quoted(docs.columns))
+    return kept.join(repeated, "doc_id", "left_anti").select(*quoted(docs.columns)).unionByName(once)
