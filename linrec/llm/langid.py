@@ -19,8 +19,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from linrec.llm.common import bounded_batches
+from linrec.llm.common import bounded_batches, quoted
 from linrec.llm.textops import mix, slices, trimmed
 
 UNDETERMINED = "und"
@@ -130,15 +131,17 @@ def fit(labelled: DataFrame, buckets: int = BUCKETS, smoothing: float = 0.5) ->
 
     No rows: a model without languages, which answers ``und`` for every text.  A
     text without letters adds to its language's prior only.  ``ValueError`` if
-    the matrix for the languages found would pass ``MODEL_BYTES``.
+    the matrix for the languages found would pass ``MODEL_BYTES``; they are counted
+    before anything is gathered.
     """
     rows = labelled.select("text", "lang").where(F.col("text").isNotNull() & F.col("lang").isNotNull())
+    most = MODEL_BYTES // ((buckets + 1) * 8)
+    if rows.select("lang").distinct().limit(most + 1).count() > most:
+        raise ValueError(f"more than {most} languages of {buckets} buckets do not fit the bound of {MODEL_BYTES} bytes")
     counts = rows.mapInArrow(_counting(buckets), "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     with bounded_batches(labelled.sparkSession):
         found = counts.toArrow().to_pandas()
     langs = sorted(found["lang"].unique())
-    if len(langs) * (buckets + 1) * 8 > MODEL_BYTES:
-        raise ValueError(f"{len(langs)} languages of {buckets} buckets do not fit the bound of {MODEL_BYTES} bytes")
     place = {x: i for i, x in enumerate(langs)}
     grams = np.zeros((len(langs), buckets))
     docs = np.zeros(len(langs))
@@ -178,13 +181,13 @@ def score_texts(texts: list[str | None], model: LanguageModel) -> tuple[list[str
 
 
 def predict(docs: DataFrame, model: LanguageModel, keep: list[str], names: tuple[str, str] = ("lang_pred", "lang_score")) -> DataFrame:
-    """The columns ``keep`` of ``docs`` with the language and its probability, named ``names``; the text is read by the scorer alone unless kept.
+    """The columns ``keep`` of ``docs`` with the language and its probability, named ``names`` (not among ``keep``); the text is read by the scorer alone unless kept.
 
-    Ties go to the first language in ascending order.
+    Ties go to the first language in ascending order; repeated rows stay.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    picked = docs.select(*keep, *([] if "text" in keep else ["text"]))
-    schema = picked.select(*keep).withColumns({names[0]: F.lit(""), names[1]: F.lit(0.0)}).schema
+    picked = docs.select(*quoted(keep), *([] if "text" in keep else ["text"]))
+    schema = T.StructType([*docs.select(*quoted(keep)).schema.fields, T.StructField(names[0], T.StringType()), T.StructField(names[1], T.DoubleType())])
 
     @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -207,6 +210,12 @@ def fit_on_fold(docs: DataFrame, **options) -> LanguageModel:
 
 
 def identify(docs: DataFrame) -> DataFrame:
-    """Language of every document: ``doc_id, held_out, lang_pred, score``."""
+    """Language of every row of ``docs`` (``doc_id, text, lang``): ``doc_id, held_out, lang_pred, score``.
+
+    Learns from rows that are not held out and whose text and language are not null.
+    A null text, an empty one and one without a letter are ``und`` with the score 0, as
+    is every text where there is nothing to learn from.  A null id is not
+    held out and not learnt from; repeated rows stay; no rows give no rows.
+    """
     found = predict(docs.select("doc_id", "text"), fit_on_fold(docs.select("doc_id", "text", "lang")), ["doc_id"])
     return found.select("doc_id", is_held_out().alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
