@@ -3,32 +3,37 @@
 Two generative models over hashed word and word-pair buckets are counted: one of the
 target (documents labelled good), one of the raw corpus (all documents).  A
 document's log importance weight is the sum over its n-grams of the log ratio of
-the two.  Adding Gumbel noise to the weights and taking the largest ``k`` keys draws
-``k`` documents without replacement in proportion to the weights.  As a filter, ``k`` is the
-number of documents whose average n-gram is accepted.
+the two.  Adding Gumbel noise to the log weights and taking the largest ``k`` keys draws
+``k`` documents without replacement in proportion to the weights.
 
-A pair's bucket comes from the difference of its two word hashes, so all
-immediate repetitions of a word, whichever it is, share one bucket.
+How many to draw is given, or follows from the labels: the share of good ones among
+the labelled documents, with three standard errors added so that the sampling of the
+labels costs no good document, times the number of documents.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from linrec.llm.common import bounded_batches, forget, materialize
-from linrec.llm.textops import TOKEN, buffer_of, mix, seed_of, slices, trimmed, words
+from linrec.llm.common import bounded_batches, forget, materialize, quoted, unused
+from linrec.llm.textops import TOKEN, buffer_of, mix, slices, trimmed, words
 
 BUCKETS, SEED = 1 << 14, 23
-#: A document whose average n-gram has this log ratio or more is accepted; weights are averages to the power ``SHARPNESS``.
-ACCEPT, SHARPNESS = -0.2, 200.0
-#: Most labelled documents that the target model is fitted on: the first in the order of a hash of the id.
+#: Added to a bucket's count in each model.
+SMOOTHING = 1.0
+#: Most labelled documents that the target model and the share are fitted on: the first in the order of a hash of the id.
 SAMPLE = 200_000
-_PAIR = seed_of(977)
+#: Standard errors by which the share of good documents is raised.
+ERRORS = 3.0
+_ODD = np.uint64(0x9E3779B97F4A7C15)
 
 
 def features(text: pa.Array, buckets: int) -> tuple[np.ndarray, np.ndarray]:
@@ -44,53 +49,70 @@ def features(text: pa.Array, buckets: int) -> tuple[np.ndarray, np.ndarray]:
     place = np.arange(len(h)) - at[owner]
     out[starts[owner] + place] = (h % np.uint64(buckets)).astype(np.int32)
     if len(h) > 1:
-        two = mix((h[1:] - h[:-1]) ^ _PAIR) % np.uint64(buckets)
+        two = mix(h[:-1] * _ODD + h[1:]) % np.uint64(buckets)
         same = owner[1:] == owner[:-1]
         out[starts[owner[1:]][same] + size[owner[1:]][same] + place[:-1][same]] = two[same].astype(np.int32)
     return np.append(starts, len(out)), out
 
 
+@dataclass
+class Importance:
+    """``ratio``: the log ratio of target and raw model for each bucket; ``share``: of the documents that are worth drawing."""
+
+    ratio: np.ndarray
+    share: float
+
+
 def _counting(buckets: int):
     @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        raw, target = np.zeros(buckets, np.int64), np.zeros(buckets, np.int64)
+        raw, target = np.zeros(buckets + 1, np.int64), np.zeros(buckets + 1, np.int64)
         for whole in batches:
             for batch in slices(whole, "text"):
                 at, b = features(batch.column("text"), buckets)
-                raw += np.bincount(b, minlength=buckets)
-                good = np.repeat(np.asarray(batch.column("good")), np.diff(at))
-                target += np.bincount(b[good], minlength=buckets)
+                raw += np.bincount(b, minlength=buckets + 1)
+                label = np.asarray(batch.column("label"))
+                target += np.bincount(b[np.repeat(label == 1, np.diff(at))], minlength=buckets + 1)
+                # the last place counts documents: labelled ones, good ones
+                raw[buckets] += (label >= 0).sum()
+                target[buckets] += (label == 1).sum()
         at = np.flatnonzero(raw)
         yield pa.record_batch({"bucket": pa.array(at, pa.int32()), "raw": pa.array(raw[at]), "target": pa.array(target[at])})
 
     return run
 
 
-def fit(docs: DataFrame, good_ids: DataFrame, buckets: int = BUCKETS, sample: int = SAMPLE, smoothing: float = 5.0) -> np.ndarray:
-    """The log ratio of target and raw model for each bucket.
+def fit(docs: DataFrame, labels: DataFrame, buckets: int = BUCKETS, sample: int = SAMPLE, smoothing: float = SMOOTHING) -> Importance:
+    """Counts both models and the share of good documents.
 
-    ``docs`` (``doc_id, text``) all count as raw; those whose id is in
-    ``good_ids`` (``doc_id``), of at most ``sample`` ids, count as target too.
-    ``smoothing`` is added to a bucket's count in the target and to the count that
-    the raw model gives it there.
-    Without target documents every ratio is zero.
+    ``docs`` (``doc_id, text``) all count as raw; those labelled good in ``labels``
+    (``doc_id, quality``, 1 for good) count as target too.  At most ``sample`` labelled
+    ids are used; of several labels of one id the highest holds, null ids and
+    null labels are none.  Without good documents every ratio is zero and the share one.
     """
-    chosen = good_ids.where("doc_id is not null").select("doc_id").distinct().orderBy(F.xxhash64(F.lit(SEED), "doc_id"), "doc_id").limit(sample)
-    flagged = docs.select("doc_id", "text").join(F.broadcast(chosen.withColumn("__good", F.lit(True))), "doc_id", "left")
-    rows = flagged.select("text", F.coalesce("__good", F.lit(False)).alias("good")).mapInArrow(_counting(buckets), "bucket int, raw long, target long")
+    known = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.max((F.col("quality") == 1).cast("int")).alias("label"))
+    chosen = known.orderBy(F.xxhash64(F.lit(SEED), "doc_id"), "doc_id").limit(sample)
+    flagged = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id", "left")
+    rows = flagged.select("text", F.coalesce("label", F.lit(-1)).alias("label")).mapInArrow(_counting(buckets), "bucket int, raw long, target long")
     with bounded_batches(docs.sparkSession):
         found = rows.groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).toArrow()  # at most one row a bucket
-    raw, target = np.zeros(buckets), np.zeros(buckets)
+    raw, target = np.zeros(buckets + 1), np.zeros(buckets + 1)
     at = np.asarray(found.column("bucket"))
     raw[at], target[at] = np.asarray(found.column("raw")), np.asarray(found.column("target"))
-    if not target.sum():
-        return np.zeros(buckets)
-    # both models are of equal totals before smoothing, so an n-gram that neither had reason to show says nothing
-    expected = raw * (target.sum() / raw.sum())
-    return np.log(target + smoothing) - np.log(expected + smoothing)
+    labelled, good = raw[-1], target[-1]
+    if not target[:-1].sum():
+        return Importance(np.zeros(buckets), 1.0)
+    share = good / labelled
+    return Importance(log_ratio(raw[:-1], target[:-1], smoothing), min(1.0, share + ERRORS * float(np.sqrt(share * (1 - share) / labelled))))
 
 
-def _weighing(shared, keep: list[str]):
+def log_ratio(raw: np.ndarray, target: np.ndarray, smoothing: float = SMOOTHING) -> np.ndarray:
+    """Log of the probability of each bucket in the target model over that in the raw one, both smoothed."""
+    n = len(raw)
+    return np.log((target + smoothing) / (target.sum() + smoothing * n)) - np.log((raw + smoothing) / (raw.sum() + smoothing * n))
+
+
+def _weighing(shared, keep: list[str], names: list[str]):
     @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ratio = shared.value
@@ -98,18 +120,18 @@ def _weighing(shared, keep: list[str]):
             for batch in slices(whole, "text"):
                 at, b = features(batch.column("text"), len(ratio))
                 weight = np.where(np.diff(at) > 0, np.add.reduceat(np.append(ratio[b], 0.0), at[:-1]), 0.0)
-                yield pa.RecordBatch.from_arrays(
-                    [*(batch.column(c) for c in keep), pa.array(weight), pa.array(np.diff(at), pa.int64())], [*keep, "__log_weight", "__n_grams"]
-                )
+                # rounded, so that a text weighs the same wherever it stands in a batch
+                cols = [pa.array(np.round(weight, 6)), pa.array(np.diff(at), pa.int64())]
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), *cols], [*keep, *names])
 
     return run
 
 
-def weigh(docs: DataFrame, ratio: np.ndarray, keep: list[str]) -> DataFrame:
-    """The columns ``keep`` of ``docs`` with ``__log_weight`` and ``__n_grams`` of ``text``; a null or empty text has none and the weight 0."""
-    picked = docs.select(*keep, *([] if "text" in keep else ["text"]))
-    schema = picked.select(*keep).withColumns({"__log_weight": F.lit(0.0), "__n_grams": F.lit(0).cast("long")}).schema
-    return picked.mapInArrow(_weighing(docs.sparkSession.sparkContext.broadcast(ratio), keep), schema)
+def weigh(docs: DataFrame, ratio: np.ndarray, keep: list[str], names: tuple[str, str] = ("log_weight", "n_grams")) -> DataFrame:
+    """The columns ``keep`` of ``docs`` with the log weight and the number of n-grams of ``text``, named ``names``; a null or empty text has no n-grams and the log weight 0."""
+    picked = docs.select(*quoted(keep), *([] if "text" in keep else ["text"]))
+    schema = T.StructType([*docs.select(*quoted(keep)).schema.fields, T.StructField(names[0], T.DoubleType()), T.StructField(names[1], T.LongType())])
+    return picked.mapInArrow(_weighing(docs.sparkSession.sparkContext.broadcast(ratio), keep, list(names)), schema)
 
 
 def gumbel(doc_id: str = "doc_id", seed: int = SEED) -> Column:
@@ -147,43 +169,38 @@ def kth_largest(keys: DataFrame, k: int, column: str = "key", enough: int = 10_0
         low, high, want, n = low_next, high_next, want - skipped, inner - skipped
 
 
-def mean_ratio() -> Column:
-    """Mean log ratio of an n-gram; 0 for a text without any."""
-    return F.col("__log_weight") / F.greatest(F.col("__n_grams"), F.lit(1))
-
-
-def keyed(weighed: DataFrame, seed: int = SEED, sharpness: float = SHARPNESS) -> DataFrame:
-    """Adds ``score`` and ``key``: the Gumbel key of the weight ``exp(sharpness * score)``."""
-    return weighed.withColumn("score", mean_ratio()).withColumn("key", F.col("score") * sharpness + gumbel(seed=seed))
-
-
-def draw(docs: DataFrame, ratio: np.ndarray, k: int | None = None, seed: int = SEED) -> tuple[DataFrame, float | None]:
-    """(keys of all documents, as a written table; the least key that is drawn).  ``k``: see ``resample``."""
-    keys = materialize(keyed(weigh(docs, ratio, ["doc_id"]), seed), "weights")
+def draw(docs: DataFrame, model: Importance, k: int | None = None, seed: int = SEED) -> tuple[DataFrame, float | None]:
+    """(``doc_id, log_weight, n_grams, gumbel_key`` of all documents, as a written table; the least key that is drawn).  ``k``: see ``resample``."""
+    weighed = weigh(docs, model.ratio, ["doc_id"])
+    keys = materialize(weighed.withColumn("gumbel_key", F.col("log_weight") + gumbel(seed=seed)), "weights")
     if k is None:
-        k = keys.where(F.col("score") >= ACCEPT).count()
-    return keys, kth_largest(keys, k)
+        k = math.ceil(model.share * keys.count())
+    return keys, kth_largest(keys, k, "gumbel_key")
 
 
-def resample(docs: DataFrame, good_ids: DataFrame, k: int | None = None, seed: int = SEED) -> DataFrame:
-    """``doc_id, n_grams, log_weight, score, gumbel_key, selected`` for every row of ``docs`` (``doc_id, text``).
+def resample(docs: DataFrame, labels: DataFrame, k: int | None = None, seed: int = SEED) -> DataFrame:
+    """``doc_id, n_grams, log_weight, gumbel_key, selected`` for every row of ``docs`` (``doc_id, text``).
 
-    Weights are those of a document's average n-gram, so that long documents do
-    not win by their length, sharpened by ``SHARPNESS``.  ``selected`` marks the
-    ``k`` largest keys and those that tie with the last of them; by default ``k``
-    is the number of documents whose score is ``ACCEPT`` or more.  A null or empty
-    text has the score 0.  Repeated rows of an id share its noise.
+    ``labels``: see ``fit``.  ``selected`` marks the ``k`` largest keys and those that
+    tie with the last of them; by default ``k`` is the number of documents times the
+    share of good ones.  A null or empty text has the log weight 0.  Repeated
+    rows of an id share its noise, as do rows without id.  No rows give no rows.
     """
-    keys, cut = draw(docs, fit(docs, good_ids), k, seed)
-    drawn = F.col("key") >= F.lit(cut) if cut is not None else F.lit(False)
-    return keys.select("doc_id", F.col("__n_grams").alias("n_grams"), F.col("__log_weight").alias("log_weight"), "score", F.col("key").alias("gumbel_key"), drawn.alias("selected"))
+    keys, cut = draw(docs, fit(docs, labels), k, seed)
+    drawn = F.col("gumbel_key") >= F.lit(cut) if cut is not None else F.lit(False)
+    return keys.select("doc_id", "n_grams", "log_weight", "gumbel_key", drawn.alias("selected"))
 
 
-def keep_drawn(docs: DataFrame, good_ids: DataFrame, seed: int = SEED) -> DataFrame:
-    """The rows of ``docs``, all columns, that ``resample`` selects; texts are weighed again in place of a join."""
-    ratio = fit(docs, good_ids)
-    keys, cut = draw(docs, ratio, None, seed)
+def keep_drawn(docs: DataFrame, labels: DataFrame, k: int | None = None, seed: int = SEED) -> DataFrame:
+    """The rows of ``docs``, all columns, that ``resample`` selects; texts are weighed again in place of a join.
+
+    Repeated rows of one id and text stay or go together.
+    """
+    model = fit(docs, labels)
+    keys, cut = draw(docs, model, k, seed)
     forget(keys)
     if cut is None:
         return docs.limit(0)
-    return keyed(weigh(docs, ratio, docs.columns), seed).where(F.col("key") >= F.lit(cut)).select(*docs.columns)
+    names = unused(docs.columns, "__log_weight", "__n_grams")
+    weighed = weigh(docs, model.ratio, docs.columns, (names[0], names[1]))
+    return weighed.where(F.col(names[0]) + gumbel(seed=seed) >= F.lit(cut)).select(*quoted(docs.columns))

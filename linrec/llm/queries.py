@@ -101,8 +101,7 @@ def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
-    good = table(spark, sf_dir, "labels").where("quality = 1").select("doc_id")
-    return quality.resample(table(spark, sf_dir, "documents"), good)
+    return quality.resample(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
 def op10_external_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
