@@ -9,38 +9,57 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linrec.llm import decontam, langid, neardup, packing, quality
-from linrec.llm.common import materialize, table
+from linrec.llm.common import materialize, quoted, table, unused
 
 #: A document whose language is less probable than this is rejected, as is one without letters.
 LEAST_LANGUAGE_SCORE = 0.5
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the documents whose language is found; the model learns from the labelled documents of the training folds."""
+    """Keeps the documents whose language is found; the model learns from the labelled documents of the training folds.
+
+    Documents without text or without a letter go, as do all where no document says
+    its language; repeated rows, null ids and further columns stay as they are.
+    """
+    names = unused(docs.columns, "__lang", "__lang_score")
     model = langid.fit_on_fold(docs.select("doc_id", "text", "lang"))
-    found = langid.predict(docs, model, docs.columns, ("__lang", "__lang_score"))
-    ok = (F.col("__lang") != langid.UNDETERMINED) & (F.col("__lang_score") >= LEAST_LANGUAGE_SCORE)
-    return found.where(ok).select(*docs.columns)
+    found = langid.predict(docs, model, docs.columns, (names[0], names[1]))
+    ok = (F.col(names[0]) != langid.UNDETERMINED) & (F.col(names[1]) >= LEAST_LANGUAGE_SCORE)
+    return found.where(ok).select(*quoted(docs.columns))
 
 
 def classify_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the documents that importance resampling towards those labelled good draws."""
-    good = table(spark, sf_dir, "labels").where("quality = 1").select("doc_id")
-    return quality.keep_drawn(docs, good)
+    """Keeps the documents that importance resampling towards those labelled good draws.
+
+    Null and empty texts have the weight 0; rows of one id and text stay or go
+    together; without good labels all documents stay.
+    """
+    return quality.keep_drawn(docs, table(spark, sf_dir, "labels"))
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one document, that of the least id, of each group of near-duplicates."""
+    """Keeps one document, that of the least id, of each group of near-duplicates.
+
+    Null and empty texts are in no group and stay; of repeated rows of an id one
+    stays; rows without id stay unless a copy has one.
+    """
     return neardup.deduplicate(docs, percent=80)
 
 
 def drop_benchmark_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops the documents that hold a copy of a benchmark item."""
+    """Drops the documents that hold a copy of a benchmark item.
+
+    Null and empty texts and items hold none; repeated rows go together, and a null
+    id goes by its text.
+    """
     return decontam.decontaminate(docs, table(spark, sf_dir, "benchmark"))
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Packs all remaining documents into sequences of 4096 tokens; a row a piece, as ``op8_best_fit_packing``."""
+    """Packs all remaining documents into sequences of 4096 tokens; a row a piece, as ``op8_best_fit_packing``.
+
+    A null or empty text is its end id alone; each repeated row is packed.
+    """
     pieces = packing.cut_pieces(docs, _tokenizer_assets.path("word_bpe_49k.json"), end_id=1, digests=True)
     return packing.pack(materialize(pieces, "pieces"))
 
