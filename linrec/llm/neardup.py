@@ -13,15 +13,16 @@ bucket with probability below 1e-7 (0.8) or 1e-10 (0.85).
 
 Verification without all pairs.  Equal sets are one class and one node.  First every
 node is compared with the least node of all its buckets; links join most of what
-belongs together.  Then buckets that hold nodes of several components are left,
-those of the same members once; in these the pairs of different components are
-compared.  A bucket that fits one task is compared there; a larger one is cut into
-blocks by set size, component and hash, and the pairs of blocks that may hold links
-are compared in tasks of two blocks each.  In a task the sketches of all pairs are
-compared as bytes, pairs below the threshold by more than six standard deviations
-(less than one linked pair in 1e7) are left out, and the rest are verified on their
-full sets unless already connected.  Tasks return a forest, so what leaves them is
-linear in the nodes; nothing is capped.
+belongs together.  What is left are pairs of different components in a bucket.
+Nodes of small components are compared bucket by bucket, buckets of the same
+members once; a component of ``LARGE`` nodes or more is compared, once and not
+bucket by bucket, with the other nodes and large components that share a bucket with
+it.  Whatever does not fit a task is cut into blocks by set size or hash, and pairs of
+blocks that may hold links are compared in tasks of two blocks each.  In a task the
+sketches of all pairs are compared as bytes, pairs below the threshold by more than six
+standard deviations (less than one linked pair in 1e7) are left out, and the rest
+are verified on their full sets unless already connected.  Tasks return a forest, so
+what leaves them is linear in the nodes; nothing is capped.
 """
 
 from __future__ import annotations
@@ -31,7 +32,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -44,9 +45,9 @@ _ROWS = COORDS // BANDS
 _NONE = np.uint64(0xFFFFFFFFFFFFFFFF)
 _SEEDS = np.array([seed_of(i) for i in range(2 * COORDS + BANDS)], np.uint64)
 #: A bucket is one task up to so many nodes and shingles; larger ones are cut into blocks of these sizes.
-BLOCK_NODES, BLOCK_SHINGLES = 1024, 1 << 19
-#: Nodes that one task compares with their least bucket mate.
-STAR_NODES = 256
+BLOCK_NODES, BLOCK_SHINGLES = 512, 1 << 18
+#: A component of so many nodes is compared as one.
+LARGE = 256
 #: Standard deviations of a sketch estimate below the threshold from which a pair is left out.
 MARGIN = 6.0
 
@@ -212,45 +213,73 @@ def _task_links(percent: int):
     return run
 
 
+def _blocks() -> Column:
+    """How many blocks a group of nodes (a row each, with ``n_shingles``) is cut into."""
+    return F.ceil(F.greatest(F.count("*") / BLOCK_NODES, F.sum("n_shingles") / BLOCK_SHINGLES)).cast("int")
+
+
+def _dealt(name: str, blocks: Column) -> Column:
+    return F.pmod(F.xxhash64(name, F.lit(7)), blocks).cast("int")
+
+
+def _up_to(n: Column) -> Column:
+    return F.sequence(F.lit(0), n - 1)
+
+
 def _stars(mates: DataFrame) -> DataFrame:
-    """``node, task, side, group``: tasks of a node and at most about ``STAR_NODES`` of those whose least bucket mate it is (``mates``: node, hub)."""
-    sizes = mates.groupBy("hub").agg(F.ceil(F.count("*") / STAR_NODES).cast("int").alias("k"))
-    many = F.broadcast(sizes.where("k > 1"))  # one row for each STAR_NODES nodes at most, and only hubs with more
-    if not small_enough(sizes.where("k > 1")):
-        many = sizes.where("k > 1")
-    chunk = F.pmod(F.xxhash64("node", F.lit(5)), F.coalesce("k", F.lit(1))).cast("int")
-    placed = mates.join(many, "hub", "left").select("node", "hub", F.xxhash64("hub", chunk).alias("task"))
+    """``node, task, side, group``: tasks of a node and a block of those whose least bucket mate it is (``mates``: node, n_shingles, hub)."""
+    sizes = mates.groupBy("hub").agg(_blocks().alias("k")).where("k > 1")
+    placed = mates.join(maybe_broadcast(materialize(sizes, "star-blocks")), "hub", "left")
+    placed = placed.select("node", "hub", F.xxhash64("hub", _dealt("node", F.coalesce("k", F.lit(1)))).alias("task"))
     heads = placed.select(F.col("hub").alias("node"), "task", F.lit(0).alias("side"), F.col("hub").alias("group")).distinct()
     return heads.union(placed.select("node", "task", F.lit(1).alias("side"), F.col("node").alias("group")))
 
 
-def _tasks(members: DataFrame) -> DataFrame:
+def _bucket_tasks(members: DataFrame) -> DataFrame:
     """``node, task, side, group``: the tasks that compare the pairs of different components of each bucket (``members``: key, node, n_shingles, component)."""
-    total = members.groupBy("key").agg(F.count("*").alias("n_all"), F.sum("n_shingles").alias("sum_all"))
-    total = total.withColumn("fits", (F.col("n_all") <= BLOCK_NODES) & (F.col("sum_all") <= BLOCK_SHINGLES)).select("key", "fits")
-    large = maybe_broadcast(materialize(total.where(~F.col("fits")).select("key"), "large-buckets"))
+    large = members.groupBy("key").agg(_blocks().alias("k")).where("k > 1").select("key")
+    large = maybe_broadcast(materialize(large, "large-buckets"))
     one = members.join(large, "key", "left_anti").select("node", F.xxhash64("key").alias("task"), F.lit(0).alias("side"), F.col("component").alias("group"))
     # a size class spans a factor of 1.25 at most, so linked sets (0.8 or more) are at most one class apart
     cut = members.join(large, "key", "left_semi").withColumn("c", F.floor(F.log("n_shingles") / F.log(F.lit(1.25))).cast("int"))
-    weight = F.greatest(F.count("*") / BLOCK_NODES, F.sum("n_shingles") / BLOCK_SHINGLES)
-    # a component that fills half a block has blocks of its own, none of which is compared with another of it
-    own = cut.groupBy("key", "c", "component").agg(weight.alias("w")).where("w >= 0.5").select("key", "c", "component", F.col("component").alias("pure"), F.ceil("w").cast("int").alias("k_own"))
-    parted = cut.join(maybe_broadcast(materialize(own, "pure-blocks")), ["key", "c", "component"], "left")
-    mixed = parted.where("pure is null").groupBy("key", "c").agg(F.ceil(weight).cast("int").alias("k_mixed"))
-    parted = parted.join(maybe_broadcast(materialize(mixed, "mixed-blocks")), ["key", "c"], "left")
-    k = F.coalesce("k_own", "k_mixed")
-    parted = parted.withColumn("block", F.xxhash64("key", "c", "pure", F.pmod(F.xxhash64("node", F.lit(7)), k)))
-    parted = materialize(parted.select("key", "node", "component", "c", "pure", "block"), "parted")
-    blocks = materialize(parted.select("key", "c", "pure", "block").distinct(), "blocks")
-    other = blocks.select("key", F.col("c").alias("c2"), F.col("pure").alias("pure2"), F.col("block").alias("block2"))
-    beside = blocks.join(other, "key").where("c2 = c + 1 or (c2 = c and block < block2)").where("pure is null or pure2 is null or pure <> pure2")
-    pairs = beside.select(F.xxhash64("block", "block2").alias("task"), "block", "block2")
-    sides = pairs.select("task", "block", F.lit(0).alias("side")).union(pairs.select("task", F.col("block2"), F.lit(1)))
-    sides = sides.union(blocks.where("pure is null").select(F.xxhash64("block").alias("task"), "block", F.lit(0).alias("side")))
-    dealt = parted.select("block", "node", "component").join(maybe_broadcast(materialize(sides, "block-pairs")), "block")
+    counts = maybe_broadcast(materialize(cut.groupBy("key", "c").agg(_blocks().alias("k")), "class-blocks"))
+    parted = cut.join(counts, ["key", "c"]).withColumn("i", _dealt("node", F.col("k"))).select("key", "node", "component", "c", "i")
+    parted = materialize(parted, "parted")
+    blocks = materialize(parted.select("key", "c", "i").distinct(), "blocks")
+    other = blocks.select("key", F.col("c").alias("c2"), F.col("i").alias("i2"))
+    pairs = blocks.join(other, "key").where("c2 = c + 1 or (c2 = c and i <= i2)")
+    pairs = pairs.withColumn("task", F.xxhash64("key", "c", "i", "c2", "i2"))
+    sides = pairs.select("task", "key", "c", "i", F.lit(0).alias("side"))
+    sides = sides.union(pairs.where("c <> c2 or i <> i2").select("task", "key", F.col("c2"), F.col("i2"), F.lit(1)))
+    dealt = parted.join(maybe_broadcast(materialize(sides, "block-pairs")), ["key", "c", "i"])
     return one.union(dealt.select("node", "task", "side", F.col("component").alias("group")))
 
 
+def _large_tasks(large: DataFrame, beside: DataFrame, touching: DataFrame) -> DataFrame:
+    """``node, task, side, group``: the tasks that compare large components with other nodes and with each other.
+
+    ``large``: node, n_shingles, component; ``beside``: nodes (node, n_shingles, group)
+    that share a bucket with a large ``component``; ``touching``: pairs ``a < b`` of
+    large components.
+    """
+    own = maybe_broadcast(materialize(large.groupBy("component").agg(_blocks().alias("k")), "large-blocks"))
+    near = maybe_broadcast(materialize(beside.groupBy("component").agg(_blocks().alias("j")), "beside-blocks"))
+    placed = large.join(own, "component").select("node", "component", _dealt("node", F.col("k")).alias("i"), "k")
+    task = F.xxhash64("component", "i", "j_")
+    core = placed.join(near, "component").select("node", "component", "i", F.explode(_up_to(F.col("j"))).alias("j_"))
+    ring = beside.join(near, "component").join(own, "component")
+    ring = ring.select("node", "group", "component", _dealt("node", F.col("j")).alias("j_"), F.explode(_up_to(F.col("k"))).alias("i"))
+    out = core.select("node", task.alias("task"), F.lit(0).alias("side"), F.col("component").alias("group"))
+    out = out.union(ring.select("node", task.alias("task"), F.lit(1).alias("side"), "group"))
+    sizes = own.select("component", "k")
+    pairs = touching.join(sizes.select(F.col("component").alias("a"), F.col("k").alias("ka")), "a").join(sizes.select(F.col("component").alias("b"), F.col("k").alias("kb")), "b")
+    pairs = maybe_broadcast(materialize(pairs.select("a", "b", "ka", "kb"), "touching"))
+    for mine, other, side in (("a", "b", 0), ("b", "a", 1)):
+        ends = placed.join(pairs, F.col("component") == F.col(mine)).select("node", "component", "a", "b", F.col("i").alias(f"i{mine}"), F.explode(_up_to(F.col(f"k{other}"))).alias(f"i{other}"))
+        out = out.union(ends.select("node", F.xxhash64("a", "ia", "b", "ib").alias("task"), F.lit(side).alias("side"), F.col("component").alias("group")))
+    return out
+
+
 def _linked(docs: DataFrame, classes: DataFrame, tasks: DataFrame, percent: int, tag: str) -> DataFrame:
     """``a, b``: the links that tasks (``node, task, side, group``) find between classes, on sets made anew from the texts."""
     tasks = materialize(tasks, f"{tag}-tasks")
@@ -302,21 +331,34 @@ def near_duplicate_groups(docs: DataFrame, percent: int = 80) -> DataFrame:
     keyed = classes.select("node", "n_shingles", F.explode("bands").alias("key"))
     hubs = keyed.groupBy("key").agg(F.min("node").alias("hub"), F.count("*").alias("n"), F.sum(F.xxhash64("node", F.lit(3)).cast("decimal(38,0)")).alias("who"))
     hubs = materialize(hubs.where("n > 1").withColumn("heavy", F.col("n") > heavy_from(spark, n_classes * BANDS)), "buckets")
-    mates = materialize(join_spread(keyed.select("node", "key"), hubs.select("key", "hub", "heavy"), "key", "heavy").where("node <> hub").groupBy("node").agg(F.min("hub").alias("hub")), "mates")
+    mates = join_spread(keyed, hubs.select("key", "hub", "heavy"), "key", "heavy").where("node <> hub")
+    mates = materialize(mates.groupBy("node", "n_shingles").agg(F.min("hub").alias("hub")), "mates")
     links = _linked(docs, classes, _stars(mates), percent, "star-links")
     near = components(links, "near")
     # of the buckets with the same members one is looked at
     once = hubs.join(hubs.groupBy("n", "who").agg(F.min("key").alias("key")).select("key"), "key", "left_semi").select("key", "heavy")
+    sizes = maybe_broadcast(materialize(near.groupBy("component").count().where(F.col("count") >= LARGE).select("component"), "large"))
     inside = join_spread(keyed, once, "key", "heavy").join(near, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    inside = materialize(inside.select("key", "node", "n_shingles", "component"), "bucket-members")
+    inside = inside.join(sizes.withColumn("large", F.lit(True)), "component", "left")
+    inside = materialize(inside.select("key", "node", "n_shingles", "component", F.coalesce("large", F.lit(False)).alias("large")), "bucket-members")
     most = heavy_from(spark, inside.count())
-    open_ = inside.groupBy("key").agg(F.min("component").alias("a"), F.max("component").alias("b"), F.count("*").alias("n")).where("a <> b")
+    small = inside.where(~F.col("large")).drop("large")
+    open_ = small.groupBy("key").agg(F.min("component").alias("a"), F.max("component").alias("b"), F.count("*").alias("n")).where("a <> b")
     open_ = materialize(open_.select("key", "n", (F.col("n") > most).alias("heavy")), "open-buckets")
     # a bucket of two whose nodes were compared is settled
-    two = open_.where("n = 2").select("key").join(inside, "key").join(mates, "node").groupBy("key").agg(F.max_by("hub", "node").alias("hub")).select("key", "hub")
-    settled = two.join(inside.select("key", F.col("node").alias("hub")), ["key", "hub"]).select("key").distinct()
-    members = join_spread(inside, open_.join(settled, "key", "left_anti").select("key", "heavy"), "key", "heavy")
-    more = _linked(docs, classes, _tasks(materialize(members, "members")), percent, "bucket-links")
+    two = open_.where("n = 2").select("key").join(small, "key").join(mates.select("node", "hub"), "node").groupBy("key").agg(F.max_by("hub", "node").alias("hub"))
+    settled = two.join(small.select("key", F.col("node").alias("hub")), ["key", "hub"]).select("key").distinct()
+    members = join_spread(small, open_.join(settled, "key", "left_anti").select("key", "heavy"), "key", "heavy")
+    tasks = _bucket_tasks(materialize(members, "members"))
+    if sizes.limit(1).count():
+        held = inside.where("large").groupBy("key", "component").count()
+        held = held.select("key", F.col("component").alias("large_one"), (F.sum("count").over(Window.partitionBy("key")) > most).alias("heavy"))
+        held = materialize(held, "large-in-buckets")
+        beside = join_spread(small, held, "key", "heavy").select("node", "n_shingles", F.col("component").alias("group"), F.col("large_one").alias("component")).distinct()
+        there = held.select("key", F.col("large_one").alias("a")).join(held.select("key", F.col("large_one").alias("b")), "key").where("a < b").select("a", "b").distinct()
+        core = classes.select("node", "n_shingles").join(near.join(sizes, "component", "left_semi"), "node")
+        tasks = tasks.union(_large_tasks(core.select("node", "n_shingles", "component"), materialize(beside, "beside"), there))
+    more = _linked(docs, classes, tasks, percent, "bucket-links")
     forget(mates, hubs, inside, open_, near)
     found = components(links.union(more), "links")
     narrow = classes.select("digest", "least", "node", "n_rows")
