@@ -1,11 +1,11 @@
 """Exact top-k by inner product: ball trees, branch and bound, a shared k-th score.
 
-Candidates are dealt into shards that fit a task; each task builds a ball tree over
-its shard and searches it for a block of queries.  No inner product in a ball
-exceeds that with its centre plus the query's norm times the radius; nodes are
-opened in the order of this bound until the best bound is below the k-th score.
-One shard is searched first; the k-th scores that it gives are where the search of
-all others starts, so most of their nodes are never opened.
+Candidates are dealt into shards that fit a task; a task builds one ball tree over
+its shard and streams the queries through it.  No inner product in a ball exceeds that
+with its centre plus the query's norm times the radius; nodes are opened in the order
+of this bound until the best bound is below the k-th score.  Shards are searched in
+waves, each some times larger than all before it; a query's k-th score over the waves so
+far is where its search of the next ones starts, so fewer and fewer nodes are opened.
 """
 
 from __future__ import annotations
@@ -18,13 +18,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from linrec.llm.common import materialize
+from linrec.llm.common import forget, materialize
+from linrec.llm.textops import trimmed
 
-SHARD_ROWS, BLOCK_QUERIES, LEAF = 16_384, 1024, 128
+SHARD_ROWS, LEAF = 32_768, 128
+#: How many times as many shards as all before it a wave has.
+GROWTH = 4
 _LARGE = float(1 << 62)
 
 
 def _quantized(scale: float):
+    @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ids, out, dims = [], [], []
@@ -116,46 +120,60 @@ _FOUND = "qkey long, query_id long, vec_id long, score long"
 
 
 def _searching(k: int):
-    def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        rows = []
-        if len(left) and len(right):
-            dim = left.column("dim")[0].as_py()
-            points = np.frombuffer(b"".join(right.column("vector").to_pylist()), np.int64).reshape(len(right), dim)
-            tree = BallTree(points, np.asarray(right.column("vec_id")))
-            for key, q, v, floor in zip(*(left.column(c).to_pylist() for c in ("qkey", "query_id", "vector", "floor"))):
-                rows += [(key, q, i, s) for s, i in tree.search(np.frombuffer(v, np.int64), q, k, floor)]
-        cols = list(zip(*rows)) or [[]] * 4
-        return pa.table({c: pa.array(v, pa.int64()) for c, v in zip(("qkey", "query_id", "vec_id", "score"), cols)})
+    """Rows ``shard, dim, side, qkey, id, vector, floor``, sorted by the first three: a shard's candidates (side 0), then its queries."""
+
+    @trimmed
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, ids, vectors, tree = None, [], [], None
+        for batch in batches:
+            rows = []
+            for shard, dim, side, key, i, vector, floor in zip(*(c.to_pylist() for c in batch.columns)):
+                if (shard, dim) != now:
+                    now, ids, vectors, tree = (shard, dim), [], [], None
+                if side == 0:
+                    ids.append(i)
+                    vectors.append(vector)
+                    continue
+                if tree is None and ids:
+                    tree = BallTree(np.frombuffer(b"".join(vectors), np.int64).reshape(len(ids), dim), np.array(ids, np.int64))
+                    vectors = []
+                if tree is not None:
+                    rows += [(key, i, other, score) for score, other in tree.search(np.frombuffer(vector, np.int64), i, k, floor)]
+            cols = list(zip(*rows)) or [[]] * 4
+            yield pa.record_batch({c: pa.array(v, pa.int64()) for c, v in zip(("qkey", "query_id", "vec_id", "score"), cols)})
 
     return run
 
 
-def top_k(vectors: DataFrame, is_query, k: int = 5, scale: float = 256.0, shard_rows: int = SHARD_ROWS, block_queries: int = BLOCK_QUERIES) -> DataFrame:
+def top_k(vectors: DataFrame, is_query, k: int = 5, scale: float = 256.0, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """``query_id, rank, vec_id, score``: the ``k`` best rows for every row of ``vectors`` (``vec_id, embedding``) where ``is_query`` holds.
 
     Components count as ``floor(scale * x)`` in double precision, scores are exact
     integers (held within 64 bits), ties go to the smaller id.  Candidates are all
     rows with another id and as many components.  Rows with a null id, a null
     vector or one with null or non-finite components take no part; repeated
-    candidates each count, repeated queries once.
+    candidates each count, repeated queries once.  No rows give no rows.
     """
     ready = materialize(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").mapInArrow(_quantized(scale), "vec_id long, dim int, vector binary"), "vectors")
-    asked = ready.where(is_query).select(F.col("vec_id").alias("query_id"), "dim", "vector").distinct().withColumn("qkey", F.xxhash64("query_id", "vector"))
+    asked = ready.where(is_query).select(F.col("vec_id").alias("id"), "dim", "vector").distinct().withColumn("qkey", F.xxhash64("id", "vector"))
     asked = materialize(asked, "queries")
-    shards, blocks = max(1, -(-ready.count() // shard_rows)), max(1, -(-asked.count() // block_queries))
-    asked = asked.withColumn("block", F.pmod(F.xxhash64("qkey"), F.lit(blocks)))
-    spread = ready.withColumn("shard", F.pmod(F.xxhash64(F.monotonically_increasing_id(), "vec_id"), F.lit(shards)))
-    spread = spread.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
-
-    def wave(first: int, last: int, questions: DataFrame) -> DataFrame:
-        q = questions.withColumn("shard", F.explode(F.sequence(F.lit(first).cast("long"), F.lit(last).cast("long")))).groupBy("dim", "block", "shard")
-        c = spread.where(F.col("shard").between(first, last)).groupBy("dim", "block", "shard")
-        return q.cogroup(c).applyInArrow(_searching(k), _FOUND)
-
-    found = materialize(wave(0, 0, asked.withColumn("floor", F.lit(None).cast("long"))), "first-shard")
-    if shards > 1:
-        floors = found.groupBy("qkey").agg(F.count("*").alias("n"), F.min("score").alias("low")).where(F.col("n") == k)
-        later = asked.join(floors.select("qkey", F.col("low").alias("floor")), "qkey", "left")
-        found = found.union(wave(1, shards - 1, later))
+    shards = max(1, -(-ready.count() // shard_rows))
+    spread = materialize(ready.withColumn("shard", F.pmod(F.xxhash64(F.monotonically_increasing_id(), "vec_id"), F.lit(shards)).cast("int")), "shards")
     order = Window.partitionBy("qkey").orderBy(F.desc("score"), "vec_id")
-    return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    best, first = None, 0
+    while first < shards:
+        last = min(shards, max(1, first * GROWTH)) - 1 if first else 0
+        questions = asked.withColumn("floor", F.lit(None).cast("long"))
+        if best is not None:
+            floors = best.groupBy("qkey").agg(F.count("*").alias("n"), F.min("score").alias("floor")).where(F.col("n") == k)
+            questions = asked.join(floors.select("qkey", "floor"), "qkey", "left")
+        q = questions.withColumn("shard", F.explode(F.sequence(F.lit(first), F.lit(last)))).select("shard", "dim", F.lit(1).alias("side"), "qkey", "id", "vector", "floor")
+        none = F.lit(None).cast("long")
+        c = spread.where(F.col("shard").between(first, last)).select("shard", "dim", F.lit(0).alias("side"), none.alias("qkey"), F.col("vec_id").alias("id"), "vector", none.alias("floor"))
+        both = c.union(q).repartitionById(last - first + 1, F.col("shard") - first).sortWithinPartitions("shard", "dim", "side")
+        found = both.mapInArrow(_searching(k), _FOUND)
+        before, found = best, found if best is None else found.union(best)
+        best = materialize(found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).drop("rank"), "best")
+        forget(before)
+        first = last + 1
+    return best.withColumn("rank", F.row_number().over(order)).select("query_id", "rank", "vec_id", "score")
