@@ -7,7 +7,7 @@ import contextlib
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Most rows of a narrow table (a key or two longs a row) that is broadcast; more rows are joined by a shuffle.
@@ -111,6 +111,27 @@ def small_enough(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
     return df.count() <= rows
 
 
+def running_totals(df: DataFrame, key: str, value: str, total: str, step: int = 4096) -> DataFrame:
+    """``df`` (one row a ``key``, integers from 0) with ``total``: the sum of ``value`` over the smaller keys.
+
+    Keys are summed by runs of ``step``, so that only one row a run passes through one task.
+    """
+    run, before = unused(df.columns, "__run", "__before")
+    cut = df.withColumn(run, F.floor(F.col(key) / step).cast("long"))
+    earlier = Window.orderBy(run).rowsBetween(Window.unboundedPreceding, -1)
+    runs = cut.groupBy(run).agg(F.sum(value).alias(before)).withColumn(before, F.coalesce(F.sum(before).over(earlier), F.lit(0)))
+    inside = Window.partitionBy(run).orderBy(key).rowsBetween(Window.unboundedPreceding, -1)
+    summed = cut.withColumn(total, F.coalesce(F.sum(value).over(inside), F.lit(0)))
+    return summed.join(runs, run).withColumn(total, (F.col(total) + F.col(before)).cast("long")).drop(run, before)
+
+
+def tasks_for(df: DataFrame, bytes_each: int) -> list[int]:
+    """The number of partitions of about ``bytes_each`` that ``df`` needs by the planner's estimate, as arguments for a repartition; none where the session's own number, which Spark may lower at runtime, is enough."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    need = -(-size // bytes_each)
+    return [] if size >> 60 or need <= int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) else [need]
+
+
 def join_spread(left: DataFrame, right: DataFrame, key: str, heavy: str) -> DataFrame:
     """The inner join of ``left`` with ``right``, which has one row a ``key`` and marks the keys with many rows in ``left`` by its boolean column ``heavy``.
 
