@@ -1,7 +1,7 @@
 """License scans: base phrases, and an exact set-similarity join of text blocks with license templates.
 
-Only DataFrame expressions are used.  A block is a line, or a window over a line
-break of as many words as the template has, for notices that are wrapped; its
+Only DataFrame expressions are used.  A block is a line, or a window of as many words
+as the template has, wherever lines break; its
 tokens and a template's are ordered by how many documents hold them, rare ones first.  A
 template of ``m`` distinct tokens is met by a block that holds at least
 ``a = ceil(threshold * m)`` of them.  Then one of the template's first ``m - a + 1``
@@ -41,7 +41,7 @@ TEMPLATES = [
     ("mpl", "This Source Code Form is subject to the terms of the Mozilla Public License"),
 ]
 THRESHOLD_PERCENT = 80
-#: Words that tell a license from its kin: a strict match needs those of the label that its template holds.
+#: Words that tell a license from its kin: a match needs those of the label that its template holds.
 NAMES = {"gpl": {"gnu", "program"}, "lgpl": {"lesser"}, "apache": {"apache"}, "mit": {"mit"}, "cc-by": {"attribution"}, "cc-by-nc": {"nc"}, "cc-by-sa": {"sa"}, "mpl": {"mozilla"}}
 _SEPARATORS = "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
 
@@ -87,7 +87,6 @@ def scan(
     templates: list[tuple[str, str]] = TEMPLATES,
     phrases: list[tuple[str, str]] = PHRASES,
     percent: int = THRESHOLD_PERCENT,
-    strict: bool = True,
 ) -> DataFrame:
     """``doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score, matches`` for every row of ``docs`` (``doc_id``, ``text``).
 
@@ -98,9 +97,8 @@ def scan(
     counts as empty; repeated rows stay apart; labels without any are empty
     strings, the places null.
 
-    If ``strict``, a block must hold the template's ``NAMES``, a line of more than
-    twice the template's words is no block, and windows may lie within a line.
-    Otherwise lines of any length count whole and any words make up the share.
+    A block is a line of at most twice the template's words, or any window of as many
+    words as the template has; it must hold the template's ``NAMES``.
     """
     sets = [(label, words) for label, text in templates if (words := template_words(text))]
     vocabulary = sorted({w for _, words in sets for w in words})
@@ -141,9 +139,8 @@ def scan(
 
     led = F.arrays_overlap("words", _texts(leads)) if leads else F.lit(False)
     base = base.withColumn("parts", F.when(led, F.transform(F.split("low", "\n"), words_of)))
-    base = base.withColumn("line_of", F.when(F.size("parts") > (0 if strict else 1), F.flatten(F.transform("parts", lambda x, n: F.array_repeat(n, F.size(x))))))
-    broken = F.size("parts") > (0 if strict else 1)
-    blocks = F.when(broken, F.concat(lines, F.transform(spots, around))).when(F.size("parts") == 1, lines).otherwise(blank) if leads else blank
+    base = base.withColumn("line_of", F.when(F.size("parts") > 0, F.flatten(F.transform("parts", lambda x, n: F.array_repeat(n, F.size(x))))))
+    blocks = F.when(F.size("parts") > 0, F.concat(lines, F.transform(spots, around))).otherwise(blank) if leads else blank
     base = base.select(
         F.monotonically_increasing_id().alias("row"),
         "doc_id",
@@ -164,7 +161,7 @@ def scan(
     front = F.when(F.size("held") < least, none).when(F.col("at").isNull(), F.slice("held", 1, F.size("held") - least + 1)).otherwise(F.array(F.get("ranks", F.col("at"))))
     probes = blocks.select(*keys, "lines", "at", "ranks", "held", F.posexplode_outer(front).alias("j", "r"))
     heads = heads.withColumn("r", F.array_position(_texts(by_rank), F.col("token")).cast("int")).drop("token") if by_rank else heads.withColumn("r", F.lit(0)).drop("token")
-    named = [NAMES.get(label, set()) & set(words) if strict else set() for label, words in sets]
+    named = [NAMES.get(label, set()) & set(words) for label, words in sets]
     full = spark.createDataFrame(
         [(t, label, [rank[w] + 1 for w in o], [rank[w] + 1 for w in sorted(k)]) for t, ((label, _), o, k) in enumerate(zip(sets, ordered, named))],
         "template int, label string, tokens array<int>, names array<int>",
@@ -176,8 +173,8 @@ def scan(
     # of the windows that hold the lead word the fullest, then the first
     window = lambda c, s: F.slice(c, s + 1, F.col("spread"))
     holds = lambda block: F.size(F.array_except("names", block)) == 0
-    fits = (lambda s: holds(window("ranks", s))) if strict else (lambda s: F.get("lines", s) < F.element_at(window("lines", s), -1))
-    short = (F.size("ranks") <= 2 * F.col("spread")) & holds(F.col("held")) if strict else F.lit(True)
+    fits = lambda s: holds(window("ranks", s))
+    short = (F.size("ranks") <= 2 * F.col("spread")) & holds(F.col("held"))
     starts = F.filter(F.sequence(F.greatest(F.lit(0), F.col("at") - F.col("spread") + 1), F.col("at")), fits)
     fullest = F.array_max(F.transform(starts, lambda s: F.struct(F.size(F.array_intersect(window("ranks", s), F.col("tokens"))).alias("shared"), (-s).alias("less"))))
     in_line = F.when(F.col("at").isNull() & room & short, F.struct(F.size(F.array_intersect("held", "tokens")).alias("shared"), F.lit(0).alias("less")))

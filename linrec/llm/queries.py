@@ -42,25 +42,29 @@ def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    # as its SQL has it: any 80 % of a template, lines of any length
-    return licenses.scan(table(spark, sf_dir, "documents"), strict=False).drop("matches")
+    return licenses.scan(table(spark, sf_dir, "documents")).drop("matches")
 
 
 def _op4_sql() -> str:
+    """Every line and every window of a template's length of every text against every template, without filters that could lose one."""
     fold = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
     word = r"'[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'"
-    texts = ", ".join(f"({k}, '{label}', '{text}')" for k, (label, text) in enumerate(licenses.TEMPLATES))
+    names = lambda label, text: ", ".join(f"'{w}'" for w in sorted(licenses.NAMES.get(label, set()) & set(licenses.template_words(text))))
+    texts = ", ".join(f"({k}, '{label}', '{text}', CAST([{names(label, text)}] AS VARCHAR[]))" for k, (label, text) in enumerate(licenses.TEMPLATES))
     phrases = ", ".join(f"('{p}', '{label}')" for p, label in licenses.PHRASES)
     return f"""
-WITH templates AS (SELECT k, label, list_distinct(regexp_extract_all({fold.format("t")}, {word})) AS tokens FROM (VALUES {texts}) AS v(k, label, t)),
+WITH templates AS (SELECT k, label, names, regexp_extract_all({fold.format("t")}, {word}) AS whole, list_distinct(whole) AS tokens FROM (VALUES {texts}) AS v(k, label, t, names)),
 phrases AS (SELECT string_split(p, ' ') AS p, label FROM (VALUES {phrases}) AS v(p, label)),
 low AS (SELECT doc_id, {fold.format("coalesce(text, '')")} AS t FROM documents),
 docs AS (SELECT doc_id, t, regexp_extract_all(t, {word}) AS w FROM low),
 spots AS (SELECT doc_id, label, unnest(list_filter(range(0, len(w)), lambda i: w[i + 1:i + len(p)] = p)) AS i FROM docs, phrases),
 base AS (SELECT doc_id, count(*) AS n_base, min(i) AS first_word, max(i) AS last_word, list_distinct(list(label)) AS labels FROM spots GROUP BY doc_id),
-lines AS (SELECT doc_id, list_distinct(regexp_extract_all(unnest(string_split(t, chr(10))), {word})) AS b FROM docs),
-met AS (SELECT doc_id, label, len(list_intersect(tokens, b)) / len(tokens) AS c FROM lines, templates
-    WHERE 100 * len(list_intersect(tokens, b)) >= {licenses.THRESHOLD_PERCENT} * len(tokens)),
+hold AS (SELECT doc_id, t, w, k, label, names, tokens, len(whole) AS n FROM docs, templates WHERE 100 * len(list_intersect(tokens, w)) >= {licenses.THRESHOLD_PERCENT} * len(tokens)),
+blocks AS (
+    SELECT doc_id, label, names, tokens, b FROM (SELECT doc_id, label, names, tokens, n, regexp_extract_all(unnest(string_split(t, chr(10))), {word}) AS b FROM hold) WHERE len(b) <= 2 * n
+    UNION ALL SELECT doc_id, label, names, tokens, w[i + 1:i + n] FROM (SELECT *, unnest(range(0, len(w))) AS i FROM hold)),
+met AS (SELECT doc_id, label, len(list_intersect(tokens, b)) / len(tokens) AS c FROM blocks
+    WHERE 100 * len(list_intersect(tokens, b)) >= {licenses.THRESHOLD_PERCENT} * len(tokens) AND list_has_all(b, names)),
 best AS (SELECT doc_id, max(c) AS score, list_distinct(list(label)) AS labels FROM met GROUP BY doc_id)
 SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_base, 0) AS BIGINT) AS n_base, CAST(first_word AS BIGINT) AS first_word,
     CAST(last_word AS BIGINT) AS last_word, coalesce(array_to_string(list_sort(b.labels), ','), '') AS base_labels,
