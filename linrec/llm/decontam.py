@@ -21,7 +21,7 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from linrec.llm.common import BROADCAST_ROWS, materialize, maybe_broadcast
+from linrec.llm.common import BROADCAST_ROWS, materialize, maybe_broadcast, unused
 
 SHINGLE, PERCENT = 5, 80
 BLOCKS, WIDTH, PER_BLOCK = 4, 16, 3
@@ -49,15 +49,32 @@ def shingles_of(hashes: Column, size: int = SHINGLE) -> Column:
 
 
 def simhash(hashes: Column) -> Column:
-    """64-bit SimHash of the word hashes of an array, each place counting once."""
-    half = F.size(hashes) / 2
+    """64-bit SimHash of the word hashes of an array, each place counting once.
 
-    def bit(b: Column) -> Column:
-        ones = F.aggregate(hashes, F.lit(0), lambda acc, h: acc + F.getbit(h, b))
-        return F.when(ones > half, F.lit(1).cast("long")).otherwise(F.lit(0).cast("long"))
+    One pass counts all bits, four to a sum in fields of 16 bits; two to a sum, in
+    fields of 32 bits, in an array of 2**16 places or more.
+    """
+    return F.when(F.size(hashes) < 1 << 16, _majority(hashes, 16)).otherwise(_majority(hashes, 32))
+
+
+def _majority(hashes: Column, width: int) -> Column:
+    """The bits that more than half of the hashes have; ``width`` bits hold a count."""
+    half = F.floor(F.size(hashes) / 2)
+    ones = F.lit(sum(1 << at for at in range(0, 64, width)))
+    right = lambda x, n: F.call_function("shiftrightunsigned", x, n)
+
+    def count(sums: Column, h: Column) -> Column:
+        """The k-th sum counts the bits k, k + width, ..."""
+        return F.transform(sums, lambda x, k: x + right(h, k).bitwiseAND(ones))
 
-    bits = F.transform(F.sequence(F.lit(0), F.lit(63)), bit)
-    return F.aggregate(bits, F.lit(0).cast("long"), lambda acc, x: F.call_function("shiftleft", acc, F.lit(1)).bitwiseOR(x))
+    def bits(sums: Column) -> Column:
+        def one(b: Column) -> Column:
+            n = right(F.get(sums, F.pmod(b, F.lit(width)).cast("int")), (b - F.pmod(b, F.lit(width))).cast("int")).bitwiseAND(F.lit((1 << width) - 1))
+            return F.call_function("shiftleft", (n > half).cast("long"), b)
+
+        return F.aggregate(F.sequence(F.lit(0), F.lit(63)), F.lit(0).cast("long"), lambda acc, b: acc.bitwiseOR(one(b)))
+
+    return F.aggregate(hashes, F.array_repeat(F.lit(0).cast("long"), width), count, bits)
 
 
 def _block(print_: Column, k: int) -> Column:
@@ -72,6 +89,11 @@ def _slack(n: Column) -> Column:
 
 def overlap(a: Column, b: Column) -> Column:
     """Elements that two arrays share, with multiplicity."""
+    plain = (F.size(F.array_distinct(a)) == F.size(a)) & (F.size(F.array_distinct(b)) == F.size(b))
+    return F.when(plain, F.size(F.array_intersect(a, b))).otherwise(_weighted_overlap(a, b))
+
+
+def _weighted_overlap(a: Column, b: Column) -> Column:
     return F.aggregate(F.array_intersect(a, b), F.lit(0), lambda acc, x: acc + F.least(F.size(F.filter(a, lambda y: y == x)), F.size(F.filter(b, lambda y: y == x))))
 
 
@@ -166,7 +188,8 @@ def _result_columns() -> list[Column]:
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The rows of ``docs``, all columns, without those that hold a copy of an item."""
-    gone = materialize(find_copies(docs, benchmark).select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__hash")).distinct(), "contaminated")
-    same = (F.xxhash64("text") == F.col("__hash")) & F.col("doc_id").eqNullSafe(F.col("__id"))
-    return docs.join(maybe_broadcast(gone), same, "left_anti")
+    """The rows of ``docs``, all columns, without those that hold a copy of an item; null and empty texts stay, repeated rows go together."""
+    own_id, own_hash = unused(docs.columns, "__id", "__hash")
+    gone = find_copies(docs, benchmark).select(F.col("doc_id").alias(own_id), F.col("text_hash").alias(own_hash)).distinct()
+    same = (F.xxhash64("text") == F.col(own_hash)) & F.col("doc_id").eqNullSafe(F.col(own_id))
+    return docs.join(maybe_broadcast(materialize(gone, "contaminated")), same, "left_anti")
