@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from linrec.workloads import literal_parts
+
 _CLIMB = """
     SELECT 'O' || o_orderkey AS x, 'C' || o_custkey AS x1 FROM orders
     UNION SELECT 'C' || c_custkey, 'N' || c_nationkey FROM customer
@@ -72,6 +74,15 @@ PARTS: dict[str, tuple[str, str | None, str, str]] = {
 }
 
 
+def _values(rows: list[tuple[str, str]]) -> str:
+    return "SELECT * FROM (VALUES " + ", ".join(f"('{a}', '{b}')" for a, b in rows) + ")"
+
+
+for _name in ("regular", "acyclic", "cyclic", "mixed"):
+    _l, _e, _r = literal_parts(_name)
+    PARTS[f"literal_{_name}"] = (f"SELECT col0 AS x, col1 AS x1 FROM ({_values(_l)})", f"SELECT col0 AS x, col1 AS y FROM ({_values(_e)})", f"SELECT col0 AS y, col1 AS y1 FROM ({_values(_r)})", "'a'")
+
+
 def base(workload: str) -> str:
     """The relations ``l, e, r``, what is reachable, and the pairs, as common table expressions."""
     left, exit_, right, source = PARTS[workload]
@@ -156,3 +167,90 @@ def cost_up(workload: str) -> str:
 def cost_pairs(workload: str) -> str:
     return base(workload) + """SELECT 'pairs' AS phase, CAST((SELECT count(*) FROM (SELECT DISTINCT x, y FROM e) JOIN reach ON x = node)
     + (SELECT count(*) FROM pairs p JOIN (SELECT DISTINCT x, x1 FROM l JOIN reach ON x = node) a ON a.x1 = p.x JOIN (SELECT DISTINCT y, y1 FROM r) b ON b.y1 = p.y) AS BIGINT) AS retrieved"""
+
+
+def _sub(name: str, columns: str, query: str) -> str:
+    return f"{name}{columns} AS ({query})"
+
+
+def method_costs(workload: str, methods: list[str]) -> str:
+    """``method, retrieved``: closed forms of what each method retrieves, from classes, distances, pairs and the sets of the descent.
+
+    A loop that expands a node retrieves its out-arcs each time; a pair costs its
+    in-arcs from the guard times its right arcs; a value of the descent above level 0
+    its right arcs.
+    """
+    ctes = [
+        "la AS (SELECT DISTINCT x, x1 FROM l JOIN reach ON x = node)",
+        "ex AS (SELECT DISTINCT x, y FROM e)",
+        "ra AS (SELECT DISTINCT y, y1 FROM r)",
+        "arcs_all AS (SELECT count(*) AS n FROM la)",
+    ]
+    parts: list[str] = []
+    for k, method in enumerate(methods):
+        strategy, _, coupling = method.partition("_")
+        inside = "c.node_class <> 'recurring'" if strategy in ("levels", "peel") else _INSIDE.get(strategy, "TRUE")
+        if method == "counting":
+            ctes.append(f"lp{k} AS (SELECT level, node FROM levels)")
+        else:
+            ctes.append(f"lp{k} AS (SELECT level, v.node FROM levels v JOIN classes c ON v.node = c.node WHERE {'FALSE' if method == 'magic' else inside})")
+        if coupling == "integrated":
+            ctes[-1] = f"lq{k} AS ({ctes[-1][len(f'lp{k} AS (') : -1]})"
+            source = PARTS[workload][3]
+            ctes.append(f"lp{k} AS (SELECT * FROM lq{k} UNION SELECT CAST(0 AS BIGINT), {source} WHERE NOT EXISTS (SELECT 1 FROM lq{k}))")
+        pair = "FALSE" if method == "counting" else "TRUE" if method == "magic" else f"NOT ({inside})"
+        ctes.append(f"pp{k} AS (SELECT node FROM classes c WHERE {pair})")
+        guard = f"pp{k}" if coupling == "integrated" else "reach"
+        ctes.append(f"into{k} AS (SELECT x, x1 FROM la JOIN {guard} ON x = node)")
+        ctes.append(f"""ps{k}(x, y) AS (SELECT ex.x, ex.y FROM ex JOIN pp{k} ON ex.x = node
+    UNION SELECT i.x, ra.y FROM ps{k} p JOIN into{k} i ON i.x1 = p.x JOIN ra ON ra.y1 = p.y)""")
+        ctes.append(f"tr{k} AS (SELECT lp.level, ra.y FROM lp{k} lp JOIN la ON la.x = lp.node JOIN ps{k} p ON p.x = la.x1 JOIN ra ON ra.y1 = p.y{'' if coupling == 'integrated' else ' WHERE FALSE'})")
+        ctes.append(f"""dn{k}(level, y) AS (SELECT * FROM (SELECT level, ex.y FROM lp{k} JOIN ex ON ex.x = node UNION SELECT level, y FROM tr{k})
+    UNION SELECT level - 1, ra.y FROM dn{k} d JOIN ra ON ra.y1 = d.y WHERE level > 0)""")
+        first = {
+            "magic": "(SELECT n FROM arcs_all)",
+            "counting": "(SELECT count(*) FROM levels v JOIN la ON la.x = v.node)",
+            "levels": "(SELECT count(*) FROM levels v JOIN la ON la.x = v.node WHERE level < 2 * (SELECT n FROM k) - 1)",
+            "multiple": "(SELECT n FROM arcs_all) + (SELECT count(*) FROM la JOIN classes c ON la.x = c.node WHERE node_class <> 'single')",
+            "peel": f"(SELECT n FROM arcs_all) + (SELECT count(*) FROM la JOIN classes c ON la.x = c.node WHERE node_class <> 'recurring') + (SELECT count(*) FROM {'lq' if coupling == 'integrated' else 'lp'}{k} v JOIN la ON la.x = v.node)",
+        }.get(strategy, "(SELECT n FROM arcs_all)")
+        parts.append(f"""SELECT '{method}' AS method, CAST({first}
+    + (SELECT count(*) FROM lp{k} JOIN ex ON ex.x = node)
+    + (SELECT count(*) FROM ex JOIN pp{k} ON ex.x = node)
+    + (SELECT count(*) FROM ps{k} p JOIN into{k} i ON i.x1 = p.x JOIN ra ON ra.y1 = p.y)
+    + (SELECT count(*) FROM tr{k}) + (SELECT count(*) FROM dn{k} d JOIN ra ON ra.y1 = d.y WHERE level > 0) AS BIGINT) AS retrieved""")
+    return base(workload) + ", " + ",\n".join(ctes) + "\n" + "\nUNION ALL ".join(parts)
+
+
+def cost_rank(workload: str, methods: list[str]) -> str:
+    return f"SELECT method, retrieved, rank() OVER (ORDER BY retrieved) AS rank FROM ({method_costs(workload, methods)})"
+
+
+def literal(workload: str, methods: list[str]) -> str:
+    """``method, answers, retrieved`` of a literal example."""
+    found = answer(workload).replace("SELECT DISTINCT y", "SELECT string_agg(DISTINCT y, ' ' ORDER BY y) AS answers")
+    return f"SELECT method, answers, retrieved FROM ({method_costs(workload, methods)}), ({found})"
+
+
+def cost_touched(workload: str) -> str:
+    """What the pair step retrieves if left arcs are not restricted first, and if they are."""
+    step = "(SELECT count(*) FROM pairs p JOIN {} a ON a.x1 = p.x JOIN (SELECT DISTINCT y, y1 FROM r) b ON b.y1 = p.y)"
+    seeds = "(SELECT count(*) FROM (SELECT DISTINCT x, y FROM e) JOIN reach ON x = node)"
+    every, active = "(SELECT DISTINCT x, x1 FROM l)", "(SELECT DISTINCT x, x1 FROM l JOIN reach ON x = node)"
+    return base(workload) + f"SELECT CAST({seeds} + {step.format(every)} AS BIGINT) AS touched, CAST({seeds} + {step.format(active)} AS BIGINT) AS active"
+
+
+def cost_phase(phase: str, workload: str) -> str:
+    """Exits and descent, or the transfer, of the multiple integrated method."""
+    text = method_costs(workload, ["multiple_integrated"])
+    head = text[: text.rindex("SELECT 'multiple_integrated'")]
+    descent = "(SELECT count(*) FROM lp0 JOIN ex ON ex.x = node) + (SELECT count(*) FROM dn0 d JOIN ra ON ra.y1 = d.y WHERE level > 0)"
+    count = "(SELECT count(*) FROM tr0)" if phase == "transfer" else descent
+    return head + f"SELECT '{phase}' AS phase, CAST({count} AS BIGINT) AS retrieved"
+
+
+def many_kin_climb() -> str:
+    """How many values share a generation with each customer: those with a common customer, nation or region, as many steps below it."""
+    return """WITH c AS (SELECT c_custkey, n_nationkey, n_regionkey FROM customer JOIN nation ON c_nationkey = n_nationkey),
+n AS (SELECT n_nationkey, count(*) AS n FROM c GROUP BY 1), r AS (SELECT n_regionkey, count(*) AS n FROM c GROUP BY 1)
+SELECT 'C' || c_custkey AS src, r.n FROM c JOIN r USING (n_regionkey)"""

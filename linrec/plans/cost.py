@@ -41,6 +41,32 @@ def expected_pairs(q: LinearQuery, pairs: DataFrame, seed_nodes: DataFrame, guar
     return steps.crossJoin(seeds.agg(F.count("*").alias("e"))).select((F.col("s") + F.col("e")).alias("retrieved"))  # two rows in all
 
 
+def touched_and_active(q: LinearQuery, pairs: DataFrame, reach: DataFrame) -> DataFrame:
+    """``touched, active``: what the pair phase retrieves if left arcs are met first and filtered by reach afterwards, and if they are restricted first (as the library does)."""
+    nodes = reach.select("node")
+    active = expected_pairs(q, pairs, nodes, nodes).withColumnRenamed("retrieved", "active")
+    into = q.left.groupBy(F.col("x1").alias("x")).agg(F.count("*").alias("i"))
+    right = q.right.groupBy(F.col("y1").alias("y")).agg(F.count("*").alias("d"))
+    steps = pairs.join(into, "x").join(right, "y").agg(F.coalesce(F.sum(F.col("i") * F.col("d")), F.lit(0)).alias("s"))
+    seeds = nodes if q.exit is None else q.exit.join(nodes.withColumnRenamed("node", "x"), "x", "left_semi")
+    touched = steps.crossJoin(seeds.agg(F.count("*").alias("e"))).select((F.col("s") + F.col("e")).alias("touched"))
+    return touched.crossJoin(active)  # one row each
+
+
+def expected_descent(q: LinearQuery, sets: DataFrame) -> DataFrame:
+    """``retrieved`` of the descent whose sets are ``level, y``: the right arcs of every value above level 0."""
+    right = q.right.groupBy(F.col("y1").alias("y")).agg(F.count("*").alias("d"))
+    return sets.where("level > 0").join(right, "y").agg(F.coalesce(F.sum("d"), F.lit(0)).alias("retrieved"))
+
+
+def expected_transfer(q: LinearQuery, level_part: DataFrame, pairs: DataFrame) -> DataFrame:
+    """``retrieved`` of the transfer: for every row of the level part its left arcs into pairs, times the right arcs there."""
+    right = q.right.groupBy(F.col("y1").alias("y")).agg(F.count("*").alias("d"))
+    value = pairs.join(right, "y").groupBy(F.col("x").alias("x1")).agg(F.sum("d").alias("v"))
+    arcs = q.left.join(value, "x1").groupBy(F.col("x").alias("node")).agg(F.sum("v").alias("v"))
+    return level_part.join(arcs, "node").agg(F.coalesce(F.sum("v"), F.lit(0)).alias("retrieved"))
+
+
 def bound(method: str, graph_class: str, sizes: dict[str, int]) -> float:
     """The asymptotic bound of a method with all constants 1; infinite where it is unsafe.
 

@@ -10,6 +10,8 @@ from linrec.plans.query import LinearQuery, Split
 
 #: Levels of the descent that one job does.
 UNROLL = 8
+#: Rows of a level's seeds that one task writes.
+LEVEL_ROWS = 1_000_000
 
 
 def exit_seed(engine: Engine, q: LinearQuery, nodes: DataFrame, keep: list[str], phase: str) -> DataFrame:
@@ -31,9 +33,10 @@ def descend(engine: Engine, q: LinearQuery, seeds: DataFrame, max_level: int) ->
         return q.right.select("y").limit(0)
     if max_level >= 4:
         path = new_path(engine.spark, "seeds")
-        seeds, _ = engine.cut(seeds.distinct())
+        seeds, n = engine.cut(seeds.distinct())
         engine.rounds -= 1
-        seeds.repartition("level").write.partitionBy("level").parquet(path)
+        spread = F.pmod(F.xxhash64("y"), F.lit(1 + n // LEVEL_ROWS))  # a level is as many tasks and files as its rows ask for
+        seeds.repartition("level", spread).write.partitionBy("level").parquet(path)
         stored = engine.spark.read.schema(seeds.select("y", "level").schema).parquet(path)
     else:
         stored, _ = engine.cut(seeds.distinct())
@@ -75,12 +78,28 @@ def pair_fixpoint(engine: Engine, q: LinearQuery, seed_nodes: DataFrame, guard:
         if factor:
             back = engine.retrieved(back, "pairs", "right").distinct()
         step = engine.retrieved(back.join(into, "__x1").select("x", "y"), "pairs", "left" if factor else "left,right")
-        delta, n = engine.cut(step.distinct().join(total.all(), ["x", "y"], "left_anti"))
+        delta, n = _unseen(engine, step.distinct(), total)
         if n:
             total.add(delta, n)
     return total.all(), total.rows
 
 
+def _unseen(engine: Engine, step: DataFrame, total: Grown) -> tuple[DataFrame, int]:
+    """The rows of ``step`` that are not in ``total``, written, and their number.
+
+    Once ``total`` is large, a small step is written first and broadcast to find which of
+    its rows are known, so that what was found so far is read but never shuffled.
+    """
+    if total.rows <= engine.broadcast_rows:
+        return engine.cut(step.join(total.all(), ["x", "y"], "left_anti"))
+    step, n = engine.cut(step)
+    engine.rounds -= 1
+    if n <= engine.broadcast_rows:
+        known = total.all().join(F.broadcast(step), ["x", "y"], "left_semi").distinct()
+        return engine.cut(step.join(F.broadcast(known), ["x", "y"], "left_anti"))
+    return engine.cut(step.join(total.all(), ["x", "y"], "left_anti"))
+
+
 def transfer(engine: Engine, q: LinearQuery, level_part: DataFrame, pairs: DataFrame, left: DataFrame | None = None) -> DataFrame:
     """``level, y``: a left arc from a node of the level part to the start of a pair, then a right step from its end."""
     left = q.left if left is None else left

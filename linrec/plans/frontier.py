@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -11,6 +12,10 @@ from linrec.plans.iterate import Engine, Grown
 from linrec.plans.query import LinearQuery, UnsafeRecursion
 
 
+#: Levels that one job counts from a frontier of few rows.
+UNROLL = 4
+
+
 def _hop(engine: Engine, frontier: DataFrame, n: int, left: DataFrame, phase: str, whole: DataFrame | None = None) -> DataFrame:
     """Heads of the arcs that leave the frontier, not yet deduplicated.
 
@@ -48,20 +53,31 @@ def level_set(engine: Engine, q: LinearQuery, left: DataFrame | None = None, max
     nodes, known = (Grown(engine, first.select("node"), n), n) if max_level is None else (None, 0)
     frontier, level = first, 0
     while n and (max_level is None or level < max_level):
-        level += 1
-        frontier, n = engine.cut(_level(_hop(engine, frontier, n, left, "up", whole).distinct(), level).select("level", "node"))
-        if not n:
-            level -= 1
-            break
-        total.add(frontier, n)
+        many = min(UNROLL if n <= engine.broadcast_rows // UNROLL else 1, UNROLL if max_level is None else max_level - level)
+        steps = [frontier]
+        for k in range(1, many + 1):
+            steps.append(_level(_hop(engine, steps[-1], n, left, "up", whole).distinct(), level + k).select("level", "node"))
+        run = reduce(DataFrame.union, steps[1:])
         if nodes is not None:
-            fresh, k = engine.cut(frontier.select("node").join(nodes.all(), "node", "left_anti"))
+            seen = nodes.all().select("node", F.lit(False).alias("fresh"))
+            run = run.join(seen, "node", "left").select("level", "node", F.coalesce("fresh", F.lit(True)).alias("fresh"))
+        run, counts = engine.cut_counting(run, {f"n{k}": F.col("level") == level + k for k in range(1, many + 1)})
+        engine.rounds += many - 1
+        done = next((k - 1 for k in range(1, many + 1) if not counts[f"n{k}"]), many)
+        if done:
+            total.add(run.select("level", "node"), sum(counts.values()))
+        if nodes is not None and done:
+            fresh, k = engine.cut(run.where("fresh").select("node").distinct())
             engine.rounds -= 1
             if k:
                 nodes.add(fresh, k)
                 known += k
-            if level >= known and on_cycle == "error":
-                raise UnsafeRecursion(f"level {level} with {known} nodes seen: the left graph has a cycle")
+        level += done
+        if done < many:
+            break
+        frontier, n = run.where(F.col("level") == level).select("level", "node"), counts[f"n{many}"]
+        if nodes is not None and level >= known and on_cycle == "error":
+            raise UnsafeRecursion(f"level {level} with {known} nodes seen: the left graph has a cycle")
     return Levels(total.all(), total.rows, level if total.rows else -1)
 
 
@@ -100,26 +116,25 @@ def marked_reach(engine: Engine, q: LinearQuery, expand_second: bool = False, le
         if expand_second and again is not None:
             step = step.join(again.all(), "node", "left_anti")
         earlier = seen.all().select("node", F.lit(2).alias("occ"))
-        marked, n = engine.cut(step.join(earlier, "node", "left").select("node", F.coalesce("occ", F.lit(1)).alias("occ")))
-        if not n:
+        step = step.join(earlier, "node", "left").select("node", F.coalesce("occ", F.lit(1)).alias("occ"))
+        if not expand_second and again is not None:  # marked already: 3
+            marked_before = again.all().select("node", F.lit(3).alias("more"))
+            step = step.join(marked_before, "node", "left").select("node", F.coalesce("more", "occ").alias("occ"))
+        marked, counts = engine.cut_counting(step, {"new": F.col("occ") == 1, "old": F.col("occ") == 2})
+        n_new, n_old = counts["new"], counts["old"]
+        if not n_new and not n_old:
             break
         new = _level(marked.where("occ = 1").select("node"), level, "first_level")
         old = marked.where("occ = 2").select("node")
-        n_old = old.count()
         if n_old:
-            if not expand_second and again is not None:
-                old, n_old = engine.cut(old.join(again.all(), "node", "left_anti"))
-                engine.rounds -= 1
-            if n_old:
-                if again is None:
-                    again = Grown(engine, old, n_old)
-                else:
-                    again.add(old, n_old)
-        n_new = new.count() if n_old or not expand_second else n
+            if again is None:
+                again = Grown(engine, old, n_old)
+            else:
+                again.add(old, n_old)
         if n_new:
             seen.add(new, n_new)
             last = level
-        frontier, n = (marked, n) if expand_second else (new, n_new)
+        frontier, n = (marked, n_new + n_old) if expand_second else (new, n_new)
     none = first.select("node").limit(0)
     return Marks(seen.all(), seen.rows, none if again is None else again.all(), 0 if again is None else again.rows, last)
 
@@ -129,12 +144,14 @@ def reach_set(engine: Engine, q: LinearQuery, left: DataFrame | None = None) ->
     return marked_reach(engine, q, left=left, mark=False).reach
 
 
-def reach_from(engine: Engine, arcs: DataFrame, starts: DataFrame) -> DataFrame:
-    """``node``: what the arcs ``x, x1`` reach from a set of nodes, these included."""
+def reach_from(engine: Engine, arcs: DataFrame, starts: DataFrame, avoid: DataFrame | None = None) -> DataFrame:
+    """``node``: what the arcs ``x, x1`` reach from a set of nodes, these included, without passing through the nodes ``avoid``."""
     first, n = engine.cut(starts.select("node").distinct())
     seen, frontier = Grown(engine, first, n), first
     while n:
         step = arcs.join(engine.small(frontier.select(F.col("node").alias("x")), n), "x").select(F.col("x1").alias("node")).distinct()
+        if avoid is not None:
+            step = step.join(avoid.select("node"), "node", "left_anti")
         frontier, n = engine.cut(step.join(seen.all(), "node", "left_anti"))
         if n:
             seen.add(frontier, n)
@@ -160,9 +177,8 @@ def peel(engine: Engine, active: DataFrame, reach: DataFrame) -> tuple[DataFrame
             peeled.add(free, n)
         leaving = engine.retrieved(active.join(engine.small(free.select(F.col("node").alias("x")), n), "x"), "peel", "left")
         freed = leaving.groupBy(F.col("x1").alias("node")).agg(F.count("*").alias("gone"))
-        state, left_over = engine.cut(state.join(freed, "node", "left").select("node", (F.col("due") - F.coalesce("gone", F.lit(0))).alias("due")))
-        free = state.where("due = 0").select("node")
-        n = free.count() if left_over else 0
+        state, counts = engine.cut_counting(state.join(freed, "node", "left").select("node", (F.col("due") - F.coalesce("gone", F.lit(0))).alias("due")), {"free": F.col("due") == 0})
+        free, n = state.where("due = 0").select("node"), counts["free"]
         state = state.where("due > 0")
     if peeled is None:
         return reach.select("node").limit(0), 0

@@ -15,7 +15,7 @@ import uuid
 from dataclasses import dataclass, field
 
 from py4j.protocol import Py4JJavaError
-from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 #: Most rows of a frontier or relation that is broadcast; more are joined by a shuffle.
@@ -28,11 +28,13 @@ _WRITTEN: dict[str, SparkSession] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's ``spark.checkpoint.dir``; a temporary folder only where none is set."""
+    """The session's ``spark.checkpoint.dir``; a temporary folder only where none is set, in local mode."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         jsc = spark.sparkContext._jsc.sc()
         if not jsc.getCheckpointDir().isDefined():
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="linrec-rounds-"))
         found = jsc.getCheckpointDir().get()
     return found.rstrip("/")
@@ -80,10 +82,10 @@ class CostReport:
         return spark.createDataFrame(rows, "phase string, relation string, retrieved long")
 
 
-def observed(seen: Observation) -> int:
-    """The observed count; 0 where the optimizer found that part of the plan empty and dropped it."""
+def observed(seen: Observation, name: str = "n") -> int:
+    """An observed count; 0 where the optimizer found that part of the plan empty and dropped it."""
     try:
-        return seen.get.get("n", 0)
+        return seen.get.get(name, 0) or 0
     except Py4JJavaError:
         return 0
 
@@ -104,12 +106,16 @@ class Engine:
 
     def cut(self, df: DataFrame) -> tuple[DataFrame, int]:
         """``df`` computed, written and read back, and its number of rows."""
+        out, counts = self.cut_counting(df, {"n": F.lit(True)})
+        return out, counts["n"]
+
+    def cut_counting(self, df: DataFrame, conditions: dict[str, Column]) -> tuple[DataFrame, dict[str, int]]:
+        """``df`` computed, written and read back in one job, and the number of rows that meet each condition."""
         seen, path = Observation(), new_path(self.spark, "round")
-        df.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
+        df.observe(seen, *(F.count_if(c).alias(k) for k, c in conditions.items())).write.parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
-        n = observed(seen)
         self.rounds += 1
-        return out, n
+        return out, {k: observed(seen, k) for k in conditions}
 
     def small(self, df: DataFrame, n: int) -> DataFrame:
         """``df`` with a broadcast hint if its known number of rows allows."""

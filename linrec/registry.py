@@ -8,32 +8,37 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linrec import oracles
-from linrec.plans import classify, methods
+from linrec.plans import classify, cost, methods
 from linrec.plans.finish import pair_fixpoint
 from linrec.plans.frontier import level_set, reach_set
 from linrec.plans.iterate import Engine
 from linrec.plans.planner import solve_auto
 from linrec.plans.prepare import prepare
-from linrec.plans.split import STRATEGIES, split_recurring
-from linrec.workloads import TABLE_WORKLOADS
+from linrec.plans.query import Split
+from linrec.plans.rules import parse_rules
+from linrec.plans.split import STRATEGIES, complete_for_integrated, split_recurring
+from linrec.plans.sqlpath import solve_counting_sql
+from linrec.sources.tables import load_table
+from linrec.workloads import LITERAL, TABLE_WORKLOADS, small_graph
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 HYBRIDS = {f"{s}_{c}": (s, c) for s in STRATEGIES for c in ("independent", "integrated")}
-#: Workloads whose graphs are a few levels deep, on which every method runs.
-SHALLOW = ["kin_climb", "region_fanout", "type_cycle", "accident"]
-#: Deep or large ones with the methods that are registered for them.
+#: Workloads whose graphs are some levels deep, on which every method runs.
+SHALLOW = ["kin_climb", "region_fanout", "type_cycle", "accident", "supply_mix", "page_dag", "turn_chain"]
+#: Ones of some fifty levels with the methods that are registered for them.
 DEEP = {
-    "event_chain": ["counting", "multiple_integrated"],
-    "event_dag": ["counting", "magic", "recurring_integrated"],
-    "supply_mix": ["magic", "single_independent", "multiple_independent", "multiple_integrated", "recurring_integrated", "auto"],
-    "turn_chain": ["counting", "magic", "multiple_integrated"],
-    "page_dag": ["counting", "magic", "single_integrated", "multiple_integrated", "recurring_independent", "auto"],
+    "event_chain": ["counting", "magic", "basic_independent", "single_integrated", "multiple_integrated", "recurring_integrated"],
+    "event_dag": ["counting", "magic", "basic_integrated", "single_independent", "multiple_integrated", "recurring_integrated"],
 }
-CYCLIC = {"type_cycle", "accident", "supply_mix"}
+#: All methods as the cost tables have them, with both ways to find recurring nodes.
+TABLED = ["magic", "counting"] + [f"{s}_{c}" for s in ("basic", "single", "multiple", "levels", "peel") for c in ("independent", "integrated")]
+CYCLIC = {"type_cycle", "accident", "supply_mix", "literal_cyclic", "literal_mixed"}
 
 
 def _load(spark: SparkSession, d: str, workload: str):
+    if workload in LITERAL:
+        return small_graph(spark, LITERAL[workload])
     return TABLE_WORKLOADS[workload](spark, d)
 
 
@@ -137,23 +142,103 @@ def _cost(phase: str, workload: str) -> Query:
     return run
 
 
+def _tabled(workload: str) -> list[str]:
+    """The methods of the cost table that are safe; on the smaller literal examples, which are parts of each other, a choice of them."""
+    if workload in LITERAL and workload != "literal_mixed":
+        return ["magic", *([] if workload in CYCLIC else ["counting"]), "single_integrated", "multiple_independent", "levels_independent", "peel_integrated"]
+    return [m for m in TABLED if m != "counting" or workload not in CYCLIC]
+
+
+def _measured(q, method: str):
+    """A method's result with its retrieved tuples in the unit of the cost model."""
+    if method == "magic":
+        return methods.solve_magic(q, measure=True, factor=False)
+    if method == "counting":
+        return methods.solve_counting(q, measure=True)
+    strategy, coupling = method.split("_")
+    impl = {"strategy": "recurring", "recurring_impl": strategy} if strategy in ("levels", "peel") else {"strategy": strategy}
+    return methods.solve_hybrid(q, coupling=coupling, measure=True, factor=False, **impl)
+
+
 def _cost_rank(workload: str) -> Query:
     """All methods' retrieved tuples in the unit of the cost model, ranked."""
 
     def run(spark, d):
-        q = _load(spark, d, workload)
-        rows = [("magic", methods.solve_magic(q, measure=True, factor=False).cost.total)]
-        if workload not in CYCLIC:
-            rows.append(("counting", methods.solve_counting(q, measure=True).cost.total))
-        rows += [(m, methods.solve_hybrid(q, s, c, measure=True, factor=False).cost.total) for m, (s, c) in HYBRIDS.items()]
         from pyspark.sql import Window
 
-        df = spark.createDataFrame(rows, "method string, retrieved long")
-        return df.withColumn("rank", F.rank().over(Window.orderBy("retrieved")))  # eleven rows
+        q = _load(spark, d, workload)
+        df = spark.createDataFrame([(m, _measured(q, m).cost.total) for m in _tabled(workload)], "method string, retrieved long")
+        return df.withColumn("rank", F.rank().over(Window.orderBy("retrieved")).cast("long"))  # a dozen rows
+
+    return run
+
+
+def _literal(workload: str) -> Query:
+    """All methods on a literal example: their answers in a row, and the tuples they retrieve."""
+
+    def run(spark, d):
+        q = _load(spark, d, workload)
+        rows = []
+        for m in _tabled(workload):
+            r = _measured(q, m)
+            rows.append((m, " ".join(sorted(x["y"] for x in r.answer.collect())), r.cost.total))  # a few answers
+        return spark.createDataFrame(rows, "method string, answers string, retrieved long")
 
     return run
 
 
+def _touched(workload: str) -> Query:
+    def run(spark, d):
+        engine, q = _prepared(spark, d, workload)
+        reach = reach_set(engine, q)
+        return cost.touched_and_active(q, pair_fixpoint(engine, q, reach, reach)[0], reach)
+
+    return run
+
+
+def _phase(phase: str, workload: str) -> Query:
+    """Tuples of the descent or the transfer of the multiple integrated method, as measured and by the closed form."""
+
+    def run(spark, d):
+        engine, q = _prepared(spark, d, workload, measure=True)
+        split = complete_for_integrated(engine, q, STRATEGIES["multiple"](engine, q))
+        solved = methods.solve_split(q, split, "integrated", factor=False, engine=engine)
+        return spark.createDataFrame([(phase, solved.cost.by_phase().get(phase, 0))], "phase string, retrieved long")
+
+    return run
+
+
+def _many(spark: SparkSession, d: str) -> DataFrame:
+    """Every customer's same-generation relatives at once: one reach and one fixpoint for all sources."""
+    q = _load(spark, d, "kin_climb")
+    sources = load_table(spark, d, "customer").select(F.concat(F.lit("C"), F.col("c_custkey").cast("string")).alias("src"))
+    found = methods.solve_many(q, sources)
+    return found.groupBy("src").agg(F.count("*").alias("n"))
+
+
+def _by_rules(spark: SparkSession, d: str) -> DataFrame:
+    """The mixed example as rules over tables, solved by the method that the planner chooses."""
+    q = _load(spark, d, "literal_mixed")
+    text = "kin(A, B) :- over(A, B). kin(A, B) :- up(A, A2), kin(A2, B2), down(B, B2). ?- kin(a, B)."
+    return solve_auto(parse_rules(text, {"up": q.left, "over": q.exit, "down": q.right})).answer.select("y")
+
+
+def _by_sql(spark: SparkSession, d: str) -> DataFrame:
+    """Counting as recursive common table expressions, on page_dag."""
+    return solve_counting_sql(_load(spark, d, "page_dag")).select("y")
+
+
+def _custom(spark: SparkSession, d: str) -> DataFrame:
+    """A caller's split: nodes of the two lowest levels to counting where they have one distance, all others to pairs."""
+    engine, q = _prepared(spark, d, "supply_mix")
+    split = STRATEGIES["multiple"](engine, q)
+    low = split.level_part.where("level <= 1")
+    low, n = engine.cut(low)
+    rest, m = engine.cut(split.reach.select("node").join(low.select("node"), "node", "left_anti"))
+    own = Split(low, rest, split.reach, "custom", level_rows=n, pair_rows=m, max_level=1)
+    return methods.solve_split(q, own, "integrated", engine=engine).answer.select("y")
+
+
 def _recursion() -> tuple[dict[str, Query], dict[str, str]]:
     qs: dict[str, Query] = {}
     sql: dict[str, str] = {}
@@ -189,8 +274,21 @@ def _recursion() -> tuple[dict[str, Query], dict[str, str]]:
         add(f"cost__reach__{w}", _cost("reach", w), oracles.cost_reach(w))
     for w in ["kin_climb", "page_dag"]:
         add(f"cost__up__{w}", _cost("up", w), oracles.cost_up(w))
-    add("cost_rank__kin_climb", _cost_rank("kin_climb"), None)
-    add("cost_rank__type_cycle", _cost_rank("type_cycle"), None)
+    for w in ["kin_climb", "type_cycle", "page_dag"]:
+        add(f"cost_rank__{w}", _cost_rank(w), oracles.cost_rank(w, _tabled(w)))
+    for w in LITERAL:
+        add(f"{w}__methods", _literal(w), oracles.literal(w, _tabled(w)))
+        add(f"{w}__classes", _classes(w), oracles.classes(w))
+        add(f"{w}__sizes", _sizes(w), oracles.sizes(w))
+    for w in ["kin_climb", "supply_mix"]:
+        add(f"cost__touched__{w}", _touched(w), oracles.cost_touched(w))
+    for phase in ("down", "transfer"):
+        for w in ["page_dag", "supply_mix"]:
+            add(f"cost__{phase}__{w}", _phase(phase, w), oracles.cost_phase(phase, w))
+    add("answer__many_sources__kin_climb", _many, oracles.many_kin_climb())
+    add("answer__rules__literal_mixed", _by_rules, oracles.answer("literal_mixed"))
+    add("answer__recursive_sql__page_dag", _by_sql, oracles.answer("page_dag"))
+    add("answer__custom_split__supply_mix", _custom, oracles.answer("supply_mix"))
     return qs, sql
 
 

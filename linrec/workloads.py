@@ -19,11 +19,15 @@ _W4_EXIT = [("b", "q1"), ("f", "q2"), ("h", "q3"), ("k", "q4"), ("g", "q6"), ("l
 _W4_RIGHT = [("q5", "q6"), ("q4", "q5"), ("q3", "q4"), ("q2", "q3"), ("q1", "q2"), ("q0", "q1"), ("q4", "q2")]
 
 
-def small_graph(spark: SparkSession, name: str) -> LinearQuery:
-    """``regular``, ``acyclic``, ``cyclic`` or ``mixed``: the literal examples, source ``a``."""
+def literal_parts(name: str) -> tuple[list, list, list]:
+    """Left, exit and right arcs of an example: ``regular``, ``acyclic``, ``cyclic`` or ``mixed``."""
     left = {"regular": _W1_LEFT, "acyclic": [*_W1_LEFT, ("a2", "a5")], "cyclic": [*_W1_LEFT, ("a5", "a2")], "mixed": _W4_LEFT}[name]
-    exit_, right = (_W4_EXIT, _W4_RIGHT) if name == "mixed" else (_W1_EXIT, _W1_RIGHT)
-    return from_lists(spark, left, exit_, right, "a", name)
+    return (left, _W4_EXIT, _W4_RIGHT) if name == "mixed" else (left, _W1_EXIT, _W1_RIGHT)
+
+
+def small_graph(spark: SparkSession, name: str) -> LinearQuery:
+    """A literal example as a query, source ``a``."""
+    return from_lists(spark, *literal_parts(name), "a", name)
 
 
 def from_lists(spark: SparkSession, left, exit_, right, source, name: str = "") -> LinearQuery:
@@ -87,11 +91,17 @@ def _first_event(spark: SparkSession, d: str) -> int:
 
 
 def event_exits(spark: SparkSession, d: str) -> DataFrame:
-    """Each event to the first strictly later event of the same type of the next user: an as-of join."""
+    """Each event to the first strictly later event of the same type of the next user: an as-of join.
+
+    Both sides stand in one order of time, latest first, so the last event of the next
+    user before a row is the one wanted: one sort, linear in the events.
+    """
     e = load_table(spark, d, "events").select("event_id", "user_id", "event_type", "ts")
-    later = e.select(F.col("event_id").alias("y"), (F.col("user_id") - 1).alias("user_id"), "event_type", F.col("ts").alias("ts_y"))
-    met = e.join(later, ["user_id", "event_type"]).where("ts_y > ts")
-    return met.groupBy(F.col("event_id").alias("x")).agg(F.min(F.struct("ts_y", "y")).alias("m")).select("x", F.col("m.y").alias("y"))
+    asking = e.select("user_id", "event_type", "ts", F.lit(1).alias("asks"), "event_id", F.lit(None).cast("long").alias("y"))
+    later = e.select((F.col("user_id") - 1).alias("user_id"), "event_type", "ts", F.lit(0).alias("asks"), "event_id", F.col("event_id").cast("long").alias("y"))
+    before = Window.partitionBy("user_id", "event_type").orderBy(F.desc("ts"), F.desc("asks"), F.desc("event_id")).rowsBetween(Window.unboundedPreceding, -1)
+    met = asking.union(later).select("asks", F.col("event_id").alias("x"), F.last("y", ignorenulls=True).over(before).alias("y"))
+    return met.where("asks = 1 and y is not null").select("x", "y")
 
 
 def event_chain(spark: SparkSession, d: str) -> LinearQuery:
@@ -173,6 +183,8 @@ def page_dag(spark: SparkSession, d: str) -> LinearQuery:
     return LinearQuery(left, None, _flip(left), 0, "page_dag")
 
 
+#: The literal examples by workload name; no table is read.
+LITERAL = {f"literal_{name}": name for name in ("regular", "acyclic", "cyclic", "mixed")}
 TABLE_WORKLOADS: dict[str, Callable[[SparkSession, str], LinearQuery]] = {
     f.__name__: f for f in (kin_climb, region_fanout, event_chain, event_dag, type_cycle, supply_mix, accident, turn_chain, page_dag)
 }
