@@ -5,13 +5,14 @@ letters and non-ASCII characters).  For each benchmark item of ``n`` words the
 windows of ``n`` words of a document are its possible copies.  A window of ``m'``
 shingles of five words that reaches the threshold shares ``0.8 (m + m') / 1.8`` of them
 with the item's ``m``, so windows with as many places of shared shingles, in
-whatever order, are fingerprinted; no window at the threshold is left out.
+whatever order, are fingerprinted; none that reaches the threshold is left out.
 
 Fingerprints have 64 bits, cut into four blocks of 16.  Two fingerprints within a
 distance of 15 differ in one of the blocks by at most 3 bits; items are indexed
 under all values within 3 bits of each of their blocks and windows probe with their
-own four, so every pair within that distance is found.  Candidates are verified by
-the weighted Jaccard similarity of their shingles, weights being multiplicities.
+own four, so every pair within that distance is found, and most of those a few bits
+farther apart.  Whatever the index finds is verified by the weighted Jaccard similarity
+of the shingles, weights being multiplicities.
 """
 
 from __future__ import annotations
@@ -25,6 +26,7 @@ from linrec.llm.common import BROADCAST_ROWS, materialize, maybe_broadcast, unus
 
 SHINGLE, PERCENT = 5, 80
 BLOCKS, WIDTH, PER_BLOCK = 4, 16, 3
+#: The distance up to which the index finds every pair.
 RADIUS = BLOCKS * (PER_BLOCK + 1) - 1
 #: Most lead words of items that are held as literals in an expression.
 LITERALS = 20_000
@@ -174,7 +176,7 @@ def find_copies(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     probing = marked.select("row", "start", "n", F.explode(keys).alias("k")).select("row", "start", "n", "k.block", "k.value")
     pairs = probing.join(index, ["n", "block", "value"]).select("row", "start", "n", "item_id").distinct()
     full = items.select("item_id", F.col("print").alias("item_print"), F.col("shingles").alias("item_shingles"))
-    near = marked.join(pairs, ["row", "start", "n"]).join(maybe_broadcast(full), "item_id").withColumn("distance", F.bit_count(F.col("print").bitwiseXOR(F.col("item_print")))).where(F.col("distance") <= RADIUS)
+    near = marked.join(pairs, ["row", "start", "n"]).join(maybe_broadcast(full), "item_id").withColumn("distance", F.bit_count(F.col("print").bitwiseXOR(F.col("item_print"))))
     own = shingles_of(F.col("window"))
     judged = near.withColumn("own", own).withColumn("shared", overlap(F.col("own"), F.col("item_shingles")))
     union = F.size("own") + F.size("item_shingles") - F.col("shared")
