@@ -106,6 +106,11 @@ def quoted(columns: list[str]) -> list[str]:
     return ["`" + c.replace("`", "``") + "`" for c in columns]
 
 
+def renamed(df: DataFrame) -> DataFrame:
+    """``df`` with columns numbered but for ``text``: PySpark's batch functions take no names with dots."""
+    return df.toDF(*("text" if c == "text" else f"c{k}" for k, c in enumerate(df.columns)))
+
+
 def small_enough(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
     """Whether a written table has at most ``rows`` rows (a count on Parquet metadata)."""
     return df.count() <= rows

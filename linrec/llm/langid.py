@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from linrec.llm.common import bounded_batches, quoted
+from linrec.llm.common import bounded_batches, quoted, renamed
 from linrec.llm.textops import mix, slices, trimmed
 
 UNDETERMINED = "und"
@@ -186,17 +186,19 @@ def predict(docs: DataFrame, model: LanguageModel, keep: list[str], names: tuple
     Ties go to the first language in ascending order; repeated rows stay.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    picked = docs.select(*quoted(keep), *([] if "text" in keep else ["text"]))
-    schema = T.StructType([*docs.select(*quoted(keep)).schema.fields, T.StructField(names[0], T.StringType()), T.StructField(names[1], T.DoubleType())])
+    picked = renamed(docs.select(*quoted(keep), *([] if "text" in keep else ["text"])))
+    kept = picked.columns[: len(keep)]
+    fields = [T.StructField(c, f.dataType) for c, f in zip(kept, docs.select(*quoted(keep)).schema.fields)]
+    schema = T.StructType([*fields, T.StructField(names[0], T.StringType()), T.StructField(names[1], T.DoubleType())])
 
     @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole, "text"):
                 langs, score = score_texts(batch.column("text").to_pylist(), shared.value)
-                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(langs, pa.string()), pa.array(score, pa.float64())], [*keep, *names])
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in kept), pa.array(langs, pa.string()), pa.array(score, pa.float64())], [*kept, *names])
 
-    return picked.mapInArrow(run, schema)
+    return picked.mapInArrow(run, schema).toDF(*keep, *names)
 
 
 def is_held_out(doc_id: str = "doc_id") -> Column:

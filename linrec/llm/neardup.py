@@ -36,7 +36,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from linrec.llm.common import forget, heavy_from, join_spread, materialize, maybe_broadcast, quoted, small_enough, unused
+from linrec.llm.common import forget, heavy_from, join_spread, materialize, maybe_broadcast, quoted, renamed, small_enough, unused
 from linrec.llm.components import components
 from linrec.llm.textops import NOT_SPACE, buffer_of, mix, seed_of, shingles, slices, trimmed, words
 
@@ -387,7 +387,8 @@ def deduplicate(docs: DataFrame, percent: int = 80) -> DataFrame:
     if groups.where("doc_id is null and component_id is not null").limit(1).count():
         name, other = unused(docs.columns, "__digest", "__copy")
         copies = groups.where("doc_id is null and component_id is not null").select(F.col("digest").alias(other)).distinct()
-        loose = kept.where("doc_id is null").mapInArrow(_with_digest(name), _with(kept, **{name: T.BinaryType()}))
+        plain = renamed(kept.where("doc_id is null"))
+        loose = plain.mapInArrow(_with_digest(name), _with(plain, **{name: T.BinaryType()})).toDF(*docs.columns, name)
         loose = loose.join(copies, F.col(name) == F.col(other), "left_anti").select(*quoted(docs.columns))
         kept = kept.where("doc_id is not null").unionByName(loose)
     if not repeated.limit(1).count():

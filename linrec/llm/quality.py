@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from linrec.llm.common import bounded_batches, forget, materialize, quoted, unused
+from linrec.llm.common import bounded_batches, forget, materialize, quoted, renamed, unused
 from linrec.llm.textops import TOKEN, buffer_of, mix, slices, trimmed, words
 
 BUCKETS, SEED = 1 << 14, 23
@@ -129,9 +129,11 @@ def _weighing(shared, keep: list[str], names: list[str]):
 
 def weigh(docs: DataFrame, ratio: np.ndarray, keep: list[str], names: tuple[str, str] = ("log_weight", "n_grams")) -> DataFrame:
     """The columns ``keep`` of ``docs`` with the log weight and the number of n-grams of ``text``, named ``names``; a null or empty text has no n-grams and the log weight 0."""
-    picked = docs.select(*quoted(keep), *([] if "text" in keep else ["text"]))
-    schema = T.StructType([*docs.select(*quoted(keep)).schema.fields, T.StructField(names[0], T.DoubleType()), T.StructField(names[1], T.LongType())])
-    return picked.mapInArrow(_weighing(docs.sparkSession.sparkContext.broadcast(ratio), keep, list(names)), schema)
+    picked = renamed(docs.select(*quoted(keep), *([] if "text" in keep else ["text"])))
+    kept = picked.columns[: len(keep)]
+    fields = [T.StructField(c, f.dataType) for c, f in zip(kept, docs.select(*quoted(keep)).schema.fields)]
+    schema = T.StructType([*fields, T.StructField(names[0], T.DoubleType()), T.StructField(names[1], T.LongType())])
+    return picked.mapInArrow(_weighing(docs.sparkSession.sparkContext.broadcast(ratio), kept, list(names)), schema).toDF(*keep, *names)
 
 
 def gumbel(doc_id: str = "doc_id", seed: int = SEED) -> Column:

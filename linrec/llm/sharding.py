@@ -77,8 +77,9 @@ def shuffle(records: DataFrame, total_bytes: int, seed: int = SEED, bucket_bytes
     keyed = keyed.withColumn(bucket, F.pmod(F.xxhash64(F.lit(seed), tie, *quoted(_plain(records))), F.lit(buckets)).cast("int"))
     task = F.floor(F.col(bucket).cast("long") * tasks / buckets).cast("int")
     sorted_ = keyed.repartitionById(tasks, task).sortWithinPartitions(bucket, tie).drop(tie)
-    schema = T.StructType([*sorted_.schema.fields, T.StructField(slot, T.LongType())])
-    done = materialize(sorted_.mapInArrow(_shuffled(seed, names), schema), "shuffled")
+    schema = T.StructType([*(T.StructField(f"c{k}", f.dataType) for k, f in enumerate(sorted_.schema.fields)), T.StructField(f"c{len(names) + 1}", T.LongType())])
+    numbered = sorted_.toDF(*schema.names[:-1])
+    done = materialize(numbered.mapInArrow(_shuffled(seed, names), schema).toDF(*names, bucket, slot), "shuffled")
     sizes = done.groupBy(bucket).agg(F.count("*").alias(count))  # one row a bucket
     starts = materialize(running_totals(sizes, bucket, count, start).select(bucket, start), "bucket-starts")
     out = done.join(maybe_broadcast(starts), bucket)

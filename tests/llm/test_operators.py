@@ -1,5 +1,6 @@
 """The operators on small tables with odd rows, against brute force."""
 
+import math
 import re
 import zlib
 from collections import Counter
@@ -7,6 +8,7 @@ from collections import Counter
 import numpy as np
 from linrec import _tokenizer_assets
 import pyarrow as pa
+import pyarrow.parquet as pq
 import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
@@ -73,6 +75,9 @@ def test_url_rules(spark):
     got = {r["page_id"]: (r["rule"], r["verdict"]) for r in urlfilter.judge(pages, rules).collect()}
     assert got == {0: ("a.com/x", "block"), 1: ("b.a.com/", "allow"), 2: (None, "allow"), 3: (None, "allow"), 4: (None, "allow"), 5: (None, "allow"), 6: ("com/", "allow")}
     assert urlfilter.judge(pages.limit(0), rules).count() == 0
+    odd = spark.createDataFrame([(1, urls[0]), (1, urls[0]), (1, urls[4]), (None, urls[0]), (None, None)], "page_id long, url string")
+    got = Counter((r["page_id"], r["rule"]) for r in urlfilter.judge(odd, rules).collect())
+    assert got == {(1, "a.com/x"): 2, (1, None): 1, (None, "a.com/x"): 1, (None, None): 1}
     assert urlfilter.judge(pages, rules.limit(0), default="block").where("verdict = 'block'").count() == 7
 
 
@@ -196,7 +201,7 @@ def test_top_k_is_exact(spark):
     rows = [(i, [float(v) for v in r]) for i, r in enumerate(x)] + [(1000, None), (1050, [float("nan")] * 8), (1100, [1.0, None] * 4), (1150, [1.0]), (None, [0.5] * 8)]
     v = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
     got = {}
-    for r in topk.top_k(v, F.col("vec_id") % 50 == 0, k=5, shard_rows=150, block_queries=5).collect():
+    for r in topk.top_k(v, F.col("vec_id") % 50 == 0, k=5, shard_rows=150).collect():
         got.setdefault(r["query_id"], {})[r["rank"]] = (r["score"], r["vec_id"])
     q = np.floor(256 * x.astype(np.float64)).astype(np.int64)
     for i in range(0, 600, 50):
@@ -204,6 +209,11 @@ def test_top_k_is_exact(spark):
         assert [got[i][k] for k in range(1, 6)] == [(-s, j) for s, j in want]
     assert set(got) == set(range(0, 600, 50))
     assert topk.top_k(v.limit(0), F.col("vec_id") % 50 == 0).count() == 0
+    # repeated candidates count each, repeated queries once; ties to the smaller id
+    again = topk.top_k(v.where("vec_id < 300").union(v.where("vec_id < 300")), F.col("vec_id") == 100, k=4, shard_rows=100).orderBy("rank").collect()
+    best = sorted(((-int(s), j) for j, s in enumerate(q[:300] @ q[100]) if j != 100))
+    want = [x for x in best for _ in (0, 1)][:4]
+    assert [(r["query_id"], r["rank"], -r["score"], r["vec_id"]) for r in again] == [(100, k + 1, *x) for k, x in enumerate(want)]
 
 
 PATH = _tokenizer_assets.path("word_bpe_49k.json")
@@ -361,16 +371,44 @@ def test_quality(spark, odd, empty):
     good = [(i, sentence(rng, 60), "en", "") for i in range(150)]
     bad = [(1000 + i, " ".join(w + "%%%" for w in rng.choice(WORDS, 60)), "en", "") for i in range(40)]
     docs = spark.createDataFrame(good + bad + [(5000, None, "en", ""), (5001, "", "en", "")], DOCS)
-    labels = spark.createDataFrame([(i,) for i in range(0, 150, 2)] + [(None,)], "doc_id long")
-    got = {r["doc_id"]: r["selected"] for r in quality.resample(docs, labels).collect()}
-    assert all(got[i] for i in range(150)) and not any(got[1000 + i] for i in range(40)) and got[5000] and got[5001]
+    labels = spark.createDataFrame([(i, 1) for i in range(0, 150, 2)] + [(1000 + i, 0) for i in range(0, 40, 2)] + [(None, 1), (3, None), (777_777, 1)], "doc_id long, quality int")
+    rows = quality.resample(docs, labels).collect()
+    got = {r["doc_id"]: r["selected"] for r in rows}
+    share = 75 / 95
+    assert sum(got.values()) == math.ceil((share + 3 * math.sqrt(share * (1 - share) / 95)) * 192)
+    assert all(got[i] for i in range(150)) and sum(got[1000 + i] for i in range(40)) < 25 and got[5000] and got[5001]
+    # weights and models by plain counting
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    grams = {i: quality.features(pa.array([t], pa.string()), quality.BUCKETS)[1].tolist() for i, t in texts.items()}
+    for i, t in texts.items():
+        w = re.findall(r"[0-9A-Za-z]+|[!-/:-@\[-`{-~]+", t or "")
+        assert len(grams[i]) == max(0, 2 * len(w) - 1)
+    raw, target = Counter(g for x in grams.values() for g in x), Counter(g for i in range(0, 150, 2) for g in grams[i])
+    n_raw, n_target = sum(raw.values()) + quality.BUCKETS, sum(target.values()) + quality.BUCKETS
+    for r in rows:
+        want = sum(math.log((target[g] + 1) / n_target) - math.log((raw[g] + 1) / n_raw) for g in grams[r["doc_id"]])
+        assert abs(r["log_weight"] - want) < 1e-4
+    keys = sorted((r["gumbel_key"] for r in rows), reverse=True)
+    assert all(r["selected"] == (r["gumbel_key"] >= keys[sum(got.values()) - 1]) for r in rows)
     kept = quality.keep_drawn(docs, labels)
     assert sorted(r["doc_id"] for r in kept.collect()) == sorted(i for i, s in got.items() if s) and kept.columns == docs.columns
     assert quality.resample(docs, labels, k=7).where("selected").count() == 7
     assert quality.resample(odd, labels.limit(0)).where("selected").count() == odd.count()
+    twice = quality.resample(docs.union(docs), labels, k=7).where("selected")
+    assert twice.count() in (7, 8) and twice.select("doc_id").distinct().count() == 4  # repeated rows tie at the cut
     assert quality.resample(empty, labels).count() == 0 and quality.keep_drawn(empty, labels).count() == 0
 
 
+def test_draws_follow_the_weights(spark):
+    """Of two documents the heavier is drawn first as often as its share of their weight says; over many seeds and ids."""
+    pairs = spark.range(4000).select(F.col("id").alias("a"), (F.col("id") + 10_000).alias("b"))
+    for seed, odds in ((1, 1.0), (2, 3.0), (3, 9.0)):
+        won = pairs.where(quality.gumbel("a", seed) + math.log(odds) > quality.gumbel("b", seed)).count()
+        assert abs(won / 4000 - odds / (1 + odds)) < 0.03
+    noise = np.array([r[0] for r in pairs.select(quality.gumbel("a", 5)).collect()])
+    assert abs(noise.mean() - 0.5772) < 0.08 and abs(noise.std() - 1.2825) < 0.08
+
+
 def test_kth_largest(spark):
     rng = np.random.default_rng(6)
     x = np.round(rng.normal(size=5000), 2)
@@ -393,3 +431,210 @@ def test_sharding(spark, odd, empty):
     assert sharding.shard_documents(empty).count() == 0
     few = sharding.shard_documents(odd.limit(3), shards=40).collect()
     assert sorted((r["shard"], r["slot"]) for r in few) == [(0, 0), (1, 0), (2, 0)]
+
+
+def thue_morse(n):
+    out = "a"
+    while len(out) < n:
+        out += out.translate(str.maketrans("ab", "ba"))
+    return out
+
+
+def test_words_of_balanced_letters_are_told_apart(spark):
+    """Words whose polynomial hashes agree modulo a power of two, whatever the base."""
+    enc = tokens.Encoder(PATH)
+    for n in (1024, 2048, 65_536):
+        a = thue_morse(n)
+        b = a.translate(str.maketrans("ab", "ba"))
+        assert [np.frombuffer(x, "<u4").tolist() for x in enc.encode(pa.array([a, b, f"x {a} {b} y"]))] == [library(a), library(b), library(f"x {a} {b} y")]
+        docs = spark.createDataFrame([(1, a), (2, b)], "doc_id long, text string")
+        if n == 2048:
+            assert {r["component_id"] for r in neardup.near_duplicate_groups(docs, percent=85).collect()} == {1, 2}
+        sets = neardup.shingle_sets(pa.array([a, b]))
+        assert sets[0][0] != sets[1][0]
+
+
+def test_encoder_when_hashes_collide(monkeypatch):
+    """With only fifty different hashes every id is still the library's."""
+    whole = textops.word_hashes
+    monkeypatch.setattr(textops, "word_hashes", lambda low, first, last: whole(low, first, last) % np.uint64(50))
+    rng = np.random.default_rng(21)
+    texts = [sentence(rng, 60) for _ in range(20)]
+    assert [np.frombuffer(b, "<u4").tolist() for b in tokens.Encoder(PATH).encode(pa.array(texts))] == [library(t) for t in texts]
+
+
+def test_language_scores_by_hand():
+    """Counts, probabilities and posteriors in plain Python."""
+    rng = np.random.default_rng(5)
+    train = [(sentence(rng, 12), "en") for _ in range(6)] + [(sentence(rng, 12).replace("w", "v").replace("o", "ö"), "de") for _ in range(9)]
+    size, mask = 64, (1 << 64) - 1
+
+    def mixed(h):
+        for shift, times in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+            h = (h ^ (h >> shift)) * times & mask
+        return h ^ (h >> 31)
+
+    def grams(text):
+        c = [ord(x) if x.isalpha() else 32 for x in text.lower()] + [32, 32]
+        for n in range(1, 4):
+            for i in range(len(text)):
+                if c[i] == 32 and (n == 1 or c[i + 1] == 32):
+                    continue
+                h = 0
+                for k in range(n):
+                    h = (h * 0x100000001B3 + c[i + k] + 7 * k + 1) & mask
+                yield mixed(h) % size
+
+    counts = {x: Counter() for x in ("de", "en")}
+    for t, x in train:
+        counts[x].update(grams(t))
+    logp = np.zeros((size + 1, 2))
+    for j, x in enumerate(("de", "en")):
+        total = sum(counts[x].values()) + 0.5 * size
+        logp[:size, j] = [math.log((counts[x][b] + 0.5) / total) for b in range(size)]
+    model = langid.LanguageModel(["de", "en"], np.asfortranarray(logp), np.log(np.array([9, 6]) / 15), size)
+    sums = {}
+    for x in ("de", "en"):
+        part = next(langid._counting(size)(iter([pa.record_batch({"text": pa.array([t for t, y in train if y == x]), "lang": pa.array([x] * sum(y == x for _, y in train))})])))
+        sums[x] = {b: n for b, n in zip(part.column("bucket").to_pylist(), part.column("n").to_pylist()) if b >= 0}
+        assert sums[x] == dict(counts[x])
+    names, score = langid.score_texts([t for t, _ in train], model)
+    for (t, _), name, p in zip(train, names, score):
+        log = [model.prior[j] + sum(logp[b, j] for b in grams(t)) for j in range(2)]
+        assert name == ("de", "en")[int(np.argmax(log))] and abs(p - 1 / sum(math.exp(v - max(log)) for v in log)) < 1e-9
+
+
+def test_lookups_skip_stripes_and_rows(spark, tmp_path):
+    """Statistics, row index and Bloom filter: a lookup of one id decodes one row group, one of an id that is not there none."""
+    docs = spark.range(0, 60_000, 2).select(F.col("id").alias("doc_id"), F.concat(F.lit("word "), F.col("id").cast("string")).alias("text"))
+    path = f"file://{tmp_path}/tokens"
+    tokenfile.write_token_files(docs, PATH, 2, path)
+    want = {r["doc_id"]: (r["start"], r["n_tokens"]) for r in tokenfile.read_token_files(spark, path).select("doc_id", "start", "n_tokens").collect()}
+
+    def scanned(value):
+        rows = spark.read.schema(tokenfile._SCHEMA).orc(f"{path}/ids").where(F.col("doc_id") == value)
+        found = rows.collect()
+        plan = rows._jdf.queryExecution().executedPlan()
+        plan = plan.executedPlan() if "Adaptive" in plan.getClass().getSimpleName() else plan
+        return len(found), plan.collectLeaves().apply(0).metrics().get("numOutputRows").get().value()
+
+    n, read = scanned(31_000)
+    assert n == 1 and read <= 1000
+    n, read = scanned(31_001)
+    assert n == 0 and read <= 1000  # a row group or two may pass a Bloom filter by chance
+    got = tokenfile.read_token_files(spark, path, [4, 31_000, 31_001]).collect()
+    assert sorted((r["doc_id"], r["start"], r["n_tokens"]) for r in got) == [(i, *want[i]) for i in (4, 31_000)]
+    assert all(r["ids"] == [*library(f"word {r['doc_id']}"), 2] for r in got)
+    import pyarrow.orc as orc
+
+    files = [orc.ORCFile(str(f)) for f in tmp_path.glob("tokens/ids/*.orc")]
+    assert sum(f.nrows for f in files) == 30_000 and all(f.row_index_stride == 1000 for f in files)
+
+
+def test_shuffle_by_hand(spark, tmp_path):
+    """One bucket: the permutation is numpy's; many buckets: a permutation that the seed fixes; shards are written by several tasks each."""
+    rows = [(i, f"text {i}" * (i % 7), "own") for i in range(500)] + [(7, None, "own"), (7, None, "own")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, position string").coalesce(1)
+    one = sharding.shuffle(docs, 1000).collect()
+    order = np.random.Generator(np.random.PCG64([sharding.SEED, 0])).permutation(len(rows))
+    assert [tuple(r)[:3] for r in sorted(one, key=lambda r: r["position_"])] == [rows[k] for k in order]
+    many = sharding.shuffle(docs, 1000, bucket_bytes=50)
+    assert sorted(r["position_"] for r in many.collect()) == list(range(len(rows)))
+    assert Counter(tuple(r)[:3] for r in many.collect()) == Counter(rows)
+    dealt = sharding.shard_documents(docs, shards=3).select("*", sharding.text_crc32().alias("crc"))
+    assert all(r["crc"] == zlib.crc32((r["text"] or "").encode()) for r in dealt.collect())
+    sharding.write_shards(dealt, f"file://{tmp_path}/shards", file_rows=40)
+    for s in range(3):
+        files = sorted((tmp_path / "shards" / f"shard={s}").glob("*.parquet"))
+        slots = [x for f in files for x in pq.read_table(f)["slot"].to_pylist()]
+        assert len(files) == 5 and slots == list(range(len(slots)))
+    sharding.write_shards(dealt.limit(0), f"file://{tmp_path}/none")
+
+
+def test_copies_at_the_threshold(spark):
+    """A thousand items, each with a document that holds just enough of it: cut at its ends, or with words changed near them."""
+    rng = np.random.default_rng(31)
+    items, docs = [], []
+    for i in range(1000):
+        n = int(rng.integers(5, 70))
+        w = [f"x{v}" for v in rng.integers(0, 10**9, n)]
+        items.append((i, " ".join(w)))
+        m = max(1, n - 4)
+        if i % 2 == 0:  # a document shorter than the item: missing shingles cost the item's side alone
+            lose = m // 5
+            a = int(rng.integers(0, lose + 1))
+            part = w[a : n - (lose - a)]
+            docs.append((i, " ".join(part)))
+        else:  # words outside changed: each lost shingle costs both sides
+            lose = m // 9
+            a = int(rng.integers(0, lose + 1))
+            part = [f"y{i}"] * a + w[a : n - (lose - a)] + [f"z{i}"] * (lose - a)
+            docs.append((i, " ".join(["left"] * 30 + part + ["right"] * 30)))
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    b = spark.createDataFrame(items, "item_id long, text string")
+    want = {(i, i) for i in range(1000) if brute_copies([docs[i]], [items[i]])}
+    got = {(r["doc_id"], r["item_id"]) for r in decontam.find_copies(d, b).collect()}
+    recall = len(got & want) / len(want)
+    print(f"recall at the threshold: {recall:.4f} of {len(want)}")
+    assert got <= want and len(want) > 950 and recall >= 0.99
+
+
+def test_a_long_document_and_repeated_words(spark):
+    """10**5 words, most of them one word, with a copy at the end."""
+    rng = np.random.default_rng(13)
+    items = [(1, sentence(rng, 40)), (2, "so so so so so so so so so so far so good"), (3, "again " * 50)]
+    docs = [(1, "so " * 100_000 + items[0][1]), (2, "well " + items[1][1] + " well"), (3, sentence(rng, 2000)), (4, "again " * 300)]
+    d, b = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    assert {(r["doc_id"], r["item_id"]) for r in decontam.find_copies(d, b).collect()} == {(1, 1), (2, 2), (4, 3)}
+
+
+CLASHING = ["score", "key", "digest", "shard", "slot", "position", "label", "node", "component", "row", "words", "start", "gumbel_key", "n_grams"]
+CLASHING += ["__lang", "__lang_score", "__log_weight", "__n_grams", "__bucket", "__slot", "__digest", "__copy", "__id", "__hash", "__tie", "__row", "__start", "a.b"]
+
+
+@pytest.fixture(scope="module")
+def clashing(spark):
+    """Columns with names that operators use themselves, null ids, repeated rows and a text of a million characters."""
+    rng = np.random.default_rng(41)
+    texts = [sentence(rng, 40) for _ in range(8)] + [None, "", "x" * 1_000_000, "a b " * 250_000]
+    rows = [(None if i == 3 else i, t, "en", *(f"{c}{i}" for c in CLASHING)) for i, t in enumerate(texts)]
+    rows += [rows[0], (20, texts[1], "en", *(f"{c}20" for c in CLASHING)), (None, texts[2], "en", *(f"{c}n" for c in CLASHING))]
+    return spark.createDataFrame(rows, "doc_id long, text string, lang string, " + ", ".join(f"`{c}` string" for c in CLASHING)), rows
+
+
+def _stage(name):
+    import corpus_pipeline
+
+    return dict(corpus_pipeline.STAGES)[name]
+
+
+@pytest.mark.parametrize("name", ["language_id", "quality_classifier", "near_dedup", "decontamination", "best_fit_packing", "shuffle", "scan", "token_files", "groups"])
+def test_clashing_names(spark, sf_dir, clashing, name):
+    docs, rows = clashing
+    for part in (docs, docs.limit(0)):
+        if name == "shuffle":
+            got = sharding.shuffle(part, 10_000)
+            assert got.columns == [*docs.columns, "position_"]
+            got = got.drop("position_")
+        elif name == "scan":
+            assert licenses.scan(part).count() == part.count()
+            continue
+        elif name == "token_files":
+            assert tokenfile.token_digests(part, PATH, 2).count() == part.count()
+            continue
+        elif name == "groups":
+            assert neardup.near_duplicate_groups(part).count() == part.count()
+            continue
+        elif name == "best_fit_packing":
+            got = _stage(name)(spark, part, sf_dir)
+            assert {r["doc_id"] for r in got.collect()} == ({r[0] for r in rows} if part is docs else set())
+            continue
+        else:
+            got = _stage(name)(spark, part, sf_dir)
+        assert got.columns == docs.columns
+        have = Counter(tuple(r) for r in got.collect())
+        assert have <= Counter(rows) if part is docs else not have
+        if part is docs and name in ("shuffle", "decontamination"):
+            assert have == Counter(rows)
+        if part is docs and name == "near_dedup":
+            assert sorted(str(r[0]) for r in have) == sorted(["0", "1", "2", "4", "5", "6", "7", "8", "9", "10", "11", "None"])
