@@ -138,21 +138,25 @@ def tasks_for(df: DataFrame, bytes_each: int) -> list[int]:
 
 
 def join_spread(left: DataFrame, right: DataFrame, key: str, heavy: str) -> DataFrame:
-    """The inner join of ``left`` with ``right``, which has one row a ``key`` and marks the keys with many rows in ``left`` by its boolean column ``heavy``.
+    """The inner join of ``left`` with ``right``, which marks the keys with many rows in ``left`` by its boolean column ``heavy``.
 
     Rows of heavy keys meet a broadcast and never gather in one task; all others are
-    joined by a shuffle.  The caller sees to it that few keys are heavy.
+    joined by a shuffle.  The caller marks by ``heavy_from``, so few keys are heavy: the
+    driver gets these alone.
     """
-    big = right.where(F.col(heavy)).drop(heavy)
-    rest = right.where(~F.col(heavy)).drop(heavy)
-    spread = left.join(F.broadcast(big), key)
-    return spread.unionByName(left.join(F.broadcast(big.select(key)), key, "left_anti").join(rest, key).select(spread.columns))
+    keys = [r[0] for r in right.where(F.col(heavy)).select(key).distinct().collect()]  # two a partition at most
+    rest = right.drop(heavy)
+    if not keys:
+        return left.join(rest, key)
+    hot = F.col(key).isin(keys)
+    spread = left.where(hot).join(F.broadcast(rest.where(hot)), key)
+    return spread.unionByName(left.where(~hot).join(rest.where(~hot), key).select(spread.columns))
 
 
 def heavy_from(spark: SparkSession, rows: int) -> int:
-    """From how many rows on a key of a table of ``rows`` rows is heavy: an eighth of a partition's share, so at most eight keys a partition are."""
+    """From how many rows on a key of a table of ``rows`` rows is heavy: half of a partition's share, so at most two keys a partition are."""
     partitions = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    return max(16, rows // (8 * partitions))
+    return max(16, rows // (2 * partitions))
 
 
 def maybe_broadcast(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:

@@ -40,8 +40,8 @@ def components(edges: DataFrame, tag: str = "components") -> DataFrame:
     written to the shared folder and the one before it deleted, so neither lineage
     nor disk grows with the rounds, whose number grows as the square of the
     logarithm of a component's size at most.  A hub's rows are pre-aggregated to a
-    minimum, which reaches them by a broadcast of the hubs: a node is one from an
-    eighth of a partition's rows on, so there are at most eight a partition.
+    minimum, which reaches them by a broadcast of the hubs: a node is one from half of a
+    partition's rows on, so there are at most two a partition.
     """
     spark = edges.sparkSession
     now = materialize(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), tag)

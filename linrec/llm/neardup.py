@@ -237,11 +237,12 @@ def _stars(mates: DataFrame) -> DataFrame:
 
 def _bucket_tasks(members: DataFrame) -> DataFrame:
     """``node, task, side, group``: the tasks that compare the pairs of different components of each bucket (``members``: key, node, n_shingles, component)."""
-    large = members.groupBy("key").agg(_blocks().alias("k")).where("k > 1").select("key")
-    large = maybe_broadcast(materialize(large, "large-buckets"))
-    one = members.join(large, "key", "left_anti").select("node", F.xxhash64("key").alias("task"), F.lit(0).alias("side"), F.col("component").alias("group"))
+    most = heavy_from(members.sparkSession, members.count())
+    totals = materialize(members.groupBy("key").agg((_blocks() > 1).alias("large"), (F.count("*") > most).alias("heavy")), "bucket-sizes")
+    members = materialize(join_spread(members, totals, "key", "heavy"), "sized-members")
+    one = members.where(~F.col("large")).select("node", F.xxhash64("key").alias("task"), F.lit(0).alias("side"), F.col("component").alias("group"))
     # a size class spans a factor of 1.25 at most, so linked sets (0.8 or more) are at most one class apart
-    cut = members.join(large, "key", "left_semi").withColumn("c", F.floor(F.log("n_shingles") / F.log(F.lit(1.25))).cast("int"))
+    cut = members.where("large").withColumn("c", F.floor(F.log("n_shingles") / F.log(F.lit(1.25))).cast("int"))
     counts = maybe_broadcast(materialize(cut.groupBy("key", "c").agg(_blocks().alias("k")), "class-blocks"))
     parted = cut.join(counts, ["key", "c"]).withColumn("i", _dealt("node", F.col("k"))).select("key", "node", "component", "c", "i")
     parted = materialize(parted, "parted")
