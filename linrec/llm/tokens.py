@@ -65,39 +65,46 @@ class Encoder:
     def library_ids(self, texts: list[str]) -> list[np.ndarray]:
         return [np.asarray(e.ids, np.uint32) for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _chunk_ids(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """(number of ids of each chunk, all ids): pieces of chunks of plain Latin characters go to the library many in one call.
+    def _chunk_ids(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(number of ids of each chunk, where they start, all ids): pieces of chunks of plain Latin characters go to the library many in one call.
 
         A piece's last id, and no other, ends a word.
         """
-        plain = [i for i, c in enumerate(chunks) if max(c) < "\u0130"]
-        pieces = [[c.lower()] if (c := chunks[i]).isalpha() else self.pattern.findall(c.lower()) for i in plain]
-        ids: list[np.ndarray] = [np.zeros(0, np.uint32)] * len(chunks)
-        for k in range(0, len(plain), 4096):
-            group = pieces[k : k + 4096]
-            joined = self.library_ids([" ".join(chain.from_iterable(group))])[0]
-            cut = np.append(0, np.flatnonzero(self.ends[joined]) + 1)
-            ends = np.cumsum([len(p) for p in group])
-            if len(cut) != ends[-1] + 1:  # no library does this; the plain way is right in any case
-                parts = self.library_ids([chunks[i] for i in plain[k : k + 4096]])
-            else:
-                parts = np.split(joined, cut[ends[:-1]])
-            for i, p in zip(plain[k : k + 4096], parts):
-                ids[i] = p
-        if len(plain) < len(chunks):
-            other = [i for i, c in enumerate(chunks) if max(c) >= "\u0130"]
-            for i, p in zip(other, self.library_ids([chunks[i] for i in other])):
-                ids[i] = p
-        return np.fromiter(map(len, ids), np.int32, len(ids)), np.concatenate([np.zeros(0, np.uint32), *ids])
+        plain = np.fromiter((c.isascii() or max(c) < "\u0130" for c in chunks), bool, len(chunks))
+        n, at, runs, filled = np.zeros(len(chunks), np.int32), np.zeros(len(chunks), np.int64), [np.zeros(0, np.uint32)], 0
+        for where, is_plain in ((np.flatnonzero(plain), True), (np.flatnonzero(~plain), False)):
+            for k in range(0, len(where), 4096):
+                some = where[k : k + 4096]
+                group = [chunks[i] for i in some.tolist()]
+                ids, edges = self._joined_ids(group) if is_plain else self._separate_ids(group)
+                n[some], at[some] = np.diff(edges), filled + edges[:-1]
+                runs.append(ids)
+                filled += len(ids)
+        return n, at, np.concatenate(runs)
+
+    def _joined_ids(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, edges between the chunks' ids) of chunks of plain Latin characters."""
+        pieces = [[c.lower()] if c.isalpha() else self.pattern.findall(c.lower()) for c in chunks]
+        ids = self.library_ids([" ".join(chain.from_iterable(pieces))])[0]
+        cut = np.append(0, np.flatnonzero(self.ends[ids]) + 1)
+        last = np.append(0, np.cumsum([len(p) for p in pieces]))
+        if len(cut) != last[-1] + 1 or cut[-1] != len(ids):  # no library does this; the plain way is right in any case
+            return self._separate_ids(chunks)
+        return ids, cut[last]
+
+    def _separate_ids(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, edges between the chunks' ids), each chunk encoded as it stands."""
+        ids = self.library_ids(chunks)
+        return np.concatenate(ids), np.append(0, np.cumsum([len(x) for x in ids]))
 
     def _learn(self, hashes: np.ndarray, chunks: list[str], low: np.ndarray, first: np.ndarray, size: np.ndarray) -> None:
         """Adds chunks with ascending hashes, none of which is known; ``low``, ``first`` and ``size`` say where their lower-cased bytes are."""
-        n, ids = self._chunk_ids(chunks)
+        n, at, ids = self._chunk_ids(chunks)
         self.flat = _room(self.flat, self.filled, len(ids))
         self.flat[self.filled : self.filled + len(ids)] = ids
         place = np.searchsorted(self.keys, hashes)
         self.keys = np.insert(self.keys, place, hashes)
-        self.at = np.insert(self.at, place, self.filled + np.cumsum(n) - n)
+        self.at = np.insert(self.at, place, self.filled + at)
         self.n = np.insert(self.n, place, n)
         self.filled += len(ids)
         count = (size + 7) // 8
