@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -160,6 +161,12 @@ def _measured(q, method: str):
     return methods.solve_hybrid(q, coupling=coupling, measure=True, factor=False, **impl)
 
 
+def _each_method(workload: str, q, row: Callable) -> list[tuple]:
+    """``row(method, result)`` of all methods of the cost table, some at a time: each is a loop of small jobs that leaves most of a cluster idle."""
+    with ThreadPoolExecutor(4) as pool:
+        return list(pool.map(lambda m: row(m, _measured(q, m)), _tabled(workload)))
+
+
 def _cost_rank(workload: str) -> Query:
     """All methods' retrieved tuples in the unit of the cost model, ranked."""
 
@@ -167,7 +174,7 @@ def _cost_rank(workload: str) -> Query:
         from pyspark.sql import Window
 
         q = _load(spark, d, workload)
-        df = spark.createDataFrame([(m, _measured(q, m).cost.total) for m in _tabled(workload)], "method string, retrieved long")
+        df = spark.createDataFrame(_each_method(workload, q, lambda m, r: (m, r.cost.total)), "method string, retrieved long")
         return df.withColumn("rank", F.rank().over(Window.orderBy("retrieved")).cast("long"))  # a dozen rows
 
     return run
@@ -178,10 +185,7 @@ def _literal(workload: str) -> Query:
 
     def run(spark, d):
         q = _load(spark, d, workload)
-        rows = []
-        for m in _tabled(workload):
-            r = _measured(q, m)
-            rows.append((m, " ".join(sorted(x["y"] for x in r.answer.collect())), r.cost.total))  # a few answers
+        rows = _each_method(workload, q, lambda m, r: (m, " ".join(sorted(x["y"] for x in r.answer.collect())), r.cost.total))  # a few answers
         return spark.createDataFrame(rows, "method string, answers string, retrieved long")
 
     return run
