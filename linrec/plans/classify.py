@@ -13,9 +13,10 @@ from linrec.plans.query import LinearQuery
 
 def classify_nodes(engine: Engine, q: LinearQuery) -> DataFrame:
     """``node, node_class, first_level, levels``: single, multiple or recurring; ``levels`` is null for a recurring node."""
-    reach = reach_set(engine, q)
+    marks = marked_reach(engine, q, mark=False)
+    reach = marks.reach
     active, _ = engine.cut(activate(q.left, reach))
-    free, n = peel(engine, active, reach)
+    free, n = peel(engine, active, reach, marks.n)
     if not n:
         levels = reach.limit(0).select(F.col("first_level").alias("level"), "node")
     else:

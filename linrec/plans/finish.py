@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from linrec.plans import compact
 from linrec.plans.iterate import Engine, Grown, new_path
 from linrec.plans.query import LinearQuery, Split
 
@@ -31,6 +32,12 @@ def descend(engine: Engine, q: LinearQuery, seeds: DataFrame, max_level: int) ->
     """
     if max_level < 0:
         return q.right.select("y").limit(0)
+    if max_level and engine.arcs.get("right", engine.broadcast_rows + 1) <= engine.broadcast_rows:
+        seeds, n = engine.cut(seeds.distinct())
+        engine.rounds -= 1
+        low = _descend_compact(engine, q, seeds, max_level, n)
+        if low is not None:
+            return low
     if max_level >= 4:
         path = new_path(engine.spark, "seeds")
         seeds, n = engine.cut(seeds.distinct())
@@ -56,6 +63,23 @@ def descend(engine: Engine, q: LinearQuery, seeds: DataFrame, max_level: int) ->
     return out
 
 
+def _descend_compact(engine: Engine, q: LinearQuery, seeds: DataFrame, level: int, n: int) -> DataFrame | None:
+    """The descent over a small state; None, with nothing counted, where the state outgrows that."""
+    state, got = seeds.withColumn("now", F.lit(level).cast("long")), 0
+    while level and compact.fits(engine, n, "right"):
+        many = min(compact.ROUNDS, level)
+        level -= many
+        below = F.col("level") <= F.col("now")
+        measures = {"n": F.count_if(below), "got": F.sum("got")}
+        state, counts = engine.cut_observing(compact.descend_rounds(state.withColumn("got", compact.ZERO), q.right, many), measures)
+        state, n, got = state.where(below), counts["n"], got + counts["got"]
+    if level:
+        return None
+    if engine.measure:
+        engine.cost.add("down", "right", got)
+    return state.select("y")
+
+
 def pair_fixpoint(engine: Engine, q: LinearQuery, seed_nodes: DataFrame, guard: DataFrame, left: DataFrame | None = None, factor: bool = True, seminaive: bool = True) -> tuple[DataFrame, int]:
     """``x, y`` for every walk of equally many left and right steps around one exit that starts and stays in ``guard``.
 
@@ -72,6 +96,19 @@ def pair_fixpoint(engine: Engine, q: LinearQuery, seed_nodes: DataFrame, guard:
     seed = exit_seed(engine, q, seed_nodes.select("node").distinct(), ["node"], "pairs").select(F.col("node").alias("x"), "y")
     first, n = engine.cut(seed.distinct())
     total, delta = Grown(engine, first, n), first
+    state, done, rows = first.select("x", "y", compact.ZERO.alias("found"), compact.ZERO.alias("now")), 0, n
+    while n and seminaive and compact.fits_pairs(engine, rows):
+        measures = {"rows": F.count(F.lit(1)), "open": F.count_if(F.col("found") == F.col("now")), "last": F.max("found"), "got_right": F.sum("got_right"), "got": F.sum("got")}
+        state = state.withColumn("got_right", compact.ZERO).withColumn("got", compact.ZERO)
+        state, counts = engine.cut_observing(compact.pair_rounds(state, into, right, compact.ROUNDS, factor), measures)
+        engine.rounds += min(compact.ROUNDS, counts["last"] + 1 - done) - 1
+        if engine.measure:
+            if factor:
+                engine.cost.add("pairs", "right", counts["got_right"])
+            engine.cost.add("pairs", "left" if factor else "left,right", counts["got"])
+        done, n, rows = done + compact.ROUNDS, counts["open"], counts["rows"]
+        delta = state.where(F.col("found") == F.col("now")).select("x", "y")
+        total = Grown(engine, state.select("x", "y"), rows)
     while n:
         source = delta if seminaive else total.all()
         back = source.select(F.col("x").alias("__x1"), "y").join(right, "y").select("__x1", F.col("__y").alias("y"))

@@ -8,6 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from linrec.plans import compact
 from linrec.plans.iterate import Engine, Grown
 from linrec.plans.query import LinearQuery, UnsafeRecursion
 
@@ -45,24 +46,43 @@ def level_set(engine: Engine, q: LinearQuery, left: DataFrame | None = None, max
     """Every (distance, node) pair from the source; ends with the first empty level or after ``max_level``.
 
     Without ``max_level`` a level as high as the number of nodes seen proves a
-    cycle, which raises ``UnsafeRecursion``.
+    cycle, which raises ``UnsafeRecursion``; with ``on_cycle="double"`` the loop goes on
+    to twice that number.
     """
     left = q.left if left is None else left
     first, n = engine.cut(_level(q.source_row() if start is None else start, 0).select("level", "node"))
     total = Grown(engine, first, n)
     nodes, known = (Grown(engine, first.select("node"), n), n) if max_level is None else (None, 0)
     frontier, level = first, 0
-    while n and (max_level is None or level < max_level):
-        many = min(UNROLL if n <= engine.broadcast_rows // UNROLL else 1, UNROLL if max_level is None else max_level - level)
-        steps = [frontier]
-        for k in range(1, many + 1):
-            steps.append(_level(_hop(engine, steps[-1], n, left, "up", whole).distinct(), level + k).select("level", "node"))
-        run = reduce(DataFrame.union, steps[1:])
+    arcs = left.select("x", "x1", F.lit(True).alias("live"))
+    if whole is not None and engine.measure:
+        arcs, _ = engine.cut(whole.join(arcs, ["x", "x1"], "left").select("x", "x1", F.coalesce("live", F.lit(False)).alias("live")))
+        engine.rounds -= 1
+    while n:
+        limit = max_level if max_level is not None else 2 * known - 1 if on_cycle == "double" else None
+        if limit is not None and level >= limit:
+            break
+        few = compact.fits(engine, n, "left")
+        many = compact.ROUNDS if few else UNROLL if n <= engine.broadcast_rows // UNROLL else 1
+        many = many if limit is None else min(many, limit - level)
+        if few:
+            run = compact.level_rounds(frontier.withColumns({"got": compact.ZERO, "now": F.col("level")}), arcs, many)
+            of = [F.col("level") == F.col("now") - (many - k) for k in range(1, many + 1)]
+        else:
+            steps = [frontier]
+            for k in range(1, many + 1):
+                steps.append(_level(_hop(engine, steps[-1], n, left, "up", whole).distinct(), level + k).select("level", "node"))
+            run = reduce(DataFrame.union, steps[1:]).withColumns({"got": compact.ZERO, "now": F.lit(level + many).cast("long")})
+            of = [F.col("level") == level + k for k in range(1, many + 1)]
         if nodes is not None:
             seen = nodes.all().select("node", F.lit(False).alias("fresh"))
-            run = run.join(seen, "node", "left").select("level", "node", F.coalesce("fresh", F.lit(True)).alias("fresh"))
-        run, counts = engine.cut_counting(run, {f"n{k}": F.col("level") == level + k for k in range(1, many + 1)})
+            run = run.join(seen, "node", "left").select("level", "node", F.coalesce("fresh", F.lit(True)).alias("fresh"), "got", "now")
+        run, counts = engine.cut_observing(run, {f"n{k}": F.count_if(c) for k, c in enumerate(of, 1)} | {"got": F.sum("got")})
         engine.rounds += many - 1
+        got = counts.pop("got")
+        if few and engine.measure:
+            engine.cost.add("up", "left", got)
+        run = run.where(F.col("level") > F.col("now") - many)
         done = next((k - 1 for k in range(1, many + 1) if not counts[f"n{k}"]), many)
         if done:
             total.add(run.select("level", "node"), sum(counts.values()))
@@ -75,7 +95,7 @@ def level_set(engine: Engine, q: LinearQuery, left: DataFrame | None = None, max
         level += done
         if done < many:
             break
-        frontier, n = run.where(F.col("level") == level).select("level", "node"), counts[f"n{many}"]
+        frontier, n = run.where(F.col("level") == F.col("now")).select("level", "node"), counts[f"n{many}"]
         if nodes is not None and level >= known and on_cycle == "error":
             raise UnsafeRecursion(f"level {level} with {known} nodes seen: the left graph has a cycle")
     return Levels(total.all(), total.rows, level if total.rows else -1)
@@ -104,6 +124,20 @@ def marked_reach(engine: Engine, q: LinearQuery, expand_second: bool = False, le
     seen = Grown(engine, first, n)
     again: Grown | None = None
     frontier, level, last = first, 0, 0
+    state, state_rows = first.select("node", F.col("first_level").alias("first"), compact.NONE.alias("second"), compact.ZERO.alias("now")), n
+    while n and compact.fits(engine, state_rows, "left"):
+        at_top = F.col("first") == F.col("now")
+        if expand_second:
+            at_top = at_top | (F.col("second") == F.col("now"))
+        measures = {"n": F.count(F.lit(1)), "again": F.count("second"), "last": F.max("first"), "deep": F.max(F.greatest("first", "second")), "open": F.count_if(at_top), "got": F.sum("got")}
+        state, counts = engine.cut_observing(compact.mark_rounds(state.withColumn("got", compact.ZERO), left, compact.ROUNDS, expand_second), measures)
+        engine.rounds += min(compact.ROUNDS, counts["deep"] + 1 - level) - 1
+        if engine.measure:
+            engine.cost.add(phase, "left", counts["got"])
+        level, last, n, state_rows = level + compact.ROUNDS, counts["last"], counts["open"], counts["n"]
+        seen = Grown(engine, state.select("node", F.col("first").alias("first_level")), state_rows)
+        again = Grown(engine, state.where("second is not null").select("node"), counts["again"]) if mark and counts["again"] else None
+        frontier = state.where(at_top).select("node")
     while n:
         level += 1
         step = _hop(engine, frontier, n, left, phase).distinct()
@@ -158,7 +192,7 @@ def reach_from(engine: Engine, arcs: DataFrame, starts: DataFrame, avoid: DataFr
     return seen.all()
 
 
-def peel(engine: Engine, active: DataFrame, reach: DataFrame) -> tuple[DataFrame, int]:
+def peel(engine: Engine, active: DataFrame, reach: DataFrame, reach_rows: int) -> tuple[DataFrame, int]:
     """Reachable nodes with no cycle upstream, and their number.
 
     Nodes without in-arcs are taken away round by round with their arcs; what no
@@ -166,6 +200,8 @@ def peel(engine: Engine, active: DataFrame, reach: DataFrame) -> tuple[DataFrame
     """
     entering = active.groupBy(F.col("x1").alias("node")).agg(F.count("*").alias("due"))
     state, _ = engine.cut(reach.select("node").join(entering, "node", "left").select("node", F.coalesce("due", F.lit(0)).alias("due")))
+    if compact.fits(engine, reach_rows, "left"):
+        return _peel_compact(engine, active, state)
     free, n = engine.cut(state.where("due = 0").select("node"))
     engine.rounds -= 1
     state = state.where("due > 0")
@@ -183,3 +219,16 @@ def peel(engine: Engine, active: DataFrame, reach: DataFrame) -> tuple[DataFrame
     if peeled is None:
         return reach.select("node").limit(0), 0
     return peeled.all(), peeled.rows
+
+
+def _peel_compact(engine: Engine, active: DataFrame, state: DataFrame) -> tuple[DataFrame, int]:
+    state = state.select("node", "due", F.when(F.col("due") == 0, compact.ZERO).alias("freed"), compact.ZERO.alias("now"))
+    done, n = 0, 1
+    while n:
+        measures = {"n": F.count("freed"), "open": F.count_if(F.col("freed") == F.col("now")), "last": F.max("freed"), "got": F.sum("got")}
+        state, counts = engine.cut_observing(compact.peel_rounds(state.withColumn("got", compact.ZERO), active, compact.ROUNDS), measures)
+        engine.rounds += min(compact.ROUNDS, counts["last"] + 1 - done) - 1
+        if engine.measure:
+            engine.cost.add("peel", "left", counts["got"])
+        done, n = done + compact.ROUNDS, counts["open"]
+    return state.where("freed is not null").select("node"), counts["n"]

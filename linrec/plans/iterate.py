@@ -111,11 +111,15 @@ class Engine:
 
     def cut_counting(self, df: DataFrame, conditions: dict[str, Column]) -> tuple[DataFrame, dict[str, int]]:
         """``df`` computed, written and read back in one job, and the number of rows that meet each condition."""
+        return self.cut_observing(df, {k: F.count_if(c) for k, c in conditions.items()})
+
+    def cut_observing(self, df: DataFrame, measures: dict[str, Column]) -> tuple[DataFrame, dict[str, int]]:
+        """``df`` computed, written and read back in one job, and aggregates of its rows."""
         seen, path = Observation(), new_path(self.spark, "round")
-        df.observe(seen, *(F.count_if(c).alias(k) for k, c in conditions.items())).write.parquet(path)
+        df.observe(seen, *(c.alias(k) for k, c in measures.items())).write.parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
         self.rounds += 1
-        return out, {k: observed(seen, k) for k in conditions}
+        return out, {k: observed(seen, k) for k in measures}
 
     def small(self, df: DataFrame, n: int) -> DataFrame:
         """``df`` with a broadcast hint if its known number of rows allows."""

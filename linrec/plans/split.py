@@ -69,7 +69,7 @@ def split_recurring(engine: Engine, q: LinearQuery, impl: str = "peel") -> Split
         raise ValueError("impl is peel or levels")
     m = marked_reach(engine, q, mark=False)
     active, _ = engine.cut(activate(q.left, m.reach))
-    free, n = peel(engine, active, m.reach)
+    free, n = peel(engine, active, m.reach, m.n)
     inner = active.join(free.select(F.col("node").alias("x1")), "x1", "left_semi").select("x", "x1")
     start = q.source_row().join(free, "node", "left_semi")
     if n:
@@ -81,26 +81,12 @@ def split_recurring(engine: Engine, q: LinearQuery, impl: str = "peel") -> Split
 
 
 def _recurring_by_levels(engine: Engine, q: LinearQuery) -> Split:
-    from linrec.plans.frontier import _hop, _level
-    from linrec.plans.iterate import Grown
-
-    first, n = engine.cut(_level(q.source_row(), 0).select("level", "node"))
-    total = Grown(engine, first, n)
-    reach = Grown(engine, first.select("node", F.col("level").alias("first_level")), n)
-    frontier, level = first, 0
-    while n and level < 2 * reach.rows - 1:
-        level += 1
-        frontier, n = engine.cut(_level(_hop(engine, frontier, n, q.left, "up").distinct(), level).select("level", "node"))
-        if n:
-            total.add(frontier, n)
-            fresh, k = engine.cut(frontier.join(reach.all().select("node"), "node", "left_anti").select("node", F.col("level").alias("first_level")))
-            engine.rounds -= 1
-            if k:
-                reach.add(fresh, k)
-    k = reach.rows
-    recurring = total.all().where(F.col("level") >= k).select("node").distinct()
-    levels = total.all().join(recurring, "node", "left_anti").select("level", "node")
-    return _pieces(engine, levels, recurring, reach=reach.all(), strategy="recurring")
+    counted = level_set(engine, q, on_cycle="double")
+    reach, k = engine.cut(counted.rows.groupBy("node").agg(F.min("level").alias("first_level")))
+    engine.rounds -= 1
+    recurring = counted.rows.where(F.col("level") >= k).select("node").distinct()
+    levels = counted.rows.join(recurring, "node", "left_anti").select("level", "node")
+    return _pieces(engine, levels, recurring, reach=reach, strategy="recurring")
 
 
 def complete_for_integrated(engine: Engine, q: LinearQuery, split: Split) -> Split:
