@@ -23,9 +23,17 @@ STATE_ROWS = 100_000
 #: Most pairs that the relations of a pair fixpoint could make, by the product of their arcs.
 PAIR_ROWS = 100_000_000
 
-NONE = F.lit(None).cast("long")
-ZERO = F.lit(0).cast("long")
-NEXT = F.col("now") + 1
+
+def none() -> Column:
+    return F.lit(None).cast("long")
+
+
+def zero() -> Column:
+    return F.lit(0).cast("long")
+
+
+def following() -> Column:
+    return F.col("now") + 1
 
 
 def fits(engine: Engine, state_rows: int, *relations: str) -> bool:
@@ -63,8 +71,8 @@ def mark_rounds(state: DataFrame, arcs: DataFrame, rounds: int, twice: bool) ->
         if twice:
             live = live | (F.col("second") == F.col("now"))
         met = _met(state, arcs, (F.col("node") == F.col("__x")) & live)
-        kept = _named(node=F.col("node"), first=F.col("first"), second=F.col("second"), got=F.col("got"), hit=F.col("__x").isNotNull().cast("long"), come=F.lit(False), now=NEXT)
-        arrival = _named(node=F.col("__x1"), first=NONE, second=NONE, got=ZERO, hit=ZERO, come=F.lit(True), now=NEXT)
+        kept = _named(node=F.col("node"), first=F.col("first"), second=F.col("second"), got=F.col("got"), hit=F.col("__x").isNotNull().cast("long"), come=F.lit(False), now=following())
+        arrival = _named(node=F.col("__x1"), first=none(), second=none(), got=zero(), hit=zero(), come=F.lit(True), now=following())
         grouped = _spread(met, kept, arrival, ["node"]).groupBy("node").agg(
             F.min("first").alias("first"), F.min("second").alias("second"), (F.max("got") + F.sum("hit")).alias("got"), F.bool_or("come").alias("come"), F.max("now").alias("now")
         )
@@ -79,8 +87,8 @@ def level_rounds(state: DataFrame, arcs: DataFrame, rounds: int) -> DataFrame:
     state = state.coalesce(1)
     for _ in range(rounds):
         met = _met(state, arcs, (F.col("node") == F.col("__x")) & (F.col("level") == F.col("now")))
-        kept = _named(node=F.col("node"), level=F.col("level"), got=F.col("got"), hit=F.col("__x").isNotNull().cast("long"), now=NEXT)
-        arrival = _named(node=F.when(F.col("__live"), F.col("__x1")), level=NEXT, got=ZERO, hit=ZERO, now=NEXT)
+        kept = _named(node=F.col("node"), level=F.col("level"), got=F.col("got"), hit=F.col("__x").isNotNull().cast("long"), now=following())
+        arrival = _named(node=F.when(F.col("__live"), F.col("__x1")), level=following(), got=zero(), hit=zero(), now=following())
         state = _spread(met, kept, arrival, ["node"]).groupBy("level", "node").agg((F.max("got") + F.sum("hit")).alias("got"), F.max("now").alias("now"))
     return state
 
@@ -91,8 +99,8 @@ def peel_rounds(state: DataFrame, arcs: DataFrame, rounds: int) -> DataFrame:
     state = state.coalesce(1)
     for _ in range(rounds):
         met = _met(state, arcs, (F.col("node") == F.col("__x")) & (F.col("freed") == F.col("now")))
-        kept = _named(node=F.col("node"), due=F.col("due"), freed=F.col("freed"), got=F.col("got"), hit=F.col("__x").isNotNull().cast("long"), gone=ZERO, now=NEXT)
-        arrival = _named(node=F.col("__x1"), due=NONE, freed=NONE, got=ZERO, hit=ZERO, gone=F.lit(1).cast("long"), now=NEXT)
+        kept = _named(node=F.col("node"), due=F.col("due"), freed=F.col("freed"), got=F.col("got"), hit=F.col("__x").isNotNull().cast("long"), gone=zero(), now=following())
+        arrival = _named(node=F.col("__x1"), due=none(), freed=none(), got=zero(), hit=zero(), gone=F.lit(1).cast("long"), now=following())
         grouped = _spread(met, kept, arrival, ["node"]).groupBy("node").agg(
             (F.max("due") - F.sum("gone")).alias("due"), F.min("freed").alias("freed"), (F.max("got") + F.sum("hit")).alias("got"), F.max("now").alias("now")
         )
@@ -107,7 +115,7 @@ def descend_rounds(state: DataFrame, right: DataFrame, rounds: int) -> DataFrame
     for _ in range(rounds):
         met = _met(state, right, (F.col("y") == F.col("__y1")) & (F.col("level") == F.col("now")))
         kept = _named(y=F.col("y"), level=F.col("level"), got=F.col("got"), hit=F.col("__y").isNotNull().cast("long"), now=F.col("now") - 1)
-        arrival = _named(y=F.col("__y"), level=F.col("now") - 1, got=ZERO, hit=ZERO, now=F.col("now") - 1)
+        arrival = _named(y=F.col("__y"), level=F.col("now") - 1, got=zero(), hit=zero(), now=F.col("now") - 1)
         state = _spread(met, kept, arrival, ["y"]).groupBy("level", "y").agg((F.max("got") + F.sum("hit")).alias("got"), F.max("now").alias("now"))
     return state
 
@@ -124,8 +132,8 @@ def pair_rounds(state: DataFrame, into: DataFrame, right: DataFrame, rounds: int
     for _ in range(rounds):
         met = _met(state, right, (F.col("y") == F.col("__y1")) & (F.col("found") == F.col("now")))
         if factor:
-            kept = _named(x=F.col("x"), y=F.col("y"), found=F.col("found"), moved=F.lit(False), got_right=F.col("got_right"), got=F.col("got"), hit=F.col("__y").isNotNull().cast("long"), now=NEXT)
-            arrival = _named(x=F.col("x"), y=F.col("__y"), found=NONE, moved=F.lit(True), got_right=ZERO, got=ZERO, hit=ZERO, now=NEXT)
+            kept = _named(x=F.col("x"), y=F.col("y"), found=F.col("found"), moved=F.lit(False), got_right=F.col("got_right"), got=F.col("got"), hit=F.col("__y").isNotNull().cast("long"), now=following())
+            arrival = _named(x=F.col("x"), y=F.col("__y"), found=none(), moved=F.lit(True), got_right=zero(), got=zero(), hit=zero(), now=following())
             between = _spread(met, kept, arrival, ["y"]).groupBy("x", "y", "moved").agg(
                 F.min("found").alias("found"), (F.max("got_right") + F.sum("hit")).alias("got_right"), F.max("got").alias("got"), F.max("now").alias("now")
             )
@@ -142,8 +150,8 @@ def pair_rounds(state: DataFrame, into: DataFrame, right: DataFrame, rounds: int
             ).where(F.col("x").isNotNull())
         else:
             met = _met(met, into, (F.col("x") == F.col("__x1")) & F.col("__y").isNotNull())
-            kept = _named(x=F.col("x"), y=F.col("y"), found=F.col("found"), got_right=ZERO, got=F.col("got"), hit=F.col("__x").isNotNull().cast("long"), now=NEXT)
-            arrival = _named(x=F.col("__x"), y=F.col("__y"), found=NEXT, got_right=ZERO, got=ZERO, hit=ZERO, now=NEXT)
+            kept = _named(x=F.col("x"), y=F.col("y"), found=F.col("found"), got_right=zero(), got=F.col("got"), hit=F.col("__x").isNotNull().cast("long"), now=following())
+            arrival = _named(x=F.col("__x"), y=F.col("__y"), found=following(), got_right=zero(), got=zero(), hit=zero(), now=following())
             rows = _spread(met, kept, arrival, ["x"])
         state = rows.groupBy("x", "y").agg(F.min("found").alias("found"), F.max("got_right").alias("got_right"), (F.max("got") + F.sum("hit")).alias("got"), F.max("now").alias("now"))
     return state

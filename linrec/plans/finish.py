@@ -71,7 +71,7 @@ def _descend_compact(engine: Engine, q: LinearQuery, seeds: DataFrame, level: in
         level -= many
         below = F.col("level") <= F.col("now")
         measures = {"n": F.count_if(below), "got": F.sum("got")}
-        state, counts = engine.cut_observing(compact.descend_rounds(state.withColumn("got", compact.ZERO), q.right, many), measures)
+        state, counts = engine.cut_observing(compact.descend_rounds(state.withColumn("got", compact.zero()), q.right, many), measures)
         state, n, got = state.where(below), counts["n"], got + counts["got"]
     if level:
         return None
@@ -96,10 +96,10 @@ def pair_fixpoint(engine: Engine, q: LinearQuery, seed_nodes: DataFrame, guard:
     seed = exit_seed(engine, q, seed_nodes.select("node").distinct(), ["node"], "pairs").select(F.col("node").alias("x"), "y")
     first, n = engine.cut(seed.distinct())
     total, delta = Grown(engine, first, n), first
-    state, done, rows = first.select("x", "y", compact.ZERO.alias("found"), compact.ZERO.alias("now")), 0, n
+    state, done, rows = first.select("x", "y", compact.zero().alias("found"), compact.zero().alias("now")), 0, n
     while n and seminaive and compact.fits_pairs(engine, rows):
         measures = {"rows": F.count(F.lit(1)), "open": F.count_if(F.col("found") == F.col("now")), "last": F.max("found"), "got_right": F.sum("got_right"), "got": F.sum("got")}
-        state = state.withColumn("got_right", compact.ZERO).withColumn("got", compact.ZERO)
+        state = state.withColumn("got_right", compact.zero()).withColumn("got", compact.zero())
         state, counts = engine.cut_observing(compact.pair_rounds(state, into, right, compact.ROUNDS, factor), measures)
         engine.rounds += min(compact.ROUNDS, counts["last"] + 1 - done) - 1
         if engine.measure:

@@ -66,13 +66,13 @@ def level_set(engine: Engine, q: LinearQuery, left: DataFrame | None = None, max
         many = compact.ROUNDS if few else UNROLL if n <= engine.broadcast_rows // UNROLL else 1
         many = many if limit is None else min(many, limit - level)
         if few:
-            run = compact.level_rounds(frontier.withColumns({"got": compact.ZERO, "now": F.col("level")}), arcs, many)
+            run = compact.level_rounds(frontier.withColumns({"got": compact.zero(), "now": F.col("level")}), arcs, many)
             of = [F.col("level") == F.col("now") - (many - k) for k in range(1, many + 1)]
         else:
             steps = [frontier]
             for k in range(1, many + 1):
                 steps.append(_level(_hop(engine, steps[-1], n, left, "up", whole).distinct(), level + k).select("level", "node"))
-            run = reduce(DataFrame.union, steps[1:]).withColumns({"got": compact.ZERO, "now": F.lit(level + many).cast("long")})
+            run = reduce(DataFrame.union, steps[1:]).withColumns({"got": compact.zero(), "now": F.lit(level + many).cast("long")})
             of = [F.col("level") == level + k for k in range(1, many + 1)]
         if nodes is not None:
             seen = nodes.all().select("node", F.lit(False).alias("fresh"))
@@ -124,13 +124,13 @@ def marked_reach(engine: Engine, q: LinearQuery, expand_second: bool = False, le
     seen = Grown(engine, first, n)
     again: Grown | None = None
     frontier, level, last = first, 0, 0
-    state, state_rows = first.select("node", F.col("first_level").alias("first"), compact.NONE.alias("second"), compact.ZERO.alias("now")), n
+    state, state_rows = first.select("node", F.col("first_level").alias("first"), compact.none().alias("second"), compact.zero().alias("now")), n
     while n and compact.fits(engine, state_rows, "left"):
         at_top = F.col("first") == F.col("now")
         if expand_second:
             at_top = at_top | (F.col("second") == F.col("now"))
         measures = {"n": F.count(F.lit(1)), "again": F.count("second"), "last": F.max("first"), "deep": F.max(F.greatest("first", "second")), "open": F.count_if(at_top), "got": F.sum("got")}
-        state, counts = engine.cut_observing(compact.mark_rounds(state.withColumn("got", compact.ZERO), left, compact.ROUNDS, expand_second), measures)
+        state, counts = engine.cut_observing(compact.mark_rounds(state.withColumn("got", compact.zero()), left, compact.ROUNDS, expand_second), measures)
         engine.rounds += min(compact.ROUNDS, counts["deep"] + 1 - level) - 1
         if engine.measure:
             engine.cost.add(phase, "left", counts["got"])
@@ -222,11 +222,11 @@ def peel(engine: Engine, active: DataFrame, reach: DataFrame, reach_rows: int) -
 
 
 def _peel_compact(engine: Engine, active: DataFrame, state: DataFrame) -> tuple[DataFrame, int]:
-    state = state.select("node", "due", F.when(F.col("due") == 0, compact.ZERO).alias("freed"), compact.ZERO.alias("now"))
+    state = state.select("node", "due", F.when(F.col("due") == 0, compact.zero()).alias("freed"), compact.zero().alias("now"))
     done, n = 0, 1
     while n:
         measures = {"n": F.count("freed"), "open": F.count_if(F.col("freed") == F.col("now")), "last": F.max("freed"), "got": F.sum("got")}
-        state, counts = engine.cut_observing(compact.peel_rounds(state.withColumn("got", compact.ZERO), active, compact.ROUNDS), measures)
+        state, counts = engine.cut_observing(compact.peel_rounds(state.withColumn("got", compact.zero()), active, compact.ROUNDS), measures)
         engine.rounds += min(compact.ROUNDS, counts["last"] + 1 - done) - 1
         if engine.measure:
             engine.cost.add("peel", "left", counts["got"])
