@@ -162,8 +162,10 @@ def find_copies(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     ranges = F.filter(F.transform(F.sequence(F.lit(0), F.size("at") - F.col("need")), holding), lambda x: x["first"] <= x["last"])
     windows = shared.select("row", "n", F.explode(ranges).alias("x")).select("row", "n", "x.first", "x.last").distinct()
     windows = windows.select("row", "n", F.explode(F.sequence("first", "last")).alias("start")).distinct()
-    cut = windows.join(rows, "row").select("row", "doc_id", "text_hash", "n", "start", F.slice("hashes", F.col("start") + 1, F.col("n")).alias("window"))
-    marked = cut.withColumn("print", simhash(F.col("window")))
+    # the windows are few and go to the documents; the documents' words, as large as the input, are read once more and stay where they are
+    near_windows = maybe_broadcast(materialize(windows, "windows"))
+    cut = rows.join(near_windows, "row").select("row", "doc_id", "text_hash", "n", "start", F.slice("hashes", F.col("start") + 1, F.col("n")).alias("window"))
+    marked = materialize(cut.withColumn("print", simhash(F.col("window"))), "marked")
 
     index = items.select(
         "item_id", "n", F.col("print").alias("item_print"), F.col("shingles").alias("item_shingles"), F.explode(F.array(*(F.struct(F.lit(k).alias("block"), _block(F.col("print"), k).alias("own")) for k in range(BLOCKS)))).alias("b")

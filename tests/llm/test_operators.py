@@ -133,6 +133,16 @@ def test_decontamination_of_swapped_parts(spark):
     assert got == brute_copies(docs, items) and len(got) > 20
 
 
+def test_decontamination_moves_no_whole_documents(spark):
+    """What is left to do once the windows are known reads these and not the documents' words, which took two shuffles as large as the input."""
+    rng = np.random.default_rng(23)
+    items = [(i, sentence(rng, 20)) for i in range(3)]
+    docs = [(i, f"{sentence(rng, 30)} {t} {sentence(rng, 30)}") for i, t in items]
+    got = decontam.find_copies(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"))
+    assert {(r["doc_id"], r["item_id"]) for r in got.collect()} == {(i, i) for i, _ in items}
+    assert not [f for f in got.inputFiles() if "/suspects-" in f]
+
+
 def test_decontamination_of_truncated_items(spark, monkeypatch):
     """A document that is an item without its longest words is a copy up to a fifth of the shingles, whether or not leads are literals."""
     for n, cut in ((14, 2), (24, 4), (59, 11), (14, 3)):
