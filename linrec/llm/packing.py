@@ -33,6 +33,8 @@ from linrec.llm.tokenfile import crc32_of
 from linrec.llm.tokens import encoder, id_lists
 
 CAPACITY = 4096
+#: Most bytes of text that are encoded at once; the memory beside the encoder's cache grows with it.
+SLICE_BYTES = 1 << 19
 
 
 class Histogram:
@@ -192,14 +194,14 @@ def places(patterns: list[tuple[dict[int, int], int]]) -> dict[str, np.ndarray]:
 
 
 def _cutting(path: str, end_id: int, capacity: int):
-    end = np.array([end_id], "<u4").tobytes()
+    end, most = np.array([end_id], "<u4").tobytes(), SLICE_BYTES
 
     @trimmed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, part = encoder(path), TaskContext.get().partitionId()
         seen = np.zeros(capacity + 1, np.int64)
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", most):
                 rows, ids = [], []
                 for doc, b in zip(batch.column("doc_id").to_pylist(), enc.encode(batch.column("text"))):
                     b += end

@@ -157,6 +157,20 @@ def test_decontamination_of_truncated_items(spark, monkeypatch):
             assert {(r["doc_id"], r["item_id"]) for r in decontam.find_copies(d, b).collect()} == want
 
 
+def test_pieces_do_not_depend_on_slices(spark, monkeypatch):
+    """Texts encoded a few at a time give the same pieces, ranks and digests as together."""
+    rng = np.random.default_rng(29)
+    docs = spark.createDataFrame([(i, sentence(rng, int(rng.integers(1, 90)))) for i in range(40)] + [(40, None), (41, sentence(rng, 900))], "doc_id long, text string").coalesce(1)
+
+    def pieces():
+        return sorted(map(tuple, packing.cut_pieces(docs, _tokenizer_assets.path("word_bpe_49k.json"), end_id=1, capacity=64, digests=True).collect()))
+
+    assert packing.SLICE_BYTES <= 1 << 19
+    want = pieces()
+    monkeypatch.setattr(packing, "SLICE_BYTES", 300)
+    assert pieces() == want and len(want) > 42
+
+
 def test_license_scan(spark, odd, empty):
     docs = spark.createDataFrame(
         [(0, "Released under the MIT License."), (1, "mit\nlicense! GNU general, public license"), (2, None), (3, "licensed under cc by nc 4"), (3, "nothing"), (4, "Apache License Apache License")], "doc_id long, text string"
